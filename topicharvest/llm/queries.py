@@ -5,10 +5,13 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from .common import table
 from .encoding import encode
 from .packing import pack
+from .pii import mask
+from . import quality_rules, sharding
 from .token_counts import count_tokens
 
 
@@ -24,9 +27,25 @@ def op8_lexical_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pack(table(spark, sf_dir, "documents"), "byte_bpe_50k.json", 2048, 1)
 
 
+#: Bytes of text that a shard holds at most.
+SHARD_LIMIT = 1 << 20
+
+
+def op2_extendible_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return sharding.assign(table(spark, sf_dir, "documents"), SHARD_LIMIT)
+
+
+def op7_feistel_pseudonyms(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return mask(table(spark, sf_dir, "documents")).select("doc_id", "text", F.col("_n_values").alias("n_values"))
+
+
+def op9_adaptive_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quality_rules.judge(table(spark, sf_dir, "documents"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op4_speculative_bpe, op6_heap_token_counts, op8_lexical_packing)}
+    return {f.__name__: f for f in (op2_extendible_sharding, op4_speculative_bpe, op6_heap_token_counts, op7_feistel_pseudonyms, op8_lexical_packing, op9_adaptive_rules)}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {"op2_extendible_sharding": sharding.oracle(SHARD_LIMIT), "op9_adaptive_rules": quality_rules.oracle()}
