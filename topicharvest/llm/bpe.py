@@ -118,6 +118,8 @@ class Words:
         last = np.append(first[1:], ends[-1] if len(ends) else 0)
         keep = ~drop[at]
         data = "".join(values).encode()
+        if rule == "white_lower":  # A to Z alone; no other byte of UTF-8 is touched
+            data = data.lower()
         # words that are kept need not touch: a gap becomes a word of its own and is left out again
         array = pa.Array.from_buffers(pa.large_binary(), len(at), [None, pa.py_buffer(np.append(first, last[-1:])), pa.py_buffer(data)])
         if not keep.all():

@@ -11,7 +11,7 @@ from .common import table
 from .encoding import encode
 from .packing import pack
 from .pii import mask
-from . import quality_rules, sharding
+from . import lm, quality_model, quality_rules, sharding
 from .token_counts import count_tokens
 
 
@@ -35,6 +35,14 @@ def op2_extendible_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sharding.assign(table(spark, sf_dir, "documents"), SHARD_LIMIT)
 
 
+def op5_positive_unlabelled(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quality_model.score(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
+def op10_log_bilinear(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return lm.score(table(spark, sf_dir, "documents"))
+
+
 def op7_feistel_pseudonyms(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mask(table(spark, sf_dir, "documents")).select("doc_id", "text", F.col("_n_values").alias("n_values"))
 
@@ -44,7 +52,7 @@ def op9_adaptive_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op2_extendible_sharding, op4_speculative_bpe, op6_heap_token_counts, op7_feistel_pseudonyms, op8_lexical_packing, op9_adaptive_rules)}
+    return {f.__name__: f for f in (op2_extendible_sharding, op4_speculative_bpe, op5_positive_unlabelled, op6_heap_token_counts, op7_feistel_pseudonyms, op8_lexical_packing, op9_adaptive_rules, op10_log_bilinear)}
 
 
 def oracle_sql() -> dict[str, str]:
