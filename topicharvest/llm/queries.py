@@ -11,7 +11,7 @@ from .common import table
 from .encoding import encode
 from .packing import pack
 from .pii import mask
-from . import lm, quality_model, quality_rules, sharding
+from . import fingerprints, lm, quality_model, quality_rules, sharding
 from .token_counts import count_tokens
 
 
@@ -27,6 +27,10 @@ def op8_lexical_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pack(table(spark, sf_dir, "documents"), "byte_bpe_50k.json", 2048, 1)
 
 
+def op1_closed_syncmers(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return fingerprints.fingerprints(table(spark, sf_dir, "documents"))
+
+
 #: Bytes of text that a shard holds at most.
 SHARD_LIMIT = 1 << 20
 
@@ -52,7 +56,7 @@ def op9_adaptive_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op2_extendible_sharding, op4_speculative_bpe, op5_positive_unlabelled, op6_heap_token_counts, op7_feistel_pseudonyms, op8_lexical_packing, op9_adaptive_rules, op10_log_bilinear)}
+    return {f.__name__: f for f in (op1_closed_syncmers, op2_extendible_sharding, op4_speculative_bpe, op5_positive_unlabelled, op6_heap_token_counts, op7_feistel_pseudonyms, op8_lexical_packing, op9_adaptive_rules, op10_log_bilinear)}
 
 
 def oracle_sql() -> dict[str, str]:
