@@ -11,7 +11,7 @@ from .common import table
 from .encoding import encode
 from .packing import pack
 from .pii import mask
-from . import fingerprints, lm, quality_model, quality_rules, sharding
+from . import fingerprints, jaccard, lm, quality_model, quality_rules, sharding
 from .token_counts import count_tokens
 
 
@@ -39,6 +39,10 @@ def op2_extendible_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sharding.assign(table(spark, sf_dir, "documents"), SHARD_LIMIT)
 
 
+def op3_vertical_jaccard(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return jaccard.join(table(spark, sf_dir, "documents"), 4, 85)
+
+
 def op5_positive_unlabelled(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_model.score(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
@@ -55,8 +59,14 @@ def op9_adaptive_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_rules.judge(table(spark, sf_dir, "documents"))
 
 
+def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:
+    import corpus_pipeline
+
+    return corpus_pipeline.run(spark, sf_dir)
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_closed_syncmers, op2_extendible_sharding, op4_speculative_bpe, op5_positive_unlabelled, op6_heap_token_counts, op7_feistel_pseudonyms, op8_lexical_packing, op9_adaptive_rules, op10_log_bilinear)}
+    return {f.__name__: f for f in (op1_closed_syncmers, op2_extendible_sharding, op3_vertical_jaccard, op4_speculative_bpe, op5_positive_unlabelled, op6_heap_token_counts, op7_feistel_pseudonyms, op8_lexical_packing, op9_adaptive_rules, op10_log_bilinear, pipeline)}
 
 
 def oracle_sql() -> dict[str, str]:
