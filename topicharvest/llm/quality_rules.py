@@ -157,9 +157,10 @@ def keep_good(docs: DataFrame) -> DataFrame:
     names = docs.columns
     plain = docs.toDF(*[f"c{i}" for i in range(len(names))])  # so that no column's name clashes
     at = {x: f"c{i}" for i, x in enumerate(names)}
-    with_named = lambda: plain.withColumns({x: F.col(at[x]) for x in ("doc_id", "text", "lang", "source")})
-    slim = kept(measure(docs.select("doc_id", "text", "lang", "source")).drop("text"))
-    out = verdict(measure(with_named()), thresholds(sketches(slim)))
+    named = plain.withColumns({x: F.col(at[x]) for x in ("doc_id", "text", "lang", "source")})
+    # written once: a filter pushed below the counts would work them out again and again
+    measured = kept(measure(named).drop("text"))
+    out = verdict(measured, thresholds(sketches(measured)))
     return out.filter("kept").select(*[F.col(f"c{i}").alias(x) for i, x in enumerate(names)])
 
 
