@@ -214,7 +214,7 @@ def packed_dot(packed_docs: DataFrame, model: Model, node: int) -> DataFrame:
     terms = packed_docs.select("did", F.explode("terms").alias("tid", "freq")).join(small(recs), "tid")
     docs = terms.groupBy("did").agg(F.collect_list(F.struct("freq", "recs")).alias("hits"))
     every = docs.join(F.broadcast(denoms))
-    one = lambda x: x["freq"] * F.coalesce(F.element_at(F.transform(F.filter(x["recs"], lambda r: r["kcid"] == F.col("kcid")), lambda r: r["logtheta"]), 1), -F.col("logdenom"))
+    one = lambda x: x["freq"] * F.coalesce(F.try_element_at(F.transform(F.filter(x["recs"], lambda r: r["kcid"] == F.col("kcid")), lambda r: r["logtheta"]), F.lit(1)), -F.col("logdenom"))
     return every.select("did", "kcid", F.aggregate("hits", F.lit(0.0), lambda a, x: a + one(x)).alias("loglik"))
 
 
