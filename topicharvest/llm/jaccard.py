@@ -31,6 +31,8 @@ FRAGMENTS = 4
 PIVOTS, MORE = 4, 8
 #: Bits of the filter that picks texts of candidates to be read again.
 FILTER_BITS = 1 << 24
+#: Cells of a set's histogram; the sum of the lesser counts of two sets is never less than their overlap.
+CELLS = 128
 _A, _B = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xD6E8FEB86659FD93)
 
 
@@ -130,7 +132,7 @@ def classed(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame:
     def described(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             values = batch.column(1).to_pylist()
-            n, key, prefix, sizes = [], [], [], []
+            n, key, prefix, sizes, cells = [], [], [], [], []
             for lo, hi in chunks(values):
                 token, b = order.sets(values[lo:hi], k)
                 size = np.diff(b)
@@ -141,20 +143,24 @@ def classed(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame:
                 key += keys(token, b)
                 prefix.append(token[at])
                 sizes.append(first)
+                cell = np.repeat(np.arange(hi - lo), size) * CELLS + (token & (CELLS - 1))
+                cells.append(np.bincount(cell, minlength=(hi - lo) * CELLS).astype(np.int32))
             if not n:
                 continue
             ends = np.concatenate([[0], np.cumsum(np.concatenate(sizes))])
             lists = pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(np.concatenate(prefix)))
-            yield pa.RecordBatch.from_arrays([batch.column(0), *[batch.column(2 + i) for i in range(len(more))], pa.array(np.concatenate(n), pa.int64()), pa.array(key, pa.binary()), lists], names=["doc_id", *more, "n", "key", "prefix"])
+            flat = np.concatenate(cells)
+            histograms = pa.ListArray.from_arrays(pa.array(np.arange(0, len(flat) + 1, CELLS), pa.int32()), pa.array(flat))
+            yield pa.RecordBatch.from_arrays([batch.column(0), *[batch.column(2 + i) for i in range(len(more))], pa.array(np.concatenate(n), pa.int64()), pa.array(key, pa.binary()), lists, histograms], names=["doc_id", *more, "n", "key", "prefix", "cells"])
 
-    rows = kept(source.mapInArrow(described, ", ".join(["doc_id long", *[f"`{c}` {t}" for c, t in types.items()], "n long", "key binary", "prefix array<long>"])))
-    sets = rows.filter("n > 0").groupBy("key").agg(F.first("n").alias("n"), F.first("prefix").alias("prefix"), F.min("doc_id").alias("least"))
+    rows = kept(source.mapInArrow(described, ", ".join(["doc_id long", *[f"`{c}` {t}" for c, t in types.items()], "n long", "key binary", "prefix array<long>", "cells array<int>"])))
+    sets = rows.filter("n > 0").groupBy("key").agg(F.first("n").alias("n"), F.first("prefix").alias("prefix"), F.first("cells").alias("cells"), F.min("doc_id").alias("least"))
     sets = kept(sets.withColumn("rid", F.monotonically_increasing_id()))
     labels = _labels(source, sets, order, k, percent)
     named = sets.select("rid", "key", "least").join(labels, "rid", "left").withColumn("root", F.coalesce("root", "rid"))
     least = named.groupBy("root").agg(F.min("least").alias("component_id"))
     by_key = named.join(least, "root").select("key", "component_id")
-    out = rows.drop("prefix").join(by_key, "key", "left")
+    out = rows.drop("prefix", "cells").join(by_key, "key", "left")
     return out.select("doc_id", *more, F.col("n").alias("n_shingles"), "key", F.when(F.col("n") > 0, F.col("component_id")).otherwise(F.col("doc_id")).alias("component_id"))
 
 
@@ -180,7 +186,7 @@ def _labels(source: DataFrame, sets: DataFrame, order: Order, k: int, percent: i
         pairs = left.join(pivots, cond).select(F.least("rid", "p_rid").alias("a"), F.greatest("rid", "p_rid").alias("b"), F.col("n").cast("long").alias("n"), F.col("p_n").cast("long").alias("p_n")).dropDuplicates(["a", "b"])
         if tried is not None:
             pairs = pairs.join(tried, ["a", "b"], "left_anti")
-        pairs = kept(pairs)
+        pairs = kept(_possible(pairs, sets, percent))
         if not pairs.isEmpty():
             links = kept(_verified(source, sets, pairs, order, k, percent))
             tried = kept(pairs.select("a", "b") if tried is None else tried.union(pairs.select("a", "b")))
@@ -194,6 +200,14 @@ def _labels(source: DataFrame, sets: DataFrame, order: Order, k: int, percent: i
     return labels
 
 
+def _possible(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """The pairs whose histograms leave room for enough overlap."""
+    for c in ("a", "b"):
+        pairs = pairs.join(sets.select(F.col("rid").alias(c), F.col("cells").alias(f"cells_{c}")), c)
+    bound = F.aggregate(F.zip_with("cells_a", "cells_b", lambda x, y: F.least(x, y)), F.lit(0), lambda x, y: x + y).cast("long")
+    return pairs.filter(100 * bound >= percent * (F.col("n") + F.col("p_n") - bound)).drop("cells_a", "cells_b")
+
+
 def _verified(source: DataFrame, sets: DataFrame, pairs: DataFrame, order: Order, k: int, percent: int) -> DataFrame:
     """The pairs (a, b) that link. Texts of their sets are read again, cut into fragments, and overlaps summed."""
     ids = pairs.select(F.col("a").alias("rid")).union(pairs.select("b")).distinct()
@@ -225,7 +239,8 @@ def _verified(source: DataFrame, sets: DataFrame, pairs: DataFrame, order: Order
 
     spotted = source.select(F.pmod(F.xxhash64("doc_id"), F.lit(FILTER_BITS)).alias("spot"), "text")
     parts = spotted.mapInArrow(cut, "key binary, fragment int, tokens array<long>").join(involved.select("rid", "key"), "key")
-    parts = kept(parts.groupBy("rid", "fragment").agg(F.first("tokens").alias("tokens")))
+    # dealt by key already, so this needs no further shuffle of the tokens
+    parts = kept(parts.groupBy("key", "fragment").agg(F.first("rid").alias("rid"), F.first("tokens").alias("tokens")).drop("key"))
     a = parts.select(F.col("rid").alias("a"), "fragment", F.col("tokens").alias("ta"))
     b = parts.select(F.col("rid").alias("b"), "fragment", F.col("tokens").alias("tb"))
     partial = pairs.join(a, "a").join(b, ["b", "fragment"]).select("a", "b", "n", "p_n", F.size(F.array_intersect("ta", "tb")).cast("long").alias("same"))
