@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..sources.tables import small, snapshot
@@ -24,7 +24,7 @@ class Crawl:
     stagnated: bool
 
 
-def run(universe: DataFrame, links: DataFrame, seeds: DataFrame, budget: int, batch: int = 10, policy: str = "soft", rule: str = "soft", inherit: str = "max", max_tries: int = 3, boost_every: int | None = None, rho: float = 0.5) -> Crawl:
+def run(universe: DataFrame, links: DataFrame, seeds: DataFrame, budget: int, batch: int = 10, policy: str = "soft", rule: str = "soft", inherit: str = "max", max_tries: int = 3, boost_every: int | None = None, rho: float = 0.5, max_rounds: int | None = None) -> Crawl:
     """Visit up to `budget` pages from `seeds`, `batch` at a time.
 
     universe: oid, sid, relevance, passes (the hard gate), fails, dead. A page is read only once it is checked out.
@@ -36,13 +36,11 @@ def run(universe: DataFrame, links: DataFrame, seeds: DataFrame, budget: int, ba
     spark = universe.sparkSession
     start = seeds.select("oid").distinct()
     seq = F.row_number().over
-    from pyspark.sql import Window
-
     state = start.join(universe.select("oid", "sid"), "oid").select("oid", "sid", F.lit(1.0).alias("relevance"), F.lit(0).alias("numtries"), F.lit(False).alias("visited"), F.col("oid").alias("seq"))
     state = snapshot(state)
     log = spark.createDataFrame([], "seq long, round int, oid long, relevance double")
     fetched, rounds, stagnated, order = 0, 0, False, POLICIES[policy]
-    while fetched < budget:
+    while fetched < budget and rounds != max_rounds:
         rounds += 1
         open_pages = state.filter(~F.col("visited") & (F.col("numtries") <= max_tries)).withColumn("lot", F.xxhash64("oid"))
         picked = snapshot(checkout(open_pages, order, min(batch, budget - fetched)).select("oid"))
