@@ -52,7 +52,18 @@ def kept(df: DataFrame) -> DataFrame:
     """
     path = f"{shared_dir(df.sparkSession)}/kept-{uuid.uuid4().hex}"
     df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    out = df.sparkSession.read.schema(df.schema).parquet(path)
+    out._kept_at = path
+    return out
+
+
+def forget(spark: SparkSession, *frames: DataFrame) -> None:
+    """Delete the files of `kept` frames that nothing reads any more, and let go of shuffle files without an owner."""
+    jvm = spark.sparkContext._jvm
+    for df in frames:
+        path = jvm.org.apache.hadoop.fs.Path(df._kept_at)
+        path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
+    jvm.System.gc()
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:

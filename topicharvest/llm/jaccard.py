@@ -20,7 +20,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import bpe
-from .common import chunks, kept, ready, texts
+from .common import chunks, forget, kept, ready, texts
 from .components import components
 
 #: Buckets of gram counts; every task holds their levels (a byte each).
@@ -156,6 +156,7 @@ def classed(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame:
     rows = kept(source.mapInArrow(described, ", ".join(["doc_id long", *[f"`{c}` {t}" for c, t in types.items()], "n long", "key binary", "prefix array<long>", "cells array<int>"])))
     sets = rows.filter("n > 0").groupBy("key").agg(F.first("n").alias("n"), F.first("prefix").alias("prefix"), F.first("cells").alias("cells"), F.min("doc_id").alias("least"))
     sets = kept(sets.withColumn("rid", F.monotonically_increasing_id()))
+    forget(spark)
     labels = _labels(source, sets, order, k, percent)
     named = sets.select("rid", "key", "least").join(labels, "rid", "left").withColumn("root", F.coalesce("root", "rid"))
     least = named.groupBy("root").agg(F.min("least").alias("component_id"))
@@ -171,6 +172,7 @@ def _labels(source: DataFrame, sets: DataFrame, order: Order, k: int, percent: i
     lists = posts.groupBy("token").agg(F.count("*").alias("size")).filter("size > 1")
     share = F.shiftrightunsigned(F.xxhash64("rid"), 11) / float(1 << 53)
     posts = kept(posts.join(lists, "token").select("token", "rid", F.col("n").cast("int").alias("n"), F.col("pos").cast("int").alias("pos"), "size", share.alias("turn")))
+    forget(spark)
     largest = posts.agg(F.max("size")).first()[0] or 0
     labels = spark.createDataFrame([], "rid long, root long")
     tried = None
@@ -188,8 +190,10 @@ def _labels(source: DataFrame, sets: DataFrame, order: Order, k: int, percent: i
             pairs = pairs.join(tried, ["a", "b"], "left_anti")
         pairs = kept(_possible(pairs, sets, percent))
         if not pairs.isEmpty():
-            links = kept(_verified(source, sets, pairs, order, k, percent))
-            tried = kept(pairs.select("a", "b") if tried is None else tried.union(pairs.select("a", "b")))
+            found, read = _verified(source, sets, pairs, order, k, percent)
+            links = kept(found)
+            before, tried = tried, kept(pairs.select("a", "b") if tried is None else tried.union(pairs.select("a", "b")))
+            forget(spark, *read, pairs, *([before] if before is not None else []))
             root = labels.select(F.col("rid"), "root")
             at = lambda df, c: df.join(root.select(F.col("rid").alias(c), F.col("root").alias(f"r{c}")), c, "left").withColumn(f"r{c}", F.coalesce(f"r{c}", c))
             merged = components(at(at(links, "a"), "b").select(F.col("ra").alias("a"), F.col("rb").alias("b")))
@@ -197,6 +201,7 @@ def _labels(source: DataFrame, sets: DataFrame, order: Order, k: int, percent: i
             now = ends.join(labels, "rid", "left").withColumn("root", F.coalesce("root", "rid"))
             labels = kept(now.join(merged.select(F.col("node").alias("root"), F.col("root").alias("new")), "root", "left").select("rid", F.coalesce("new", "root").alias("root")))
         low, high = high, high * MORE
+    forget(spark, posts)
     return labels
 
 
@@ -208,8 +213,8 @@ def _possible(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     return pairs.filter(100 * bound >= percent * (F.col("n") + F.col("p_n") - bound)).drop("cells_a", "cells_b")
 
 
-def _verified(source: DataFrame, sets: DataFrame, pairs: DataFrame, order: Order, k: int, percent: int) -> DataFrame:
-    """The pairs (a, b) that link. Texts of their sets are read again, cut into fragments, and overlaps summed."""
+def _verified(source: DataFrame, sets: DataFrame, pairs: DataFrame, order: Order, k: int, percent: int) -> tuple[DataFrame, list[DataFrame]]:
+    """The pairs (a, b) that link, and the kept frames behind them. Texts of their sets are read again, cut into fragments, and overlaps summed."""
     ids = pairs.select(F.col("a").alias("rid")).union(pairs.select("b")).distinct()
     involved = kept(sets.join(ids, "rid").select("rid", "key", "least"))
     # a bitmap of fixed size picks the texts; what it lets through by chance is dropped by key
@@ -245,7 +250,7 @@ def _verified(source: DataFrame, sets: DataFrame, pairs: DataFrame, order: Order
     b = parts.select(F.col("rid").alias("b"), "fragment", F.col("tokens").alias("tb"))
     partial = pairs.join(a, "a").join(b, ["b", "fragment"]).select("a", "b", "n", "p_n", F.size(F.array_intersect("ta", "tb")).cast("long").alias("same"))
     overlap = partial.groupBy("a", "b").agg(F.sum("same").alias("same"), F.first("n").alias("n"), F.first("p_n").alias("p_n"))
-    return overlap.filter(100 * F.col("same") >= percent * (F.col("n") + F.col("p_n") - F.col("same"))).select("a", "b")
+    return overlap.filter(100 * F.col("same") >= percent * (F.col("n") + F.col("p_n") - F.col("same"))).select("a", "b"), [involved, parts]
 
 
 def join(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame:
