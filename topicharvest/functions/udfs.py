@@ -8,22 +8,23 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 
-@F.pandas_udf("string")
+@F.pandas_udf(T.StringType())
 def url_resolve(base: pd.Series, href: pd.Series) -> pd.Series:
     """General resolution of a relative link."""
     return pd.Series([None if b is None or h is None else urljoin(b, h) for b, h in zip(base, href, strict=True)])
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(T.DoubleType())
 def log_sum_exp_agg(values: pd.Series) -> float:
     """Grouped aggregate; the native form is a maximum and a sum of exponentials."""
     top = values.max()
     return float(top + np.log(np.exp(values - top).sum()))
 
 
-@F.udtf(returnType="prefix string, depth int")
+@F.udtf(returnType=T.StructType().add("prefix", T.StringType()).add("depth", T.IntegerType()))
 class UrlPrefixes:
     def eval(self, url: str):
         if url and "://" in url:
@@ -34,7 +35,7 @@ class UrlPrefixes:
                 yield f"{scheme}://{root}/" + "".join(x + "/" for x in parts[:i]), i
 
 
-@F.udtf(returnType="url string")
+@F.udtf(returnType=T.StructType().add("url", T.StringType()))
 class ExtractLinks:
     def eval(self, html: str, base: str):
         import re

@@ -1 +1,43 @@
-"""To come."""
+"""Streaming workloads: bounded runs that end with the batch answer."""
+
+from __future__ import annotations
+
+from pyspark.sql import functions as F
+
+from ..sources import fixtures as fx
+from ..sources.tables import read
+from ..streaming import stream
+from .classification import lang_model, rounded
+from .graphs import LOG, W
+from .registry import query
+
+
+@query(W + LOG + " SELECT time_bucket(INTERVAL 1 HOUR, ts) AS w_start, count(*) AS n, round(avg(relevance), 6) AS harvest FROM lg GROUP BY ALL")
+def stream_tumbling(spark, d):
+    return rounded(stream.bounded(stream.harvest(stream.log(spark, d), "1 hour"), "complete"), harvest=6)
+
+
+@query(W + LOG + " SELECT time_bucket(INTERVAL 10 MINUTE, ts) - to_minutes(10 * k) AS w_start, count(*) AS n, round(avg(relevance), 6) AS harvest FROM lg, (SELECT unnest(range(0, 6)) AS k) GROUP BY ALL")
+def stream_sliding(spark, d):
+    return rounded(stream.bounded(stream.harvest(stream.log(spark, d), "1 hour", "10 minutes"), "complete"), harvest=6)
+
+
+@query(W + LOG + ", o AS (SELECT sid, ts, CASE WHEN ts - lag(ts) OVER (PARTITION BY sid ORDER BY ts) < INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS b FROM lg), g AS (SELECT sid, ts, sum(b) OVER (PARTITION BY sid ORDER BY ts ROWS UNBOUNDED PRECEDING) AS k FROM o) SELECT sid, min(ts) AS w_start, count(*) AS n FROM g GROUP BY sid, k")
+def batch_sessions(spark, d):
+    return stream.sessions(fx.fetch_log(spark, d).withColumn("ts", F.col("ts").cast("timestamp")))
+
+
+@query(W + LOG + " SELECT DISTINCT oid FROM lg")
+def stream_dedup(spark, d):
+    return stream.bounded(stream.log(spark, d).select("oid").dropDuplicates(["oid"]), "append")
+
+
+@query(W + LOG + " SELECT sid, count(*) AS tries, count(*) FILTER (NOT ok) AS failed FROM lg GROUP BY sid")
+def stream_server_state(spark, d):
+    return stream.bounded(stream.server_state(stream.log(spark, d)), "update").groupBy("sid").agg(F.max("tries").alias("tries"), F.max("failed").alias("failed"))
+
+
+@query()
+def stream_miner(spark, d):
+    """Documents as micro-batches: classified, merged, relevance of each."""
+    return rounded(stream.miner(spark, f"{d}/documents.parquet", lang_model(spark, d)), relevance=6)
