@@ -64,7 +64,7 @@ def bounded(rows: DataFrame, mode: str) -> DataFrame:
         with_batch = spark.read.parquet(f"{at}/out")
         last = with_batch.agg(F.max("batch")).first()[0]
         return with_batch.filter(F.col("batch") == last).select(rows.columns)
-    return out
+    return out.select(rows.columns)
 
 
 def miner(spark: SparkSession, path: str, model: Model) -> DataFrame:
