@@ -1,0 +1,232 @@
+"""The training-data operators against libraries and brute force, on small tables with every odd case."""
+
+import collections
+import hashlib
+import re
+import zlib
+
+import numpy as np
+import pytest
+
+from topicharvest.llm import bpe, components, encoding, fingerprints, jaccard, lm, packing, pii, quality_model, quality_rules, sharding, token_counts
+
+SF = "/root/testdata/sf0.001"
+WORD = re.compile(r"[^\x20\x09-\x0D]+")
+ODD = [(None, "x y"), (1, None), (1, "a b c d e f"), (1, "a b c d e f"), (5, "A B C d e f"), (7, ""), (8, " \n\t"), (9, "they're we'll 'tis x's9 ΑΣ é́ 🙂 <|endoftext|> <|startoftext|> 中 ½"), (10, "ab " * 4000)]
+
+
+@pytest.fixture(scope="module")
+def odd(spark):
+    """Nulls, repeated rows, empty and long texts, and columns whose names clash with ours."""
+    return spark.createDataFrame([(i, t, "en", None, 7, "k") for i, t in ODD], "doc_id long, text string, lang string, source string, n_words int, key string")
+
+
+@pytest.fixture(scope="module")
+def docs(spark):
+    return spark.read.parquet(f"{SF}/documents.parquet")
+
+
+def low(text):
+    return "".join(chr(ord(c) + 32) if "A" <= c <= "Z" else c for c in text or "")
+
+
+@pytest.mark.parametrize("name", ["byte_bpe_50k.json", "word_bpe_49k.json"])
+def test_tokens_as_the_library_has_them(spark, odd, docs, name):
+    from tokenizers import Tokenizer
+
+    tok = Tokenizer.from_file(bpe.tokenizer_path(name))
+    for df in (odd, docs):
+        got = sorted((r.n_tokens, r.ids_text, r.decoded) for r in encoding.encode(df, name).collect())
+        ids = [tok.encode(r.text or "", add_special_tokens=False).ids for r in df.select("text").collect()]
+        if name.startswith("word"):
+            assert got == sorted((len(x), " ".join(map(str, x)), tok.decode(x, skip_special_tokens=False)) for x in ids)
+        else:
+            assert [x[:2] for x in got] == sorted((len(x), " ".join(map(str, x))) for x in ids)
+        counts = sorted(r.n_tokens for r in token_counts.count_tokens(df, name).collect())
+        assert counts == sorted(map(len, ids))
+
+
+def test_speculation_equals_exact_merging():
+    v = bpe.vocabulary(bpe.tokenizer_path("word_bpe_49k.json"))
+    rng = np.random.default_rng(1)
+    words = [bytes(rng.choice(list(b"aeinrst"), rng.integers(1, 14)).astype(np.uint8)) for _ in range(3000)]
+    got, turned_down = v.speculate(words)
+    assert got == v.merge_batch(words) == [tuple(bpe.merge_by_heap(v, w)) for w in words]
+    assert 0 < turned_down < len(words)
+
+
+def test_packing_covers_every_token(odd, docs):
+    from tokenizers import Tokenizer
+
+    tok = Tokenizer.from_file(bpe.tokenizer_path("byte_bpe_50k.json"))
+    for df in (odd, docs):
+        rows = packing.pack(df).collect()
+        total = sum(len(tok.encode(r.text or "", add_special_tokens=False).ids) + 1 for r in df.select("text").collect())
+        assert sum(r.length for r in rows) == total
+        by = collections.defaultdict(list)
+        for r in rows:
+            by[r.sequence_id].append(r)
+        for s in by.values():
+            s.sort(key=lambda r: r.offset)
+            assert [r.offset for r in s] == [sum(x.length for x in s[:i]) for i in range(len(s))]
+            n = sum(r.length for r in s)
+            assert n <= 2048 and n & (n - 1) == 0
+    texts = {r.doc_id: r.text for r in docs.select("doc_id", "text").collect()}
+    for r in packing.pack(docs).limit(50).collect():
+        ids = np.array([*tok.encode(texts[r.doc_id], add_special_tokens=False).ids, 1], "<u4")
+        assert r.doc_tokens == len(ids) and r.ids_crc32 == zlib.crc32(ids[r.start : r.start + r.length].tobytes())
+
+
+def test_fingerprints(spark, odd, docs):
+    for df in (odd, docs):
+        rows = sorted(df.select("doc_id", "text").collect(), key=lambda r: (r.doc_id is not None, r.doc_id or 0, r.text or ""))
+        got = collections.Counter((r.doc_id, r.n_chars, r.edited_sha256) for r in fingerprints.fingerprints(df).collect())
+        want = collections.Counter()
+        for a, b in zip(rows, [*rows[1:], rows[0]], strict=True):
+            x, y = a.text or "", b.text or ""
+            n = len(x) // 4
+            want[a.doc_id, len(x), hashlib.sha256((x[: len(x) - n] + y[:n]).encode()).hexdigest()] += 1
+        assert got == want
+    near = [r for r in fingerprints.fingerprints(docs).collect() if r.n_chars > 500]
+    assert np.mean([r.near_edited for r in near]) > 0.5 and np.mean([r.near_next for r in near]) < 0.05
+
+
+def test_an_edit_elsewhere_moves_no_anchor():
+    a, b = fingerprints.sketch(["x" * 40 + "the quick brown fox jumps over the lazy dog and runs" * 3] * 2)
+    assert fingerprints.written(a) == fingerprints.written(b) and fingerprints.likeness(a, b) == 1.0
+
+
+def brute_components(rows, k, percent):
+    sets, parent = [], list(range(len(rows)))
+    for _, t in rows:
+        w = WORD.findall(low(t))
+        sets.append({tuple(w[j : j + k]) for j in range(max(1, len(w) - k + 1))} if w else set())
+
+    def find(x):
+        while parent[x] != x:
+            x = parent[x]
+        return x
+
+    for i in range(len(rows)):
+        for j in range(i):
+            same = len(sets[i] & sets[j])
+            if sets[i] and sets[j] and 100 * same >= percent * len(sets[i] | sets[j]):
+                parent[find(i)] = find(j)
+    least = {}
+    for i, (d, _) in enumerate(rows):
+        if d is not None:
+            least[find(i)] = min(d, least.get(find(i), d))
+    return collections.Counter((d, len(s), least.get(find(i)) if s else d) for i, ((d, _), s) in enumerate(zip(rows, sets, strict=True)))
+
+
+@pytest.mark.parametrize(("k", "percent"), [(4, 85), (5, 80)])
+def test_jaccard_join(odd, docs, k, percent):
+    for df in (odd, docs):
+        rows = [tuple(r) for r in df.select("doc_id", "text").collect()]
+        got = collections.Counter((r.doc_id, r.n_shingles, r.component_id) for r in jaccard.join(df, k, percent).collect())
+        assert got == brute_components(rows, k, percent)
+
+
+def test_jaccard_join_of_many_near_copies(spark):
+    base = [f"w{i}" for i in range(120)]
+    rows = []
+    for i in range(120):
+        words = list(base)
+        for j in range(i % 5):
+            words[(i * 7 + j * 31) % 120] = f"e{i}x{j}"
+        rows.append((i, " ".join(words)))
+    got = collections.Counter((r.doc_id, r.n_shingles, r.component_id) for r in jaccard.join(spark.createDataFrame(rows, "doc_id long, text string"), 4, 85).collect())
+    assert got == brute_components(rows, 4, 85)
+
+
+def test_keep_one_keeps_blank_texts_and_columns(odd):
+    kept = jaccard.keep_one(odd)
+    assert kept.columns == odd.columns
+    assert sorted((r.text or "") for r in kept.collect()).count("a b c d e f") == 1
+
+
+def test_components(spark):
+    edges = spark.createDataFrame([(i, i + 1) for i in range(40)] + [(100, 101), (103, 101)], "a long, b long")
+    roots = {r.node: r.root for r in components.components(edges).collect()}
+    assert {roots[i] for i in range(41)} == {0} and roots[103] == 100
+
+
+def test_rules(odd, docs):
+    import duckdb
+
+    got = sorted(map(tuple, quality_rules.judge(docs).collect()))
+    con = duckdb.connect()
+    con.sql(f"create view documents as select * from '{SF}/documents.parquet'")
+    assert got == sorted(con.sql(quality_rules.oracle()).fetchall())
+    assert quality_rules.judge(odd).count() == len(ODD)
+    assert quality_rules.keep_good(docs).columns == docs.columns
+    assert quality_rules.keep_good(docs).count() == sum(r[-1] for r in got)
+
+
+@pytest.mark.parametrize("limit", [1, 2_000, 40_000, 1 << 30])
+def test_shards_fit(odd, docs, limit):
+    for df in (odd, docs):
+        rows = sharding.assign(df, limit).collect()
+        assert len(rows) == df.count()
+        size, n = collections.Counter(), collections.Counter()
+        for r in rows:
+            size[r.shard] += r.n_bytes
+            n[r.shard] += 1
+        assert all(s <= limit or n[k] == 1 for k, s in size.items())
+        assert all((r.shard_bytes, r.shard_rows, r.depth) == (size[r.shard], n[r.shard], len(r.shard)) for r in rows)
+        names = sorted(size)
+        assert not any(b.startswith(a) for a, b in zip(names, names[1:], strict=False) if a)
+
+
+def test_pseudonyms_keep_their_format(spark):
+    values = ["ab.c-7@mail4.example.com", "+1 (040) 555-0631", "214.49.232.55", "4539578763621486", "24be64439e3e49cf46b2d7c90f3602a3d0b907ff", "2024-02-29", "31.12.1999", "123-45-6789"]
+    df = spark.createDataFrame([(i, f"see {v}, end") for i, v in enumerate(values)] + [(90, None), (91, "none"), (92, " ".join(values))], "doc_id long, text string")
+    got = {r.doc_id: r for r in pii.mask(df).collect()}
+    new = [got[i].text[4:-5] for i in range(len(values))]
+    shape = lambda v: re.sub("[a-z]", "a", re.sub("[0-9]", "0", v))
+    for a, b in zip(values, new, strict=True):
+        assert a != b
+        if a.count(".") != 3 and "@" not in a and len(a) != 40:
+            assert shape(a) == shape(b)
+    digits = [int(x) for x in new[3]][::-1]
+    assert sum(d if i % 2 == 0 else sum(divmod(2 * d, 10)) for i, d in enumerate(digits)) % 10 == 0
+    assert got[90].text is None and got[91].text == "none" and got[92].text == " ".join(new)
+    many = spark.range(4000).selectExpr("id AS doc_id", "lpad(CAST(id AS STRING), 4, '0') AS v")
+    assert many.select(pii.permute_digits(many["v"], "k", "t").alias("p")).distinct().count() == 4000
+
+
+def test_quality_model(spark, docs, odd):
+    labels = spark.read.parquet(f"{SF}/labels.parquet")
+    rows = {r.doc_id: r for r in quality_model.score(docs, labels).collect()}
+    assert all(r.held_out == (zlib.crc32(str(i).encode()) % 4 == 2) and 0 <= r.score <= 1 and r.predicted == (r.score >= 0.7) for i, r in rows.items())
+    truth = {r.doc_id: r.quality for r in labels.collect()}
+    good, bad = ([rows[i].score for i, q in truth.items() if q == want] for want in (1, 0))
+    assert np.mean([g > b for g in good for b in bad]) > 0.9
+    assert {r.score for r in quality_model.score(odd, labels.limit(0)).collect()} == {0.5}
+
+
+def test_language_model(docs, odd):
+    import math
+
+    for df in (docs, odd):
+        rows = [tuple(r) for r in df.select("doc_id", "text").collect()]
+        tokens = [[*WORD.findall(low(t)), " "] for _, t in rows]
+        held = [zlib.crc32((str(i) if i is not None else "").encode()) % 10 == 0 for i, _ in rows]
+        c = collections.Counter(w for h, x in zip(held, tokens, strict=True) if not h for w in x)
+        n, v = sum(c.values()), len(c)
+        want = sorted((len(x), sum(c[w] > 0 for w in x), round(sum(math.log10((c[w] + 0.1) / (n + 0.1 * (v + 1))) for w in x), 5)) for x in tokens)
+        got = lm.score(df).collect()
+        assert sorted((r.n_tokens, r.n_known, round(r.base_score, 5)) for r in got) == want
+        assert all(r.train_tokens == n and r.score < 0 for r in got)
+
+
+def test_contexts_are_normalised():
+    share = np.full(lm.OUTCOMES, 1 / lm.OUTCOMES)
+    one, two, norm = lm.LogBilinear(share).tables()
+    p = np.exp(one[3] + two[5] - norm[3, 5])
+    assert p.sum() == pytest.approx(1, abs=1e-4)
+
+
+@pytest.mark.parametrize("f", [encoding.encode, token_counts.count_tokens, packing.pack, fingerprints.fingerprints, jaccard.join, quality_rules.judge, lambda d: sharding.assign(d, 10), pii.mask])
+def test_empty_tables(docs, f):
+    assert f(docs.limit(0)).count() == 0
