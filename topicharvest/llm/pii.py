@@ -22,7 +22,7 @@ IPV4 = r"(?<![0-9.])(?:(?:25[0-5]|2[0-4][0-9]|1[0-9]{2}|[1-9]?[0-9])\.){3}(?:25[
 ISO_DATE = r"(?<![0-9\-])[0-9]{4}-[0-9]{2}-[0-9]{2}(?![0-9\-])"
 POINT_DATE = r"(?<![0-9.])[0-9]{2}\.[0-9]{2}\.[0-9]{4}(?![0-9]|\.[0-9])"
 SLASH_DATE = r"(?<![0-9/])[0-9]{2}/[0-9]{2}/[0-9]{4}(?![0-9/])"
-PHONE = r"(?<![0-9A-Za-z])\+[0-9]{1,3}[ \-.]?(?:\([0-9]{1,4}\)[ \-.]?)?[0-9]{2,4}(?:[ \-.]?[0-9]{2,4}){1,4}(?![0-9])|(?<![0-9A-Za-z])\([0-9]{3}\)[ \-.]?[0-9]{3}[\-. ][0-9]{4}(?![0-9])|(?<![0-9A-Za-z.\-])[0-9]{3}[\-.][0-9]{3}[\-.][0-9]{4}(?![0-9])"
+PHONE = r"(?<![0-9A-Za-z])(?:\+[0-9]{1,3}[ \-.]?)?\([0-9]{2,4}\)[ \-.]?[0-9]{3,4}[\-. ][0-9]{4}(?![0-9])|(?<![0-9A-Za-z])\+[0-9]{1,3}[ \-.]?[0-9]{2,4}(?:[ \-.][0-9]{2,4}){1,3}(?![0-9]|[.\-][0-9])|(?<![0-9A-Za-z])\+[0-9]{8,15}(?![0-9])|(?<![0-9A-Za-z.\-])[0-9]{3}[\-.][0-9]{3}[\-.][0-9]{4}(?![0-9])"
 SSN = r"(?<![0-9A-Za-z\-])[0-9]{3}-[0-9]{2}-[0-9]{4}(?![0-9\-])"
 CARD = r"(?<![0-9A-Za-z])[0-9]{4}(?:[ \-]?[0-9]{4}){2}[ \-]?[0-9]{1,7}(?![0-9])"
 IBAN = r"(?<![0-9A-Za-z])[A-Z]{2}[0-9]{2}(?: ?[A-Z0-9]{4}){2,7}(?: ?[A-Z0-9]{1,3})?(?![0-9A-Za-z])"
