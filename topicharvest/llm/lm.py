@@ -56,7 +56,8 @@ class Table:
     def __init__(self, counts: DataFrame) -> None:
         total, distinct = counts.agg(F.sum("n"), F.count("*")).first()
         self.total, self.distinct = total or 0, distinct
-        head = [(r.word, r.n) for r in counts.orderBy(F.desc("n"), "word").limit(HEAD).collect()]
+        # written first: each task's own top rows then meet in a task, not in the driver
+        head = [(r.word, r.n) for r in kept(counts.orderBy(F.desc("n"), "word").limit(HEAD)).orderBy(F.desc("n"), "word").collect()]
         self.head = dict(head)
         known = [w for w, _ in head if w != END][: OUTCOMES - CLASSES - 1]
         #: word -> outcome: 0 the end (and what stands before a text), then classes, then words
