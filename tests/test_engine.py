@@ -96,7 +96,7 @@ def test_bulk_plan_stays_in_the_jvm(tiny):
     from topicharvest.plans.checks import physical
 
     plan = physical(classify.single_pass(tiny[1], tiny[0]))
-    assert "BroadcastHashJoin" in plan and "Python" not in plan and "Pandas" not in plan
+    assert "BroadcastHashJoin" in plan and not any(x in plan for x in ("EvalPython", "InPandas", "InArrow"))
 
 
 def test_entry_points(spark):
