@@ -175,20 +175,26 @@ def apply(model: dict | None, stats: np.ndarray) -> np.ndarray:
 
 
 def train(stats: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> dict | None:
-    """Fit on up to `sample` trusted positives and `sample` unlabelled rows, none of them held out."""
+    """Fit on up to `sample` trusted positives and `sample` unlabelled rows, none of them held out.
+
+    The sample goes by a hash of text and id. Rows past a hash that few more than `sample` rows are expected to stay
+    under go in each task, so what reaches the driver doesn't grow with the number of tasks; repeated rows count once.
+    """
     open_rows = stats.filter(crc_mod(SHARE_HELD_OUT) != HELD_OUT)
     good = labels.select(F.col("doc_id").cast("long").alias("doc_id"), "quality").groupBy("doc_id").agg(F.min("quality").alias("lo"), F.max("quality").alias("hi")).filter((F.col("lo") == 1) & (F.col("hi") == 1)).select("doc_id")
 
     def rows(df: DataFrame) -> np.ndarray:
-        got = df.orderBy("digest", "doc_id").limit(sample).select("stats").collect()
+        bound = int(-(2**63) + 2**64 * min(1.0, (1.25 * sample + 1000) / max(df.count(), 1)))
+        few = df.filter(F.col("digest") < F.lit(min(bound, 2**63 - 1))).groupBy("digest").agg(F.first("stats").alias("stats"))
+        got = few.orderBy("digest").limit(sample).select("stats").collect()
         return np.array([x[0] for x in got], float).reshape(len(got), len(NAMES))
 
-    p, u = rows(open_rows.join(good, "doc_id", "left_semi")), rows(open_rows)
+    p, u = rows(kept(open_rows.join(good, "doc_id", "left_semi").select("digest", "stats"))), rows(open_rows)
     return fit(p, u) if len(p) and len(u) else None
 
 
 def measured(docs: DataFrame) -> DataFrame:
-    """doc_id, digest (a hash of the text) and its statistics."""
+    """doc_id, digest (a hash of text and id) and the text's statistics."""
 
     def run(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in it:
@@ -196,7 +202,7 @@ def measured(docs: DataFrame) -> DataFrame:
             lists = pa.ListArray.from_arrays(pa.array(np.arange(len(s) + 1) * len(NAMES), pa.int32()), pa.array(s.ravel()))
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), lists], names=["doc_id", "digest", "stats"])
 
-    return texts(docs).select("doc_id", F.xxhash64("text").alias("digest"), "text").mapInArrow(run, "doc_id long, digest long, stats array<double>")
+    return texts(docs).select("doc_id", F.xxhash64("text", "doc_id").alias("digest"), "text").mapInArrow(run, "doc_id long, digest long, stats array<double>")
 
 
 def score(docs: DataFrame, labels: DataFrame) -> DataFrame:
