@@ -27,8 +27,10 @@ HEAD = 65_536
 CLASSES, OUTCOMES = 64, 1024
 WIDTH, NOISE, BATCH, RATE, SEED, ROUNDS = 16, 24, 8192, 0.1, 11, 1
 ALPHA = 0.1
-#: Rows of a parameter table that travel together when the tasks' models are averaged.
+#: Rows of a parameter table that travel together from a task's model.
 BLOCK = 64
+MODEL_SQL = "block int, seen long, values array<double>"
+MODEL = pa.schema([("block", pa.int32()), ("seen", pa.int64()), ("values", pa.list_(pa.float64()))])
 
 
 def word_class(word: str) -> int:
@@ -185,16 +187,26 @@ def train(docs: DataFrame, table: Table, rounds: int = ROUNDS) -> np.ndarray:
                         model.step(out[i : i + BATCH], a[i : i + BATCH], b[i : i + BATCH])
             if model.seen:
                 parts = np.array_split(model.flat().astype(np.float64), blocks)
-                yield pa.RecordBatch.from_pydict({"block": list(range(blocks)), "seen": [model.seen] * blocks, "values": [x.tolist() for x in parts]}, pa.schema([("block", pa.int32()), ("seen", pa.int64()), ("values", pa.list_(pa.float64()))]))
+                yield pa.RecordBatch.from_pydict({"block": list(range(blocks)), "seen": [model.seen] * blocks, "values": [x.tolist() for x in parts]}, MODEL)
 
-        def average(key: tuple, rows: pa.Table) -> pa.Table:
-            seen = rows.column("seen").to_numpy()
-            values = np.stack([np.array(x) for x in rows.column("values").to_pylist()])
-            return pa.table({"block": [key[0].as_py()], "values": [(values * seen[:, None]).sum(0) / seen.sum()]}, pa.schema([("block", pa.int32()), ("values", pa.list_(pa.float64()))]))
-
-        got = {r.block: r["values"] for r in training.mapInArrow(run, "block int, seen long, values array<double>").groupBy("block").applyInArrow(average, "block int, values array<double>").collect()}
-        if got:
-            start = np.concatenate([got[i] for i in range(blocks)]).astype(np.float32)
+        def add(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            total: dict[int, np.ndarray] = {}
+            seen: dict[int, int] = {}
+            for batch in batches:
+                for i, n, x in zip(*[batch.column(c).to_pylist() for c in range(2)], batch.column(2), strict=True):
+                    total[i] = total.get(i, 0) + n * x.values.to_numpy()
+                    seen[i] = seen.get(i, 0) + n
+            if total:
+                yield pa.RecordBatch.from_pydict({"block": list(total), "seen": list(seen.values()), "values": [x.tolist() for x in total.values()]}, MODEL)
+
+        # summed as they come in: no task holds the models of all others
+        sums = [np.zeros_like(x, float) for x in np.array_split(start, blocks)]
+        seen = np.zeros(blocks)
+        for r in training.mapInArrow(run, MODEL_SQL).repartition("block").mapInArrow(add, MODEL_SQL).collect():
+            sums[r.block] += r["values"]
+            seen[r.block] += r.seen
+        if seen.all():
+            start = np.concatenate([x / n for x, n in zip(sums, seen, strict=True)]).astype(np.float32)
     return start
 
 
