@@ -158,9 +158,10 @@ def keep_good(docs: DataFrame) -> DataFrame:
     plain = docs.toDF(*[f"c{i}" for i in range(len(names))])  # so that no column's name clashes
     at = {x: f"c{i}" for i, x in enumerate(names)}
     named = plain.withColumns({x: F.col(at[x]) for x in ("doc_id", "text", "lang", "source")})
-    # written once: a filter pushed below the counts would work them out again and again
-    measured = kept(measure(named).drop("text"))
-    out = verdict(measured, thresholds(sketches(measured)))
+    # counted in two scans rather than written with the texts; a filter on a row number can't be pushed below the
+    # counts, nor can those above it, which would work them out again and again
+    measured = measure(named).drop("text").withColumn("_row", F.monotonically_increasing_id()).filter("_row >= 0")
+    out = verdict(measured, thresholds(kept(sketches(measured))))
     return out.filter("kept").select(*[F.col(f"c{i}").alias(x) for i, x in enumerate(names)])
 
 
