@@ -156,12 +156,14 @@ def classed(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame:
     rows = kept(source.mapInArrow(described, ", ".join(["doc_id long", *[f"`{c}` {t}" for c, t in types.items()], "n long", "key binary", "prefix array<long>", "cells array<int>"])))
     sets = rows.filter("n > 0").groupBy("key").agg(F.first("n").alias("n"), F.first("prefix").alias("prefix"), F.first("cells").alias("cells"), F.min("doc_id").alias("least"))
     sets = kept(sets.withColumn("rid", F.monotonically_increasing_id()))
-    forget(spark)
+    slim = kept(rows.drop("prefix", "cells"))
+    forget(spark, rows)
     labels = _labels(source, sets, order, k, percent)
-    named = sets.select("rid", "key", "least").join(labels, "rid", "left").withColumn("root", F.coalesce("root", "rid"))
+    named = kept(sets.select("rid", "key", "least").join(labels, "rid", "left").withColumn("root", F.coalesce("root", "rid")))
+    forget(spark, sets)
     least = named.groupBy("root").agg(F.min("least").alias("component_id"))
     by_key = named.join(least, "root").select("key", "component_id")
-    out = rows.drop("prefix", "cells").join(by_key, "key", "left")
+    out = slim.join(by_key, "key", "left")
     return out.select("doc_id", *more, F.col("n").alias("n_shingles"), "key", F.when(F.col("n") > 0, F.col("component_id")).otherwise(F.col("doc_id")).alias("component_id"))
 
 
@@ -189,6 +191,7 @@ def _labels(source: DataFrame, sets: DataFrame, order: Order, k: int, percent: i
         if tried is not None:
             pairs = pairs.join(tried, ["a", "b"], "left_anti")
         pairs = kept(_possible(pairs, sets, percent))
+        forget(spark)
         if not pairs.isEmpty():
             found, read = _verified(source, sets, pairs, order, k, percent)
             links = kept(found)
@@ -246,6 +249,7 @@ def _verified(source: DataFrame, sets: DataFrame, pairs: DataFrame, order: Order
     parts = spotted.mapInArrow(cut, "key binary, fragment int, tokens array<long>").join(involved.select("rid", "key"), "key")
     # dealt by key already, so this needs no further shuffle of the tokens
     parts = kept(parts.groupBy("key", "fragment").agg(F.first("rid").alias("rid"), F.first("tokens").alias("tokens")).drop("key"))
+    forget(sets.sparkSession)
     a = parts.select(F.col("rid").alias("a"), "fragment", F.col("tokens").alias("ta"))
     b = parts.select(F.col("rid").alias("b"), "fragment", F.col("tokens").alias("tb"))
     partial = pairs.join(a, "a").join(b, ["b", "fragment"]).select("a", "b", "n", "p_n", F.size(F.array_intersect("ta", "tb")).cast("long").alias("same"))
