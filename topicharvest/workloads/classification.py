@@ -179,6 +179,13 @@ def tree_posterior_levelwise(spark, d):
     return lang_probs(spark, d, strategy="levelwise").select("did", "kcid", F.round(F.exp("log_prob"), 6).alias("prob"))
 
 
+@query(PROBS + " SELECT did, kcid, round(exp(log_prob), 6) AS prob FROM probs")
+def tree_posterior_wide_beam(spark, d):
+    """With a beam that no document leaves, pruning changes nothing."""
+    probs = classify.pruned_tree(fx.lang_terms(spark, d, "test"), lang_model(spark, d), -1e9)
+    return probs.select("did", "kcid", F.round(F.exp("log_prob"), 6).alias("prob"))
+
+
 @query(BEST + " SELECT kcid, count(*) AS n FROM best GROUP BY kcid")
 def best_leaf_counts(spark, d):
     return classify.route_best_leaf(lang_probs(spark, d), T_LANG).groupBy("kcid").agg(F.count("*").alias("n"))

@@ -207,6 +207,13 @@ def bfs_histogram_gdoc(spark, d):
     return graph.bfs(fx.gdoc(spark, d), seeds(spark, d), 4).groupBy("dist").agg(F.count("*").alias("n"))
 
 
+@query(W + GDOC + _SEEDS + _bfs_sql(4) + " SELECT round(avg(CASE WHEN lang = 'es' THEN 0.9 ELSE 0.1 END), 6) AS objective, round(avg(CASE WHEN b4.oid IS NULL THEN 0 ELSE 1 END), 6) AS reachable FROM docs LEFT JOIN b4 ON b4.oid = doc_id")
+def mean_relevance_gdoc(spark, d):
+    log = read(spark, d, "documents").select(F.col("doc_id").alias("oid"), F.when(F.col("lang") == "es", 0.9).otherwise(0.1).alias("relevance"))
+    out = evaluate.mean_relevance(log, fx.gdoc(spark, d), seeds(spark, d), 4)
+    return out.select(F.round("objective", 6).alias("objective"), F.round("reachable", 6).alias("reachable"))
+
+
 @query("WITH m AS (SELECT conv_id, max(turn) AS t FROM conversations GROUP BY conv_id), c AS (SELECT conv_id, turn FROM conversations) SELECT CAST(t - turn AS INTEGER) AS dist, count(*) AS n FROM c JOIN m USING (conv_id) GROUP BY ALL")
 def bfs_conversations(spark, d):
     g = fx.gconv(spark, d)
