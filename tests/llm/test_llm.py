@@ -139,6 +139,15 @@ def test_jaccard_join_of_many_near_copies(spark):
     assert got == brute_components(rows, 4, 85)
 
 
+def test_jaccard_join_where_the_least_id_has_bit_0(spark):
+    first = 25317696
+    assert spark.sql(f"SELECT pmod(xxhash64({first}L), {jaccard.FILTER_BITS})").first()[0] == 0
+    words = [f"w{i}" for i in range(120)]
+    rows = [(first, " ".join(words)), (first + 1, " ".join([*words[:119], "x"])), (first + 2, "quite another text of six words")]
+    got = collections.Counter((r.doc_id, r.n_shingles, r.component_id) for r in jaccard.join(spark.createDataFrame(rows, "doc_id long, text string"), 4, 85).collect())
+    assert got == brute_components(rows, 4, 85)
+
+
 def test_keep_one_keeps_blank_texts_and_columns(odd):
     kept = jaccard.keep_one(odd)
     assert kept.columns == odd.columns

@@ -226,7 +226,7 @@ def _verified(source: DataFrame, sets: DataFrame, pairs: DataFrame, order: Order
     bits = np.zeros(FILTER_BITS // 8 + 8192, np.uint8)
     for r in maps:
         part = np.frombuffer(r.bits, np.uint8)
-        at = (r.bucket - 1) * 4096
+        at = max(r.bucket - 1, 0) * 4096  # bit 0 alone has bucket 0; it shares place 0 with bit 1
         bits[at : at + len(part)] |= part
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
