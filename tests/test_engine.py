@@ -105,3 +105,13 @@ def test_entry_points(spark):
     q, sql = e.queries(), e.oracle_sql()
     assert set(sql) <= set(q) and len(q) > 150
     assert e.entry(spark).columns == ["did", "relevance"]
+
+
+def test_pages_of_many_links_keep_their_pairs(spark):
+    from topicharvest.operators import graph
+
+    rows = [(0, i) for i in range(1, 1202)] + [(5000, 1), (5000, 1200)]
+    links = spark.createDataFrame(rows, "oid_src long, oid_dst long")
+    for got in (graph.cocitation(links), graph.coupling(links.toDF("oid_dst", "oid_src"))):
+        assert got.count() == 1201 * 1200 // 2
+        assert [tuple(r) for r in got.filter("n > 1").collect()] == [(1, 1200, 2)]

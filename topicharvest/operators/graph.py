@@ -33,14 +33,16 @@ def degrees(links: DataFrame) -> DataFrame:
     return ends.groupBy("x.oid").agg(F.sum("x.o").alias("n_out"), F.sum("x.i").alias("n_in"))
 
 
-def cocitation(links: DataFrame, max_out: int = 1000) -> DataFrame:
-    """a < b, n: pages that cite both. Sources with more than `max_out` links are portals and are set aside."""
-    deg = links.groupBy("oid_src").agg(F.count("*").alias("deg")).filter(F.col("deg") <= max_out).select("oid_src")
-    e = links.join(deg, "oid_src", "left_semi").select("oid_src", F.col("oid_dst").alias("a"))
-    return e.join(e.withColumnRenamed("a", "b"), "oid_src").filter("a < b").groupBy("a", "b").agg(F.count("*").alias("n"))
+def cocitation(links: DataFrame, block: int = 1000) -> DataFrame:
+    """a < b, n: pages that cite both. One side of a source's links is dealt to blocks of about `block`, so no task pairs all links of a portal."""
+    parts = links.groupBy("oid_src").agg(F.ceil(F.count("*") / block).cast("int").alias("parts"))
+    e = links.select("oid_src", "oid_dst").join(parts, "oid_src")
+    left = e.select("oid_src", F.col("oid_dst").alias("a"), F.pmod(F.xxhash64("oid_dst"), "parts").cast("int").alias("block"))
+    right = e.select("oid_src", F.col("oid_dst").alias("b"), F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("block"))
+    return left.join(right, ["oid_src", "block"]).filter("a < b").groupBy("a", "b").agg(F.count("*").alias("n"))
 
 
-def coupling(links: DataFrame, max_in: int = 1000) -> DataFrame:
+def coupling(links: DataFrame, block: int = 1000) -> DataFrame:
     """a < b, n: pages that both cite."""
     turned = links.select(F.col("oid_dst").alias("oid_src"), F.col("oid_src").alias("oid_dst"))
-    return cocitation(turned, max_in)
+    return cocitation(turned, block)
