@@ -2,6 +2,7 @@
 
 import collections
 import hashlib
+import math
 import re
 import zlib
 
@@ -77,6 +78,35 @@ def test_packing_covers_every_token(odd, docs):
         assert r.doc_tokens == len(ids) and r.ids_crc32 == zlib.crc32(ids[r.start : r.start + r.length].tobytes())
 
 
+def test_neighbours_are_those_of_all_words():
+    rng = np.random.default_rng(3)
+    texts = [rng.integers(0, 400, rng.integers(60, 200)) ** 2 // 400 for _ in range(150)]
+    index, n = packing.Index(texts, 400), len(texts)
+    counts = [collections.Counter(x.tolist()) for x in texts]
+    df = collections.Counter(w for c in counts for w in c)
+    mean = sum(map(len, texts)) / n
+    idf = {w: math.log1p((n - f + 0.5) / (f + 0.5)) for w, f in df.items()}
+    for i in range(0, n, 10):
+        used = np.zeros(n, bool)
+        used[i] = True
+        score = [sum(idf[w] * c[w] * 2.2 / (c[w] + 1.2 * (0.25 + 0.75 * len(x) / mean)) for w in counts[i] if w in c) for c, x in zip(counts, texts, strict=True)]
+        got = index.neighbours(i, used, 16)
+        assert [score[j] for j in got] == pytest.approx(sorted((s for j, s in enumerate(score) if j != i), reverse=True)[:16], rel=1e-5)
+
+
+def test_near_copies_meet_in_a_shard(spark, monkeypatch):
+    monkeypatch.setattr(packing, "SHARD_BYTES", 16_000)
+    rng = np.random.default_rng(5)
+    rows = []
+    for i in range(200):
+        words = [f"w{x}" for x in (3000 * rng.random(150) ** 3).astype(int)]
+        near = [f"e{i}x{j}" if j % 30 == 7 else w for j, w in enumerate(words)]
+        rows += [(i, " ".join(words)), (1000 + i, " ".join(near))]
+    shard = {r.doc_id: r.sequence_id >> 32 for r in packing.pack(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert len(set(shard.values())) > 10
+    assert np.mean([shard[i] == shard[1000 + i] for i in range(200)]) > 0.8
+
+
 def test_fingerprints(spark, odd, docs):
     for df in (odd, docs):
         rows = sorted(df.select("doc_id", "text").collect(), key=lambda r: (r.doc_id is not None, r.doc_id or 0, r.text or ""))
