@@ -244,6 +244,14 @@ def test_quality_model(spark, docs, odd):
     assert {r.score for r in quality_model.score(odd, labels.limit(0)).collect()} == {0.5}
 
 
+def test_the_prior_counts_all_unlabelled_rows(spark, docs):
+    labels = spark.read.parquet(f"{SF}/labels.parquet")
+    model = quality_model.train(quality_model.measured(docs), labels, 60)
+    n_open = sum(zlib.crc32(str(r.doc_id).encode()) % 4 != 2 for r in docs.select("doc_id").collect())
+    assert n_open > 60 and model["counted"] == n_open - 30
+    assert quality_model.keep_good(docs, labels.limit(0)).count() == docs.count()
+
+
 def test_language_model(docs, odd):
     import math
 

@@ -125,31 +125,58 @@ def batches(rng: np.random.Generator, p: np.ndarray, u: np.ndarray) -> Iterator[
         yield p[i % len(p)], u[j % len(u)]
 
 
-def estimate_prior(p: np.ndarray, u: np.ndarray) -> float:
-    """Share of positives in u: the least ratio of unlabelled to positive mass over upper tails of a held-back half."""
-    if len(p) < 20 or len(u) < 20:
-        return 0.5
+def first_model(p: np.ndarray, u: np.ndarray) -> Network:
+    """A plain model of positives against unlabelled rows; its scores order the rows for the prior."""
     rng, net = np.random.default_rng(SEED), Network(p.shape[1])
     for _ in range(EPOCHS // 3):
-        for a, b in batches(rng, p[::2], u[::2]):
+        for a, b in batches(rng, p, u):
             x, y = np.concatenate([a, b]), np.concatenate([np.ones(len(a)), np.zeros(len(b))])
             weight = np.where(y > 0, 0.5 / len(a), 0.5 / len(b))
             net.step(x, (logistic(net(x)) - y) * weight, RATE)
-    sp, su = np.sort(net(p[1::2])), np.sort(net(u[1::2]))
-    cuts = np.quantile(sp, np.linspace(0, 0.95, 96))
-    qp, qu = 1 - np.searchsorted(sp, cuts) / len(sp), 1 - np.searchsorted(su, cuts) / len(su)
-    slack = np.sqrt(np.log(200) / 2) * (1 / np.sqrt(len(sp)) + 1 / np.sqrt(len(su)))
+    return net
+
+
+def prior_from_tails(sp: np.ndarray, cuts: np.ndarray, tails: np.ndarray, n: int) -> float:
+    """Share of positives: the least ratio of unlabelled mass (`tails` of `n` rows at or over each cut) to that of held-back positives' rising scores."""
+    qp, qu = 1 - np.searchsorted(sp, cuts) / len(sp), tails / n
+    slack = np.sqrt(np.log(200) / 2) * (1 / np.sqrt(len(sp)) + 1 / np.sqrt(n))
     best = np.argmin((qu + slack) / np.maximum(qp, 1e-9))
     return float(np.clip(qu[best] / qp[best], 0.05, 0.95))
 
 
-def fit(p: np.ndarray, u: np.ndarray) -> dict:
-    """Network, scaling and prior from statistics of positives and of unlabelled texts."""
+def tail_counts(rows: DataFrame, net: Network, mean: np.ndarray, std: np.ndarray, cuts: np.ndarray) -> tuple[np.ndarray, int]:
+    """How many rows the model scores at or over each (rising) cut, and how many rows there are: one sum over all of them."""
+
+    def run(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        total = np.zeros(len(cuts) + 1, np.int64)
+        for batch in it:
+            s = np.asarray(batch.column(0).flatten()).reshape(batch.num_rows, len(NAMES))
+            total += np.bincount(np.searchsorted(cuts, net((s - mean) / std), "right"), minlength=len(total))
+        yield pa.RecordBatch.from_arrays([pa.array(np.arange(len(total))), pa.array(total)], names=["bin", "n"])
+
+    total = np.zeros(len(cuts) + 1, np.int64)
+    for r in rows.select("stats").mapInArrow(run, "bin long, n long").groupBy("bin").agg(F.sum("n").alias("n")).collect():
+        total[r.bin] = r.n
+    return total[::-1].cumsum()[::-1][1:], int(total.sum())
+
+
+def fit(p: np.ndarray, u: np.ndarray, counted) -> dict:
+    """Network, scaling and prior from statistics of positives and of unlabelled texts.
+
+    `counted(net, mean, std, cuts)` gives `tail_counts` of all unlabelled rows that the prior's model is not fitted
+    on, which is every second one of p and u.
+    """
     every = np.concatenate([p, u])
     mean, std = every.mean(0), every.std(0)
     std = np.where(std < 1e-9, 1, std)
     p, u = (p - mean) / std, (u - mean) / std
-    prior = estimate_prior(p, u)
+    prior, n = 0.5, 0
+    if len(p) >= 20 and len(u) >= 20:
+        net = first_model(p[::2], u[::2])
+        sp = np.sort(net(p[1::2]))
+        cuts = np.quantile(sp, np.linspace(0, 0.95, 96))
+        tails, n = counted(net, mean, std, cuts)
+        prior = prior_from_tails(sp, cuts, tails, n) if n else 0.5
     rng, net = np.random.default_rng(SEED), Network(p.shape[1])
     for epoch in range(EPOCHS):
         rate = RATE * 0.5 * (1 + np.cos(np.pi * epoch / EPOCHS))
@@ -163,7 +190,7 @@ def fit(p: np.ndarray, u: np.ndarray) -> dict:
             else:  # the estimate of the negatives' risk has gone below what it can be: step back from there
                 slope = np.concatenate([prior * logistic(zp) / len(a), -logistic(zu) / len(b)])
             net.step(x, slope, rate)
-    return {"net": net.p, "mean": mean, "std": std, "prior": prior}
+    return {"net": net.p, "mean": mean, "std": std, "prior": prior, "counted": n}
 
 
 def apply(model: dict | None, stats: np.ndarray) -> np.ndarray:
@@ -175,7 +202,7 @@ def apply(model: dict | None, stats: np.ndarray) -> np.ndarray:
 
 
 def train(stats: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> dict | None:
-    """Fit on up to `sample` trusted positives and `sample` unlabelled rows, none of them held out.
+    """Fit on up to `sample` trusted positives and `sample` unlabelled rows, none of them held out; the prior comes from all unlabelled rows.
 
     The sample goes by a hash of text and id. Rows past a hash that few more than `sample` rows are expected to stay
     under go in each task, so what reaches the driver doesn't grow with the number of tasks; repeated rows count once.
@@ -183,14 +210,17 @@ def train(stats: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> dict | N
     open_rows = stats.filter(crc_mod(SHARE_HELD_OUT) != HELD_OUT)
     good = labels.select(F.col("doc_id").cast("long").alias("doc_id"), "quality").groupBy("doc_id").agg(F.min("quality").alias("lo"), F.max("quality").alias("hi")).filter((F.col("lo") == 1) & (F.col("hi") == 1)).select("doc_id")
 
-    def rows(df: DataFrame) -> np.ndarray:
+    def rows(df: DataFrame) -> tuple[np.ndarray, list[int]]:
         bound = int(-(2**63) + 2**64 * min(1.0, (1.25 * sample + 1000) / max(df.count(), 1)))
         few = df.filter(F.col("digest") < F.lit(min(bound, 2**63 - 1))).groupBy("digest").agg(F.first("stats").alias("stats"))
-        got = few.orderBy("digest").limit(sample).select("stats").collect()
-        return np.array([x[0] for x in got], float).reshape(len(got), len(NAMES))
+        got = few.orderBy("digest").limit(sample).select("digest", "stats").collect()
+        return np.array([x[1] for x in got], float).reshape(len(got), len(NAMES)), [x[0] for x in got]
 
-    p, u = rows(kept(open_rows.join(good, "doc_id", "left_semi").select("digest", "stats"))), rows(open_rows)
-    return fit(p, u) if len(p) and len(u) else None
+    (p, _), (u, digests) = rows(kept(open_rows.join(good, "doc_id", "left_semi").select("digest", "stats"))), rows(open_rows)
+    if not len(p) or not len(u):
+        return None
+    fitted = stats.sparkSession.createDataFrame([(x,) for x in digests[::2]], "digest long")
+    return fit(p, u, lambda *model: tail_counts(open_rows.join(F.broadcast(fitted), "digest", "left_anti"), *model))
 
 
 def measured(docs: DataFrame) -> DataFrame:
@@ -227,9 +257,11 @@ def score(docs: DataFrame, labels: DataFrame) -> DataFrame:
 
 
 def keep_good(docs: DataFrame, labels: DataFrame) -> DataFrame:
-    """The documents that the model predicts to be good, with their own columns."""
+    """The documents that the model predicts to be good, with their own columns; all of them where no positive label gives a model."""
     ready(docs.sparkSession)
     model = train(kept(measured(docs)), labels)
+    if model is None:
+        return docs
     text = docs.schema.fieldNames().index("text")
 
     def run(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
