@@ -115,3 +115,12 @@ def test_pages_of_many_links_keep_their_pairs(spark):
     for got in (graph.cocitation(links), graph.coupling(links.toDF("oid_dst", "oid_src"))):
         assert got.count() == 1201 * 1200 // 2
         assert [tuple(r) for r in got.filter("n > 1").collect()] == [(1, 1200, 2)]
+
+
+@pytest.mark.parametrize(("sf", "lo"), [("sf0.001", 8), ("sf0.01", 50)])
+def test_second_start_set_follows_the_table(spark, sf, lo):
+    from topicharvest.workloads import graphs
+
+    d = f"/root/testdata/{sf}"
+    want = sorted(r.oid for r in graphs.seeds(spark, d, lo, lo + 5).collect())
+    assert len(want) == 5 and sorted(r.oid for r in graphs.second_seeds(spark, d).collect()) == want

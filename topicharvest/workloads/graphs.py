@@ -195,6 +195,12 @@ def seeds(spark, d, lo=0, hi=3):
     return fx.gdoc_state(spark, d).filter((F.col("lang") == "es") & (F.col("r") >= lo) & (F.col("r") < hi)).select("oid")
 
 
+def second_seeds(spark, d):
+    """The second start set of FIXTURES: ranks 50 to 54, or 8 to 12 where the topic has too few pages."""
+    lo = 50 if seeds(spark, d, 0, 55).count() == 55 else 8
+    return seeds(spark, d, lo, lo + 5)
+
+
 def _bfs_sql(depth: int) -> str:
     out = ", b0 AS (SELECT oid, 0 AS dist FROM seeds)"
     for i in range(1, depth + 1):
@@ -324,7 +330,7 @@ def crawl_coverage(spark, d):
     """Relevant pages of a reference crawl that a crawl from a disjoint start set reaches."""
     g, u = fx.gdoc(spark, d), universe(spark, d)
     ref = crawl.run(u, g, seeds(spark, d, 0, 5), 60, 20).log
-    test = crawl.run(u, g, seeds(spark, d, 8, 13), 60, 20).log
+    test = crawl.run(u, g, second_seeds(spark, d), 60, 20).log
     return evaluate.coverage(ref, test)
 
 
