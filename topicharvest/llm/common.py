@@ -14,6 +14,8 @@ from pyspark.sql import functions as F
 BATCH_ROWS, BATCH_BYTES = 1_000, 8 << 20
 #: Code points that a vectorised step works on at once.
 CHUNK_CHARS = 1 << 20
+#: Spark drops a query's shuffle files when it ends, where this is set.
+SHUFFLE_CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
 WORD = r"[^\x20\x09-\x0D]+"
 WHITE = " \t\n\x0b\x0c\r"
 
@@ -48,22 +50,27 @@ def shared_dir(spark: SparkSession) -> str:
 def kept(df: DataFrame) -> DataFrame:
     """`df` written once to the shared folder and read again: lineage ends there, lost executors lose nothing.
 
-    Unlike checkpoint(), the files are compressed Parquet.
+    Unlike checkpoint(), the files are compressed Parquet. The write's shuffle files go when it ends.
     """
-    path = f"{shared_dir(df.sparkSession)}/kept-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    out = df.sparkSession.read.schema(df.schema).parquet(path)
+    spark = df.sparkSession
+    path = f"{shared_dir(spark)}/kept-{uuid.uuid4().hex}"
+    before = spark.conf.get(SHUFFLE_CLEANUP, "false")
+    spark.conf.set(SHUFFLE_CLEANUP, "true")
+    try:
+        df.write.parquet(path)
+    finally:
+        spark.conf.set(SHUFFLE_CLEANUP, before)
+    out = spark.read.schema(df.schema).parquet(path)
     out._kept_at = path
     return out
 
 
-def forget(spark: SparkSession, *frames: DataFrame) -> None:
-    """Delete the files of `kept` frames that nothing reads any more, and let go of shuffle files without an owner."""
-    jvm = spark.sparkContext._jvm
+def forget(*frames: DataFrame) -> None:
+    """Delete the files of `kept` frames that nothing reads any more."""
     for df in frames:
-        path = jvm.org.apache.hadoop.fs.Path(df._kept_at)
-        path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
-    jvm.System.gc()
+        sc = df.sparkSession.sparkContext
+        path = sc._jvm.org.apache.hadoop.fs.Path(df._kept_at)
+        path.getFileSystem(sc._jsc.hadoopConfiguration()).delete(path, True)
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:

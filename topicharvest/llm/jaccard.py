@@ -29,6 +29,8 @@ BUCKET_BITS = 18
 FRAGMENTS = 4
 #: Pivots of a gram's list in the first round, and how many times more in each round after.
 PIVOTS, MORE = 4, 8
+#: Spokes of a hub that are compared in one place.
+SPOKES = 256
 #: Bits of the filter that picks texts of candidates to be read again.
 FILTER_BITS = 1 << 24
 #: Cells of a set's histogram; the sum of the lesser counts of two sets is never less than their overlap.
@@ -123,7 +125,7 @@ def classed(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame:
 
     See `join`. `key` names the document's set.
     """
-    spark = ready(docs.sparkSession)
+    ready(docs.sparkSession)
     more = [c for c in docs.columns if c not in ("doc_id", "text")]
     source = texts(docs, *more)
     order = Order(gram_counts(source, k))
@@ -157,10 +159,10 @@ def classed(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame:
     sets = rows.filter("n > 0").groupBy("key").agg(F.first("n").alias("n"), F.first("prefix").alias("prefix"), F.first("cells").alias("cells"), F.min("doc_id").alias("least"))
     sets = kept(sets.withColumn("rid", F.monotonically_increasing_id()))
     slim = kept(rows.drop("prefix", "cells"))
-    forget(spark, rows)
+    forget(rows)
     labels = _labels(source, sets, order, k, percent)
     named = kept(sets.select("rid", "key", "least").join(labels, "rid", "left").withColumn("root", F.coalesce("root", "rid")))
-    forget(spark, sets)
+    forget(sets)
     least = named.groupBy("root").agg(F.min("least").alias("component_id"))
     by_key = named.join(least, "root").select("key", "component_id")
     out = slim.join(by_key, "key", "left")
@@ -170,11 +172,10 @@ def classed(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame:
 def _labels(source: DataFrame, sets: DataFrame, order: Order, k: int, percent: int) -> DataFrame:
     """rid, root of every set that links to another."""
     spark = sets.sparkSession
-    posts = sets.select("rid", "n", F.posexplode("prefix").alias("pos", "token"))
-    lists = posts.groupBy("token").agg(F.count("*").alias("size")).filter("size > 1")
+    posts = sets.select("rid", F.col("n").cast("int").alias("n"), F.posexplode("prefix").alias("pos", "token"))
+    lists = posts.groupBy("token").agg(F.count("*").cast("int").alias("size")).filter("size > 1")
     share = F.shiftrightunsigned(F.xxhash64("rid"), 11) / float(1 << 53)
-    posts = kept(posts.join(lists, "token").select("token", "rid", F.col("n").cast("int").alias("n"), F.col("pos").cast("int").alias("pos"), "size", share.alias("turn")))
-    forget(spark)
+    posts = kept(posts.join(lists, "token").select("token", "rid", "n", "pos", "size", share.alias("turn")))
     largest = posts.agg(F.max("size")).first()[0] or 0
     labels = spark.createDataFrame([], "rid long, root long")
     tried = None
@@ -187,38 +188,42 @@ def _labels(source: DataFrame, sets: DataFrame, order: Order, k: int, percent: i
         could = (100 * F.least("n", "p_n") >= percent * F.greatest("n", "p_n")) & (F.least(F.col("n") - F.col("pos"), F.col("p_n") - F.col("p_pos")) >= need)
         later = (F.col("p_turn") < F.col("turn")) | (F.col("p_turn") == F.col("turn")) & (F.col("p_rid") < F.col("rid"))
         cond = (left["token"] == pivots["token"]) & (F.col("p_root") != F.col("root")) & later & could
-        pairs = left.join(pivots, cond).select(F.least("rid", "p_rid").alias("a"), F.greatest("rid", "p_rid").alias("b"), F.col("n").cast("long").alias("n"), F.col("p_n").cast("long").alias("p_n")).dropDuplicates(["a", "b"])
+        # of a pair the pivot is the one of the lower turn, whichever gram they share
+        pairs = left.join(pivots, cond).select(F.col("p_rid").alias("hub"), F.col("rid").alias("spoke"), F.col("n").cast("long").alias("n"), F.col("p_n").cast("long").alias("p_n")).dropDuplicates(["hub", "spoke"])
         if tried is not None:
-            pairs = pairs.join(tried, ["a", "b"], "left_anti")
+            pairs = pairs.join(tried, ["hub", "spoke"], "left_anti")
         pairs = kept(_possible(pairs, sets, percent))
-        forget(spark)
         if not pairs.isEmpty():
-            found, read = _verified(source, sets, pairs, order, k, percent)
-            links = kept(found)
-            before, tried = tried, kept(pairs.select("a", "b") if tried is None else tried.union(pairs.select("a", "b")))
-            forget(spark, *read, pairs, *([before] if before is not None else []))
+            links = kept(_verified(source, sets, pairs, order, k, percent))
+            before, tried = tried, kept(pairs.select("hub", "spoke") if tried is None else tried.union(pairs.select("hub", "spoke")))
+            forget(pairs, *([before] if before is not None else []))
             root = labels.select(F.col("rid"), "root")
             at = lambda df, c: df.join(root.select(F.col("rid").alias(c), F.col("root").alias(f"r{c}")), c, "left").withColumn(f"r{c}", F.coalesce(f"r{c}", c))
-            merged = components(at(at(links, "a"), "b").select(F.col("ra").alias("a"), F.col("rb").alias("b")))
-            ends = links.select(F.col("a").alias("rid")).union(links.select("b")).union(labels.select("rid")).distinct()
+            merged = components(at(at(links, "hub"), "spoke").select(F.col("rhub").alias("a"), F.col("rspoke").alias("b")))
+            ends = links.select(F.col("hub").alias("rid")).union(links.select("spoke")).union(labels.select("rid")).distinct()
             now = ends.join(labels, "rid", "left").withColumn("root", F.coalesce("root", "rid"))
             labels = kept(now.join(merged.select(F.col("node").alias("root"), F.col("root").alias("new")), "root", "left").select("rid", F.coalesce("new", "root").alias("root")))
+            forget(links)
         low, high = high, high * MORE
-    forget(spark, posts)
+    forget(posts)
     return labels
 
 
 def _possible(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     """The pairs whose histograms leave room for enough overlap."""
-    for c in ("a", "b"):
+    for c in ("hub", "spoke"):
         pairs = pairs.join(sets.select(F.col("rid").alias(c), F.col("cells").alias(f"cells_{c}")), c)
-    bound = F.aggregate(F.zip_with("cells_a", "cells_b", lambda x, y: F.least(x, y)), F.lit(0), lambda x, y: x + y).cast("long")
-    return pairs.filter(100 * bound >= percent * (F.col("n") + F.col("p_n") - bound)).drop("cells_a", "cells_b")
+    bound = F.aggregate(F.zip_with("cells_hub", "cells_spoke", lambda x, y: F.least(x, y)), F.lit(0), lambda x, y: x + y).cast("long")
+    return pairs.filter(100 * bound >= percent * (F.col("n") + F.col("p_n") - bound)).drop("cells_hub", "cells_spoke")
 
 
-def _verified(source: DataFrame, sets: DataFrame, pairs: DataFrame, order: Order, k: int, percent: int) -> tuple[DataFrame, list[DataFrame]]:
-    """The pairs (a, b) that link, and the kept frames behind them. Texts of their sets are read again, cut into fragments, and overlaps summed."""
-    ids = pairs.select(F.col("a").alias("rid")).union(pairs.select("b")).distinct()
+def _verified(source: DataFrame, sets: DataFrame, pairs: DataFrame, order: Order, k: int, percent: int) -> DataFrame:
+    """The pairs (hub, spoke) that link. Texts of their sets are read again, cut into fragments, and overlaps summed.
+
+    A set's fragments are dealt by its key once; from there a copy goes to each of its hubs. A hub with many spokes
+    stands in several places, so no task holds all of its spokes.
+    """
+    ids = pairs.select(F.col("hub").alias("rid")).union(pairs.select("spoke")).distinct()
     involved = kept(sets.join(ids, "rid").select("rid", "key", "least"))
     # a bitmap of fixed size picks the texts; what it lets through by chance is dropped by key
     bit = F.pmod(F.xxhash64("least"), F.lit(FILTER_BITS))
@@ -246,15 +251,17 @@ def _verified(source: DataFrame, sets: DataFrame, pairs: DataFrame, order: Order
                 yield pa.RecordBatch.from_arrays([pa.array([x for x in key for _ in range(FRAGMENTS)], pa.binary()), pa.array(np.tile(np.arange(FRAGMENTS), hi - lo), pa.int32()), lists], names=["key", "fragment", "tokens"])
 
     spotted = source.select(F.pmod(F.xxhash64("doc_id"), F.lit(FILTER_BITS)).alias("spot"), "text")
-    parts = spotted.mapInArrow(cut, "key binary, fragment int, tokens array<long>").join(involved.select("rid", "key"), "key")
-    # dealt by key already, so this needs no further shuffle of the tokens
-    parts = kept(parts.groupBy("key", "fragment").agg(F.first("rid").alias("rid"), F.first("tokens").alias("tokens")).drop("key"))
-    forget(sets.sparkSession)
-    a = parts.select(F.col("rid").alias("a"), "fragment", F.col("tokens").alias("ta"))
-    b = parts.select(F.col("rid").alias("b"), "fragment", F.col("tokens").alias("tb"))
-    partial = pairs.join(a, "a").join(b, ["b", "fragment"]).select("a", "b", "n", "p_n", F.size(F.array_intersect("ta", "tb")).cast("long").alias("same"))
-    overlap = partial.groupBy("a", "b").agg(F.sum("same").alias("same"), F.first("n").alias("n"), F.first("p_n").alias("p_n"))
-    return overlap.filter(100 * F.col("same") >= percent * (F.col("n") + F.col("p_n") - F.col("same"))).select("a", "b"), [involved, parts]
+    parts = spotted.mapInArrow(cut, "key binary, fragment int, tokens array<long>").join(involved.select("key"), "key", "left_semi")
+    parts = parts.groupBy("key", "fragment").agg(F.first("tokens").alias("tokens"))
+    places = pairs.groupBy("hub").agg(F.ceil(F.count("*") / SPOKES).cast("int").alias("places"))
+    place = F.pmod(F.xxhash64("spoke"), F.col("places")).cast("int").alias("place")
+    legs = pairs.join(places, "hub").join(involved.select(F.col("rid").alias("spoke"), "key"), "spoke").select("key", "hub", "spoke", "n", "p_n", place)
+    hubs = places.join(involved.select(F.col("rid").alias("hub"), "key"), "hub").select("key", "hub", "places")
+    a = parts.join(hubs, "key").select("hub", "fragment", F.explode(F.sequence(F.lit(0), F.col("places") - 1)).alias("place"), F.col("tokens").alias("ta"))
+    b = parts.join(legs, "key").select("hub", "fragment", "place", "spoke", "n", "p_n", F.col("tokens").alias("tb"))
+    partial = a.join(b, ["hub", "fragment", "place"]).select("hub", "spoke", "n", "p_n", F.size(F.array_intersect("ta", "tb")).cast("long").alias("same"))
+    overlap = partial.groupBy("hub", "spoke").agg(F.sum("same").alias("same"), F.first("n").alias("n"), F.first("p_n").alias("p_n"))
+    return overlap.filter(100 * F.col("same") >= percent * (F.col("n") + F.col("p_n") - F.col("same"))).select("hub", "spoke")
 
 
 def join(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame:
