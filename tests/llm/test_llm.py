@@ -81,7 +81,8 @@ def test_packing_covers_every_token(odd, docs):
 def test_neighbours_are_those_of_all_words():
     rng = np.random.default_rng(3)
     texts = [rng.integers(0, 400, rng.integers(60, 200)) ** 2 // 400 for _ in range(150)]
-    index, n = packing.Index(texts, 400), len(texts)
+    n = len(texts)
+    index = packing.Index(np.repeat(np.arange(n), [len(x) for x in texts]), np.concatenate(texts).astype(np.uint64) * np.uint64(77), n)
     counts = [collections.Counter(x.tolist()) for x in texts]
     df = collections.Counter(w for c in counts for w in c)
     mean = sum(map(len, texts)) / n
@@ -94,8 +95,22 @@ def test_neighbours_are_those_of_all_words():
         assert [score[j] for j in got] == pytest.approx(sorted((s for j, s in enumerate(score) if j != i), reverse=True)[:16], rel=1e-5)
 
 
+@pytest.mark.parametrize("name", ["byte_bpe_50k.json", "word_bpe_49k.json"])
+def test_words_of_ids_are_words_of_texts(name):
+    path = bpe.tokenizer_path(name)
+    texts = ["the cat the cat\nthe dog", "", "  dog  Unheardofword cat", "dog"]
+    tokens = packing.Tokens(path, 1)
+    column = tokens(texts)
+    assert tokens(texts) == column  # now from memory
+    ids, bounds = packing.laid(__import__("pyarrow").array(column), tokens.type)
+    of, h = packing.run_words(path, ids, bounds)
+    assert of.tolist() == [0] * 6 + [2] * 3 + [3]
+    the, cat, dog = h[0], h[1], h[5]
+    assert h.tolist()[:6] == [the, cat, the, cat, the, dog] and h[6] == dog and h[8] == cat and h[9] == dog
+
+
 def test_near_copies_meet_in_a_shard(spark, monkeypatch):
-    monkeypatch.setattr(packing, "SHARD_BYTES", 16_000)
+    monkeypatch.setattr(packing, "SHARD_TOKENS", 8_000)
     rng = np.random.default_rng(5)
     rows = []
     for i in range(200):

@@ -5,7 +5,7 @@ encoding, so each distinct word of a batch is merged once.
 
 * `count_by_heap`: a heap of adjacent pairs over a linked list, counting merges only;
 * `Vocabulary.speculate`: greedy longest match, checked pair by pair, exact merging where a check fails;
-* `Vocabulary.merge_batch`: exact merging of many words in step, one merge a word and round.
+* `Vocabulary.merge_flat`: exact merging of many words in step, one merge a word and round.
 """
 
 from __future__ import annotations
@@ -229,57 +229,78 @@ class Vocabulary:
             out[-1] = self.final[word[-1]]
         return out
 
-    def merge_batch(self, words: list[bytes]) -> list[tuple[int, ...]]:
-        """Token ids of each word, words of one length merged in step."""
-        out: list = [None] * len(words)
-        by: dict[int, list[int]] = {}
-        for i, x in enumerate(words):
-            by.setdefault(len(x), []).append(i)
-        for n, which in by.items():
-            if n > 64:
-                for i in which:
-                    out[i] = tuple(merge_by_heap(self, words[i]))
-                continue
-            for lo in range(0, len(which), 65536):
-                part = which[lo : lo + 65536]
-                raw = np.frombuffer(b"".join(words[i] for i in part), np.uint8).reshape(len(part), n)
+    def merge_flat(self, words: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+        """Token ids of all words end to end, and how many each word has; words of one length are merged in step."""
+        if not words:
+            return np.zeros(0, np.int32), np.zeros(0, np.int64)
+        size = np.fromiter(map(len, words), np.int64, len(words))
+        count = np.zeros(len(words), np.int64)
+        by = np.argsort(size, kind="stable")
+        pieces: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []
+        cuts = np.flatnonzero(np.diff(size[by], prepend=-1))
+        for lo, hi in zip(cuts.tolist(), [*cuts[1:].tolist(), len(by)], strict=True):
+            n = int(size[by[lo]])
+            for i in range(lo, hi, 65536):
+                which = by[i : min(hi, i + 65536)]
+                if n > 64:
+                    for w in which.tolist():
+                        one = np.array([merge_by_heap(self, words[w])], np.int32)
+                        count[w] = one.shape[1]
+                        pieces.append((np.array([w]), one, count[w : w + 1].copy()))
+                    continue
+                raw = np.frombuffer(b"".join([words[w] for w in which.tolist()]), np.uint8).reshape(len(which), n)
                 sym = self.inner[raw]
-                if self.suffix:
+                if self.suffix and n:
                     sym[:, -1] = self.final[raw[:, -1]]
-                for row, ids in zip(self._in_step(sym), part, strict=True):
-                    out[ids] = row
-        return out
+                merged, left = self._in_step(sym)
+                count[which] = left
+                pieces.append((which, merged, left))
+        first = np.cumsum(count) - count
+        flat = np.zeros(int(count.sum()), np.int32)
+        for which, merged, left in pieces:
+            cols = np.arange(merged.shape[1])
+            mask = cols < left[:, None]
+            flat[(first[which][:, None] + cols)[mask]] = merged[mask]
+        return flat, count
+
+    def merge_batch(self, words: list[bytes]) -> list[tuple[int, ...]]:
+        """Token ids of each word."""
+        flat, count = self.merge_flat(words)
+        ids, ends = flat.tolist(), np.cumsum(count).tolist()
+        return [tuple(ids[i:j]) for i, j in zip([0, *ends[:-1]], ends)]
 
-    def _in_step(self, sym: np.ndarray) -> list[tuple[int, ...]]:
+    def _in_step(self, sym: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Rows of symbols merged, one merge a row and round: the ids, left-aligned, and how many each row has."""
         rows, n = sym.shape
-        done: list = [None] * rows
+        done, left = np.zeros((rows, n), np.int32), np.zeros(rows, np.int64)
         which = np.arange(rows)
-        rank = self.ranks(sym[:, :-1], sym[:, 1:])
+        rank = self.ranks(sym[:, :-1], sym[:, 1:]) if n else np.zeros((rows, 0), np.int32)
         while len(which):
-            if sym.shape[1] > 1:
+            width = sym.shape[1]
+            if width > 1:
                 best = rank.argmin(1)
                 low = rank[np.arange(len(which)), best]
             else:
                 low = np.full(len(which), NONE, np.int32)
             live = low < NONE
             if not live.all():
-                for i, ids in zip(which[~live].tolist(), sym[~live].tolist(), strict=True):
-                    done[i] = tuple(ids)
+                done[which[~live], :width] = sym[~live]
+                left[which[~live]] = width
                 which, sym, rank = which[live], sym[live], rank[live]
                 if not len(which):
                     break
                 best, low = best[live], low[live]
-            every, cols = np.arange(len(which)), np.arange(sym.shape[1] - 1)
+            every, cols = np.arange(len(which)), np.arange(width - 1)
             sym[every, best] = self.made[low]
             sym = np.take_along_axis(sym, cols + (cols > best[:, None]), 1)
-            if sym.shape[1] > 1:
+            if width > 2:
                 gaps = cols[:-1]
                 rank = np.take_along_axis(rank, gaps + (gaps >= best[:, None]), 1)
                 l = np.flatnonzero(best > 0)
                 rank[l, best[l] - 1] = self.ranks(sym[l, best[l] - 1], sym[l, best[l]])
-                r = np.flatnonzero(best < sym.shape[1] - 1)
+                r = np.flatnonzero(best < width - 2)
                 rank[r, best[r]] = self.ranks(sym[r, best[r]], sym[r, best[r] + 1])
-        return done
+        return done, left
 
     # -- speculate and verify ---------------------------------------------------------------
 
