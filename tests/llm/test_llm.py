@@ -118,7 +118,7 @@ def test_near_copies_meet_in_a_shard(spark, monkeypatch):
         near = [f"e{i}x{j}" if j % 30 == 7 else w for j, w in enumerate(words)]
         rows += [(i, " ".join(words)), (1000 + i, " ".join(near))]
     shard = {r.doc_id: r.sequence_id >> 32 for r in packing.pack(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
-    assert len(set(shard.values())) > 10
+    assert 8 < len(set(shard.values())) < 40  # 400 documents of about 500 tokens in shards of 8,000
     assert np.mean([shard[i] == shard[1000 + i] for i in range(200)]) > 0.8
 
 
