@@ -77,6 +77,11 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def pseudonym_key(spark: SparkSession) -> str:
+    """The secret key of pseudonyms, from the session; the registered queries' own where none is set, which hides nothing."""
+    return spark.conf.get("spark.topicharvest.pseudonyms.key", "key of the registered queries")
+
+
 def texts(docs: DataFrame, *more: str) -> DataFrame:
     """doc_id (long), text (null: empty) and named columns, nothing else."""
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text"), F.lit("")).alias("text"), *more)

@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import table
+from .common import pseudonym_key, table
 from .encoding import encode
 from .packing import pack
 from .pii import mask
@@ -52,7 +52,7 @@ def op10_log_bilinear(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op7_feistel_pseudonyms(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return mask(table(spark, sf_dir, "documents")).select("doc_id", "text", F.col("_n_values").alias("n_values"))
+    return mask(table(spark, sf_dir, "documents"), pseudonym_key(spark)).select("doc_id", "text", F.col("_n_values").alias("n_values"))
 
 
 def op9_adaptive_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
