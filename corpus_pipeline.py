@@ -10,7 +10,7 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession
 
 from topicharvest.llm import jaccard, packing, pii, quality_model, quality_rules
-from topicharvest.llm.common import ready, shared_dir, table
+from topicharvest.llm.common import pseudonym_key, ready, shared_dir, table
 
 
 def quality_rules_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -30,7 +30,7 @@ def near_duplicates_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) ->
 
 def pseudonyms_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Personal values are replaced within their formats."""
-    return pii.mask(docs).select(*docs.columns)
+    return pii.mask(docs, pseudonym_key(spark), count="_n_values" + max(docs.columns, key=len)).select(*docs.columns)
 
 
 def packing_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
