@@ -4,6 +4,7 @@ import collections
 import datetime
 import hashlib
 import math
+import random
 import re
 import time
 import zlib
@@ -219,6 +220,20 @@ def test_rules(odd, docs):
     assert quality_rules.keep_good(docs).count() == sum(r[-1] for r in got)
 
 
+def test_thresholds_follow_their_group(spark):
+    """Two sources of different make: what is usual in one is too much in the other; a small group leans on its language."""
+    words = [f"word{i}" for i in range(400)]
+    text = lambda r, symbols: " ".join(r.sample(words, 80)) + " " + " ".join(["#"] * symbols)
+    r = random.Random(3)
+    rows = [(i, text(r, i % 3), "en", "plain") for i in range(200)] + [(1000 + i, text(r, 40 + i % 30), "en", "code") for i in range(200)] + [(2000 + i, text(r, 0), "en", "few") for i in range(3)]
+    rows += [(5000, text(r, 60), "en", "plain"), (5001, text(r, 60), "en", "code")]
+    df = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string")
+    kept = {x.doc_id: x.kept for x in quality_rules.judge(df).collect()}
+    assert not kept[5000] and kept[5001] and all(kept[i] for i in [*range(200), *range(1000, 1200), *range(2000, 2003)])
+    tops = {x.t_source: x.top_symbols for x in quality_rules.thresholds(quality_rules.sketches(quality_rules.measure(df))).collect()}
+    assert tops["plain"] < tops["code"] and tops["plain"] < tops["few"]
+
+
 @pytest.mark.parametrize("limit", [1, 2_000, 40_000, 1 << 30])
 def test_shards_fit(odd, docs, limit):
     for df in (odd, docs):

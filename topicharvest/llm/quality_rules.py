@@ -2,8 +2,8 @@
 
 A sketch is a histogram of fixed integer bins (per mille of a ratio, tenths of a character of a mean length):
 counts of two sketches add up, a bin's place is exact to one bin, and its size has a fixed bound. A threshold
-comes from the sketch of a document's language and source, from that of the language where the pair has few
-documents, from that of all documents where the language has few.
+comes from upper quantiles of the sketch of a document's language and source, drawn towards that of the language, and
+that towards the one of all documents, the more so the fewer documents the finer sketch has.
 """
 
 from __future__ import annotations
@@ -15,17 +15,18 @@ from .common import WHITE, kept, ready
 
 MIN_WORDS, MOST_REPEATED = 50, 50
 SYMBOLS = "#*$%&|<>"
-#: Measure: (numerator, denominator, factor, tolerance in bins, spreads).
+#: Measure: (numerator, denominator, factor, upper quantile, inner quantile, spreads, tolerance in bins).
+#: The largest bin that passes is upper + spreads * (upper - inner) + tolerance.
 MEASURES = {
-    "symbols": ("n_symbols", "word_chars", 1000, 20, 4),
-    "dup_lines": ("n_dup_lines", "n_lines", 1000, 400, 4),
-    "repeats": ("n_repeat_words", "n_words", 1000, 300, 4),
-    "word_length": ("word_chars", "n_words", 10, 20, 4),
+    "symbols": ("n_symbols", "word_chars", 1000, 0.9, 0.5, 1, 20),
+    "dup_lines": ("n_dup_lines", "n_lines", 1000, 0.98, 0.75, 1, 150),
+    "repeats": ("n_repeat_words", "n_words", 1000, 0.95, 0.5, 2, 150),
+    "word_length": ("word_chars", "n_words", 10, 0.9, 0.5, 2, 5),
 }
 #: Largest bin; what lies beyond counts there.
-TOP_BIN = 1000
-#: Documents that a sketch needs before its own quantiles serve as thresholds.
-MIN_DOCS = 50
+TOP_BIN = 10_000
+#: Documents of the coarser sketch that a threshold is drawn towards: half the weight where the finer one has as many.
+POOLED = 50
 #: Groups up to which the thresholds are broadcast (under 100 bytes each); beyond, a salted join.
 BROADCAST_GROUPS, SALTS = 20_000, 32
 COUNTS = ["n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "n_lines"]
@@ -97,12 +98,13 @@ def sketches(measured: DataFrame) -> DataFrame:
 def thresholds(sketch: DataFrame) -> DataFrame:
     """The largest bin that passes, a column for each measure (`top_<name>`), for each lang and source of the sketch.
 
-    threshold = median + spreads * (median - 10th percentile) + tolerance: junk sits above, so the spread is taken
-    from below. Sketches of a language and of all documents are sums of the finer ones.
+    Tops of the pair are averaged with those of the language by weight (documents of the pair, POOLED), these with
+    those of all documents in the same way, so there is no jump at any size. Sketches of a language and of all
+    documents are sums of the finer ones.
     """
     values = F.array_sort(F.collect_list(F.struct("bin", "n")))
 
-    def quantile(share: float) -> Column:
+    def quantile(share: Column) -> Column:
         goal = F.ceil(F.col("total") * share)
         found = F.aggregate(
             "hist",
@@ -111,18 +113,27 @@ def thresholds(sketch: DataFrame) -> DataFrame:
         )
         return found["bin"]
 
+    def of(i: int) -> Column:
+        """Parameter i of a row's measure."""
+        return F.element_at(F.create_map(*[F.lit(x) for k, v in MEASURES.items() for x in (k, v[i])]), F.col("measure"))
+
     def level(*keys: str) -> DataFrame:
         merged = sketch.groupBy(*keys, "measure", "bin").agg(F.sum("n").alias("n"))
         q = merged.groupBy(*keys, "measure").agg(values.alias("hist"), F.sum("n").alias("total"))
-        q = q.select(*keys, "measure", "total", quantile(0.5).alias("mid"), quantile(0.1).alias("low"))
-        one = lambda k, spread, tol: F.max(F.when(F.col("measure") == k, F.col("mid") + spread * (F.col("mid") - F.col("low")) + tol)).alias(f"top_{k}")
-        return q.groupBy(*keys).agg(F.max("total").alias("total"), *[one(k, spread, tol) for k, (_, _, _, tol, spread) in MEASURES.items()])
+        q = q.select(*keys, "measure", "total", quantile(of(3)).alias("upper"), quantile(of(4)).alias("inner"))
+        top = F.col("upper") + of(5) * (F.col("upper") - F.col("inner")) + of(6)
+        return q.withColumn("top", top).groupBy(*keys).agg(F.max("total").alias("total"), *[F.max(F.when(F.col("measure") == k, F.col("top"))).alias(f"top_{k}") for k in MEASURES])
 
     overall = level().first()
     pair, lang = level("lang", "source").alias("p"), level("lang").alias("l")
     joined = pair.join(lang, F.col("p.lang").eqNullSafe(F.col("l.lang")), "left")
-    pick = lambda k: F.when(F.col("p.total") >= MIN_DOCS, F.col(f"p.top_{k}")).when(F.col("l.total") >= MIN_DOCS, F.col(f"l.top_{k}")).otherwise(F.lit(overall[f"top_{k}"])).cast("long").alias(f"top_{k}")
-    return joined.select(F.col("p.lang").alias("t_lang"), F.col("p.source").alias("t_source"), *[pick(k) for k in MEASURES])
+
+    def pooled(k: str) -> Column:
+        up = F.lit(overall[f"top_{k}"]).cast("long")
+        wide = F.floor((F.col("l.total") * F.col(f"l.top_{k}") + POOLED * up) / (F.col("l.total") + POOLED))
+        return F.floor((F.col("p.total") * F.col(f"p.top_{k}") + POOLED * wide) / (F.col("p.total") + POOLED)).cast("long").alias(f"top_{k}")
+
+    return joined.select(F.col("p.lang").alias("t_lang"), F.col("p.source").alias("t_source"), *[pooled(k) for k in MEASURES])
 
 
 def verdict(measured: DataFrame, tops: DataFrame) -> DataFrame:
@@ -174,16 +185,19 @@ _HIST = "".join(
 def _sql_level(keys: list[str]) -> str:
     g = "".join(f"{k}, " for k in keys)
     part = f"PARTITION BY {g}measure"
-    tops = ", ".join(f"max(CASE WHEN measure = '{k}' THEN mid + {spread} * (mid - low) + {tol} END) AS top_{k}" for k, (_, _, _, tol, spread) in MEASURES.items())
+    tops = ", ".join(f"max(CASE WHEN measure = '{k}' THEN upper + {spreads} * (upper - inner_) + {tol} END) AS top_{k}" for k, (_, _, _, _, _, spreads, tol) in MEASURES.items())
+    at = lambda i: "CASE measure " + " ".join(f"WHEN '{k}' THEN {v[i]}::DOUBLE" for k, v in MEASURES.items()) + " END"
     return f"""SELECT {g}max(total) AS total, {tops} FROM (
-      SELECT {g}measure, max(total) AS total, min(CASE WHEN seen >= ceil(total * 0.5) THEN bin END) AS mid, min(CASE WHEN seen >= ceil(total * 0.1) THEN bin END) AS low
+      SELECT {g}measure, max(total) AS total, min(CASE WHEN seen >= ceil(total * {at(3)}) THEN bin END) AS upper, min(CASE WHEN seen >= ceil(total * {at(4)}) THEN bin END) AS inner_
       FROM (SELECT {g}measure, bin, sum(n) OVER ({part} ORDER BY bin) AS seen, sum(n) OVER ({part}) AS total FROM (SELECT {g}measure, bin, count(*) AS n FROM hist GROUP BY {g}measure, bin))
       GROUP BY {g}measure) {"GROUP BY " + ", ".join(keys) if keys else ""}"""
 
 
 def oracle(table: str = "documents", ending: str | None = None) -> str:
     """SQL for `judge` over a table or view."""
-    tops = " AND ".join(f"least(coalesce(({factor} * {num}) // nullif({den}, 0), 0), {TOP_BIN}) <= coalesce(CASE WHEN p.total >= {MIN_DOCS} THEN p.top_{k} WHEN l.total >= {MIN_DOCS} THEN l.top_{k} ELSE a.top_{k} END, {TOP_BIN})" for k, (num, den, factor, *_) in MEASURES.items())
+    wide = lambda k: f"((l.total * l.top_{k} + {POOLED} * a.top_{k}) // (l.total + {POOLED}))"
+    top = lambda k: f"((p.total * p.top_{k} + {POOLED} * {wide(k)}) // (p.total + {POOLED}))"
+    tops = " AND ".join(f"least(coalesce(({factor} * {num}) // nullif({den}, 0), 0), {TOP_BIN}) <= coalesce({top(k)}, {TOP_BIN})" for k, (num, den, factor, *_) in MEASURES.items())
     return rf"""WITH RECURSIVE src AS (SELECT row_number() OVER () AS rid, doc_id, coalesce(text, '') AS text, lang, source FROM {table}),
     worded AS (SELECT *, regexp_extract_all(text, '[^\x20\x09-\x0D]+') AS words, list_filter(string_split(text, chr(10)), lambda x: regexp_matches(x, '[^\x20\x09-\x0D]')) AS lines FROM src),
     grams AS (SELECT rid, unnest(range(1, greatest(len(words) - 1, 1))) AS p, words FROM worded WHERE len(words) > 2),
