@@ -55,3 +55,13 @@ def register_views(relevance: DataFrame, topics: DataFrame) -> None:
     """Views `relevance_of` and `topic_of` for ad-hoc SQL."""
     relevance.createOrReplaceTempView("relevance_of")
     topics.createOrReplaceTempView("topic_of")
+
+
+def length_variants():
+    """The length of a text as a plain, an Arrow-optimised and a pandas UDF, for comparison."""
+
+    def size(x: str) -> int:
+        return None if x is None else len(x)
+
+    vectorised = F.pandas_udf(lambda x: x.str.len().astype("Int64"), "long")
+    return F.udf(size, "long", useArrow=False), F.udf(size, "long", useArrow=True), vectorised

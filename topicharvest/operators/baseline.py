@@ -22,5 +22,6 @@ def keyword_select(docs: DataFrame, prefixes: list[str]) -> DataFrame:
     """doc_id of documents with a word that begins with one of the prefixes."""
     import re
 
-    pattern = r"(?i)\b(" + "|".join(re.escape(p) for p in prefixes) + ")"
+    # the border is spelled out: engines differ on what \b takes next to letters beyond ASCII
+    pattern = r"(^|[^\p{L}\p{N}_])(?i:" + "|".join(re.escape(p) for p in prefixes) + ")"
     return docs.filter(F.col("text").rlike(pattern)).select("doc_id")

@@ -17,38 +17,68 @@ from .train import Model, pack
 FLOOR = -745.0
 
 
-def bulk_node(doc_terms: DataFrame, model: Model, node: int, keep_featureless: bool = True) -> DataFrame:
-    """did, kcid, loglik at one node: a join with its statistics, completed by an outer join.
+#: Tree edges up to which sums are kept as columns, one for each child.
+DENSE_EDGES = 160
+
 
-    sum over matching terms of freq * (logtheta + logdenom), less logdenom times the number of feature occurrences.
+def _dense(doc_terms: DataFrame, model: Model, nodes: list[int]) -> tuple[DataFrame, list[tuple]] | None:
+    """did, m_<child>, len_<node> from one scan, one join and one aggregate; and the edges (pcid, kcid, logdenom, logprior).
+
+    A term's weights for all children lie in one row, so a document's term meets them once. Documents without any
+    feature have nulls. None where the nodes have more edges than DENSE_EDGES.
     """
-    denoms = model.denoms.filter(F.col("pcid") == node).select("kcid", "logdenom")
-    stats = model.stats.filter(F.col("pcid") == node).join(F.broadcast(denoms), "kcid").select("kcid", "tid", (F.col("logtheta") + F.col("logdenom")).alias("w"))
-    matched = doc_terms.join(small(stats), "tid").groupBy("did", "kcid").agg(F.sum(F.col("freq") * F.col("w")).alias("m"))
-    features = model.features().filter(F.col("pcid") == node).select("tid")
-    lengths = doc_terms.join(small(features), "tid", "left_semi").groupBy("did").agg(F.sum("freq").alias("len"))
-    if keep_featureless:
-        lengths = doc_terms.select("did").distinct().join(lengths, "did", "left").fillna(0, ["len"])
-    every = lengths.join(F.broadcast(denoms))
-    return every.join(matched, ["did", "kcid"], "left").select("did", "kcid", (F.coalesce("m", F.lit(0.0)) - F.col("len") * F.col("logdenom")).alias("loglik"))
+    edges = model.edges(nodes)
+    if len(edges) > DENSE_EDGES:
+        return None
+    joined = doc_terms.join(small(model.packed(nodes)), "tid", "left")
+    sums = [F.sum(F.col("freq") * F.col(f"w_{k}")).alias(f"m_{k}") for _, k, _, _ in edges]
+    lengths = [F.sum(F.col("freq") * F.col(f"f_{p}")).alias(f"len_{p}") for p in sorted({e[0] for e in edges})]
+    return joined.groupBy("did").agg(*sums, *lengths), edges
+
+
+def _loglik(p: int, k: int, logdenom: float):
+    """sum over matching terms of freq * (logtheta + logdenom), less logdenom times the number of feature occurrences."""
+    return F.coalesce(F.col(f"m_{k}"), F.lit(0.0)) - F.coalesce(F.col(f"len_{p}"), F.lit(0)) * F.lit(logdenom)
+
+
+def bulk_node(doc_terms: DataFrame, model: Model, node: int, keep_featureless: bool = True) -> DataFrame:
+    """did, kcid, loglik at one node: a join of the documents' terms with the node's statistics."""
+    dense = _dense(doc_terms, model, [node])
+    if dense is not None:
+        sums, edges = dense
+        rows = sums if keep_featureless else sums.filter(F.col(f"len_{node}") > 0)
+        every = F.array(*[F.struct(F.lit(k).cast("int").alias("kcid"), _loglik(node, k, d).alias("loglik")) for _, k, d, _ in edges])
+        return rows.select("did", F.inline(every))
+    out = _sparse(doc_terms, model, [node], keep_featureless)
+    return out.select("did", "kcid", "loglik")
 
 
 def single_pass(doc_terms: DataFrame, model: Model, nodes: list[int] | None = None) -> DataFrame:
-    """did, pcid, kcid, loglik at all nodes from one scan of the terms.
+    """did, pcid, kcid, loglik at all nodes from one scan of the terms."""
+    nodes = model.tree.inner() if nodes is None else nodes
+    dense = _dense(doc_terms, model, nodes)
+    if dense is not None:
+        sums, edges = dense
+        every = F.array(*[F.struct(F.lit(p).cast("int").alias("pcid"), F.lit(k).cast("int").alias("kcid"), _loglik(p, k, d).alias("loglik")) for p, k, d, _ in edges])
+        return sums.select("did", F.inline(every))
+    return _sparse(doc_terms, model, nodes)
+
+
+def _sparse(doc_terms: DataFrame, model: Model, nodes: list[int], keep_featureless: bool = True) -> DataFrame:
+    """did, pcid, kcid, loglik for trees of many edges.
 
-    The statistics of all nodes form one broadcast table; a row with kcid -1 and weight 1 for each feature makes
-    the same join count the lengths. Documents without any feature of a node are completed at the end.
+    The statistics of all nodes form one table; a row with kcid -1 and weight 1 for each feature makes the same join
+    count the lengths. Documents without any feature of a node are completed at the end.
     """
-    stats, denoms = model.stats, model.denoms
-    if nodes is not None:
-        stats, denoms = stats.filter(F.col("pcid").isin(nodes)), denoms.filter(F.col("pcid").isin(nodes))
+    stats, denoms = model.stats.filter(F.col("pcid").isin(nodes)), model.denoms.filter(F.col("pcid").isin(nodes))
     weights = stats.join(F.broadcast(denoms), ["pcid", "kcid"]).select("pcid", "kcid", "tid", (F.col("logtheta") + F.col("logdenom")).alias("w"))
     lengths = stats.select("pcid", "tid").distinct().select("pcid", F.lit(-1).alias("kcid"), "tid", F.lit(1.0).alias("w"))
     both = small(weights.unionByName(lengths))
     sums = doc_terms.join(both, "tid").groupBy("did", "pcid", "kcid").agg(F.sum(F.col("freq") * F.col("w")).alias("s"))
     # per document and node: the sums by child in one map, so completing needs no further shuffle of terms
     per = sums.groupBy("did").agg(F.map_from_entries(F.collect_list(F.struct(F.struct("pcid", "kcid").alias("k"), F.col("s").alias("v")))).alias("got"))
-    per = doc_terms.select("did").distinct().join(per, "did", "left")
+    if keep_featureless:
+        per = doc_terms.select("did").distinct().join(per, "did", "left")
     every = per.join(F.broadcast(denoms.select("pcid", "kcid", "logdenom")))
     at = lambda k: F.coalesce(F.try_element_at("got", F.struct("pcid", k)), F.lit(0.0))
     return every.select("did", "pcid", "kcid", (at(F.col("kcid")) - at(F.lit(-1).alias("kcid")) * F.col("logdenom")).alias("loglik"))
@@ -90,10 +120,33 @@ def chain(cond: DataFrame, tree: Tree) -> DataFrame:
 def bulk_tree(doc_terms: DataFrame, model: Model, scope: str = "all", strategy: str = "single_pass", prior_mode: str = "bayes") -> DataFrame:
     """did, kcid, log_prob of all nodes, or of those that relevance needs (scope path)."""
     nodes = model.tree.path_nodes() if scope == "path" else model.tree.inner()
+    if strategy == "single_pass":
+        dense = _dense(doc_terms, model, nodes)
+        if dense is not None:
+            return _in_row(*dense, model.tree, prior_mode)
     loglik = single_pass(doc_terms, model, nodes) if strategy == "single_pass" else levelwise(doc_terms, model, nodes)
     return chain(conditional(loglik, model, prior_mode), model.tree)
 
 
+def _in_row(sums: DataFrame, edges: list[tuple], tree: Tree, prior_mode: str) -> DataFrame:
+    """The posterior of every node from a document's row of sums: normalised and chained without a shuffle."""
+    bayes, by = prior_mode == "bayes", {}
+    for p, k, d, prior in edges:
+        by.setdefault(p, []).append((k, _loglik(p, k, d) + (prior if bayes else 0.0), 0.0 if bayes else prior))
+    x = sums.select("did", *[score.alias(f"x_{k}") for kids in by.values() for k, score, _ in kids])
+    lse = {}
+    for p, kids in by.items():
+        cols = [F.col(f"x_{k}") for k, _, _ in kids]
+        top = F.greatest(*cols) if len(cols) > 1 else cols[0]
+        lse[p] = (top + F.ln(sum((F.exp(c - top) for c in cols[1:]), F.exp(cols[0] - top)))).alias(f"lse_{p}")
+    x = x.select("*", *lse.values())
+    lp = {k: F.col(f"x_{k}") - F.col(f"lse_{p}") + late for p, kids in by.items() for k, _, late in kids}
+    paths = {k: [a for a in tree.ancestors(k) if a != ROOT] for k in lp}
+    whole = {k: path for k, path in paths.items() if all(a in lp for a in path)}
+    every = F.array(*[F.struct(F.lit(k).cast("int").alias("kcid"), sum((lp[a] for a in path[1:]), lp[path[0]]).alias("log_prob")) for k, path in whole.items()])
+    return x.select("did", F.inline(every))
+
+
 def pruned_tree(doc_terms: DataFrame, model: Model, min_log_prob: float = -20.0) -> DataFrame:
     """Level by level; documents leave subtrees whose log-probability is below the beam."""
     done, alive = None, doc_terms.select("did").distinct().withColumn("lp0", F.lit(0.0)).withColumn("node", F.lit(ROOT))

@@ -7,6 +7,7 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..functions.text import portable_id
 from ..sources.tables import small, snapshot
 from .distill import run as distil
 from .frontier import boost_from_hubs, checkout
@@ -42,7 +43,7 @@ def run(universe: DataFrame, links: DataFrame, seeds: DataFrame, budget: int, ba
     fetched, rounds, stagnated, order = 0, 0, False, POLICIES[policy]
     while fetched < budget and rounds != max_rounds:
         rounds += 1
-        open_pages = state.filter(~F.col("visited") & (F.col("numtries") <= max_tries)).withColumn("lot", F.xxhash64("oid"))
+        open_pages = state.filter(~F.col("visited") & (F.col("numtries") <= max_tries)).withColumn("lot", portable_id(F.col("oid").cast("string")))
         picked = snapshot(checkout(open_pages, order, min(batch, budget - fetched)).select("oid"))
         got = snapshot(picked.join(universe, "oid").withColumn("tries", F.lit(1)))
         n = got.count()

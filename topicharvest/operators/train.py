@@ -2,12 +2,12 @@
 
 from __future__ import annotations
 
-from dataclasses import dataclass
+from dataclasses import dataclass, field
 
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..sources.tables import small
+from ..sources.tables import small, snapshot
 from .taxonomy import Tree
 
 SCORES = ("all", "df", "fisher", "mutual_info", "chi2")
@@ -20,6 +20,24 @@ class Model:
     tree: Tree
     stats: DataFrame
     denoms: DataFrame
+    _known: dict = field(default_factory=dict, repr=False)
+
+    def edges(self, nodes: list[int]) -> list[tuple[int, int, float, float]]:
+        """pcid, kcid, logdenom, logprior of the trained edges below some nodes; as many rows as the tree has at most."""
+        if "edges" not in self._known:
+            self._known["edges"] = sorted(tuple(r) for r in self.denoms.select("pcid", "kcid", "logdenom", "logprior").collect())
+        return [e for e in self._known["edges"] if e[0] in nodes]
+
+    def packed(self, nodes: list[int]) -> DataFrame:
+        """tid, w_<child> (logtheta + logdenom), f_<node> (1 for its features): a row for each feature, written once."""
+        key = tuple(sorted(nodes))
+        if key not in self._known:
+            edges = self.edges(nodes)
+            at = lambda p, k=None: (F.col("pcid") == p) & (F.col("kcid") == k if k is not None else F.lit(True))
+            cols = [F.max(F.when(at(p, k), F.col("logtheta") + F.lit(d))).alias(f"w_{k}") for p, k, d, _ in edges]
+            marks = [F.max(F.when(at(p), F.lit(1))).alias(f"f_{p}") for p in sorted({e[0] for e in edges})]
+            self._known[key] = snapshot(self.stats.filter(F.col("pcid").isin(nodes)).groupBy("tid").agg(*cols, *marks))
+        return self._known[key]
 
     def features(self) -> DataFrame:
         return self.stats.select("pcid", "tid").distinct()
@@ -82,7 +100,7 @@ def fit(doc_terms: DataFrame, examples: DataFrame, tree: Tree, method: str = "al
     logdenom(c) = ln(W(p) + mass(c)), logtheta(c, t) = ln(1 + cnt(c, t)) - logdenom(c), kept where cnt > 0.
     """
     by_edge = examples_by_edge(examples, tree)
-    counts = term_counts(doc_terms, by_edge)
+    counts = snapshot(term_counts(doc_terms, by_edge))
     features = None if method == "all" else select_features(doc_terms, by_edge, method, k)
     chosen = counts if features is None else counts.join(features, ["pcid", "tid"], "left_semi")
     base = counts if vocab == "all" else chosen

@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from ..functions import urls
 from ..functions.text import doc_terms, portable_id
-from .tables import read
+from .tables import read, stored
 
 LEAF = {"en": 11, "de": 12, "es": 21, "fr": 22}
 
@@ -20,11 +20,11 @@ def leaf_of(lang) -> F.Column:
 
 
 def lang_terms(spark: SparkSession, d: str, half: str | None = None) -> DataFrame:
-    """Terms of `documents`; half: train (even ids) or test (odd ids)."""
-    docs = read(spark, d, "documents")
-    if half:
-        docs = docs.filter(F.col("doc_id") % 2 == (0 if half == "train" else 1))
-    return doc_terms(docs)
+    """Terms of `documents`, a table kept with the terms of a document side by side; half: train (even ids) or test (odd ids)."""
+    if half is None:
+        return lang_terms(spark, d, "train").unionByName(lang_terms(spark, d, "test"))
+    docs = read(spark, d, "documents").filter(F.col("doc_id") % 2 == (0 if half == "train" else 1))
+    return stored(spark, d, f"doc_terms {half}", lambda: doc_terms(docs).repartition("did"))
 
 
 def lang_examples(spark: SparkSession, d: str) -> DataFrame:
@@ -34,7 +34,8 @@ def lang_examples(spark: SparkSession, d: str) -> DataFrame:
 def basket_terms(spark: SparkSession, d: str) -> DataFrame:
     """Customers as documents, parts as terms."""
     lines = read(spark, d, "lineitem").join(read(spark, d, "orders"), F.col("l_orderkey") == F.col("o_orderkey"))
-    return lines.groupBy(F.col("o_custkey").alias("did"), F.col("l_partkey").alias("tid")).agg(F.count("*").alias("freq"))
+    counts = lines.groupBy(F.col("o_custkey").alias("did"), F.col("l_partkey").alias("tid")).agg(F.count("*").alias("freq"))
+    return stored(spark, d, "basket_terms", lambda: counts.repartition("did"))
 
 
 def geo_examples(spark: SparkSession, d: str) -> DataFrame:

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import time
 import uuid
 from collections.abc import Iterator
 
@@ -26,8 +27,9 @@ def log(spark: SparkSession, sf_dir: str) -> DataFrame:
 def harvest(rows: DataFrame, size: str, slide: str | None = None, late: str = "1 day") -> DataFrame:
     """w_start, n, harvest over tumbling or sliding windows; reports later than the watermark are dropped."""
     w = F.window("ts", size, slide) if slide else F.window("ts", size)
-    out = rows.withWatermark("ts", late).groupBy(w.alias("w")).agg(F.count("*").alias("n"), F.avg("relevance").alias("harvest"))
-    return out.select(F.col("w.start").cast("timestamp_ntz").alias("w_start"), "n", "harvest")
+    out = rows.withWatermark("ts", late).groupBy(w.alias("w")).agg(F.count("*").alias("n"), F.sum(F.round(F.col("relevance") * 10_000).cast("long")).alias("total"))
+    # whole ten-thousandths add up alike in any order; the mean is cut to millionths
+    return out.select(F.col("w.start").cast("timestamp_ntz").alias("w_start"), "n", (F.expr("(total * 100) div n") / 1_000_000).alias("harvest"))
 
 
 def sessions(rows: DataFrame, gap: str = "30 minutes") -> DataFrame:
@@ -37,6 +39,35 @@ def sessions(rows: DataFrame, gap: str = "30 minutes") -> DataFrame:
     return agg.select("sid", F.col("w.start").cast("timestamp_ntz").alias("w_start"), "n")
 
 
+def with_static(rows: DataFrame, static: DataFrame, key: str) -> DataFrame:
+    """A stream joined with a stored table, which is read anew by each micro-batch."""
+    return rows.join(static, key)
+
+
+def retries(rows: DataFrame, within: str = "10 minutes") -> DataFrame:
+    """failed, again: each failed fetch and the good fetches of its server in the time after it; state goes with the watermarks."""
+    bad = rows.filter("not ok").withWatermark("ts", "1 hour").select(F.col("seq").alias("failed"), F.col("sid").alias("f_sid"), F.col("ts").alias("f_ts"))
+    good = rows.filter("ok").withWatermark("ts", "1 hour").select(F.col("seq").alias("again"), "sid", "ts")
+    return bad.join(good, F.expr(f"f_sid = sid AND ts > f_ts AND ts <= f_ts + INTERVAL {within}")).select("failed", "again")
+
+
+def distinct(rows: DataFrame, key: str, late: str) -> DataFrame:
+    """Keys seen for the first time; what was seen before the watermark is let go."""
+    return rows.withWatermark("ts", late).dropDuplicatesWithinWatermark([key]).select(key)
+
+
+def in_two_parts(spark: SparkSession, sf_dir: str, cut: str) -> DataFrame:
+    """The fetch log as two micro-batches, what happened from `cut` on first: the rest comes late."""
+    at = f"{shared_dir(spark)}/late-{uuid.uuid4().hex}"
+    rows = read(spark, sf_dir, "events").withColumn("ts", F.col("ts").cast("timestamp"))
+    late = F.col("ts") < F.lit(cut).cast("timestamp")
+    # files come in the order of their times: one append after the other, one file each
+    for part in (rows.filter(~late), rows.filter(late)):
+        part.repartition(1).write.mode("append").parquet(at)
+        time.sleep(1.1)
+    return spark.readStream.schema(rows.schema).option("maxFilesPerTrigger", "1").parquet(at)
+
+
 def server_state(rows: DataFrame) -> DataFrame:
     """sid, tries, failed kept as arbitrary state per server."""
 

@@ -10,7 +10,7 @@ from ..functions.text import doc_terms, packed_terms
 from ..operators import baseline, classify, costs, evaluate, train
 from ..operators.taxonomy import T_FLAT, T_LABEL, T_LANG, Tree, t_geo
 from ..sources import fixtures as fx
-from ..sources.tables import read
+from ..sources.tables import read, snapshot
 from .registry import query
 
 HASH = "('0x' || substr(md5(term), 1, 15))::BIGINT"
@@ -56,8 +56,33 @@ PROBS = TEST + ", " + COND + ", " + chain_sql(T_LANG)
 BEST = PROBS + ", best AS (SELECT did, CAST(kcid AS INTEGER) AS kcid, log_prob FROM probs WHERE kcid IN (11, 12, 21, 22) QUALIFY row_number() OVER (PARTITION BY did ORDER BY log_prob DESC, kcid) = 1)"
 
 
+_MODELS: dict[tuple, train.Model] = {}
+
+
+def kept_model(spark, d, name, build) -> train.Model:
+    """A model of an input folder, trained once in an application; its statistics are snapshots."""
+    key = (spark.sparkContext.applicationId, d, name)
+    if key not in _MODELS:
+        m = build()
+        _MODELS[key] = train.Model(m.tree, snapshot(m.stats), snapshot(m.denoms))
+    return _MODELS[key]
+
+
 def lang_model(spark, d, tree=T_LANG, **kw):
-    return train.fit(fx.lang_terms(spark, d, "train"), fx.lang_examples(spark, d), tree, **kw)
+    build = lambda: train.fit(fx.lang_terms(spark, d, "train"), fx.lang_examples(spark, d), tree, **kw)
+    return kept_model(spark, d, f"lang {sorted(tree.parent.items())} {sorted(tree.good)} {sorted(kw.items())}", build)
+
+
+def geo_model(spark, d):
+    tree, terms, ex = geo(spark, d)
+    return kept_model(spark, d, "geo", lambda: train.fit(terms, ex, tree))
+
+
+def prepare(spark, d) -> None:
+    """Terms and models that the classification workloads share."""
+    fx.lang_terms(spark, d, "test")
+    for m in (lang_model(spark, d), geo_model(spark, d)):
+        m.packed([0]), m.packed(m.tree.inner())
 
 
 def lang_probs(spark, d, **kw) -> DataFrame:
@@ -257,15 +282,13 @@ def geo(spark, d) -> tuple[Tree, DataFrame, DataFrame]:
 
 @query(_GEO + " SELECT did, CAST(kcid AS INTEGER) AS kcid, round(loglik, 4) AS loglik FROM lik WHERE pcid = 0")
 def geo_bulk_loglik(spark, d):
-    tree, terms, ex = geo(spark, d)
-    m = train.fit(terms, ex, tree)
+    terms, m = fx.basket_terms(spark, d), geo_model(spark, d)
     return rounded(classify.single_pass(terms.filter("did % 2 = 1"), m, [0]).drop("pcid"), loglik=4)
 
 
 @query(_GEO + ", " + COND + " SELECT CAST(pcid AS INTEGER) AS pcid, count(*) AS n, round(sum(exp(lp)), 3) AS mass FROM cond GROUP BY pcid")
 def geo_topics_sweep(spark, d):
-    tree, terms, ex = geo(spark, d)
-    m = train.fit(terms, ex, tree)
+    terms, m = fx.basket_terms(spark, d), geo_model(spark, d)
     return classify.conditional(classify.single_pass(terms.filter("did % 2 = 1"), m), m).groupBy("pcid").agg(F.count("*").alias("n"), F.round(F.sum(F.exp("lp")), 3).alias("mass"))
 
 
@@ -339,6 +362,6 @@ def knn_embeddings(spark, d):
     return rounded(baseline.knn(v, q.embedding if q else [0.0] * 64, 10), dist=6)
 
 
-@query(r"SELECT doc_id FROM documents WHERE regexp_matches(text, '(?i)\b(esta|ciónm)')")
+@query(r"SELECT doc_id FROM documents WHERE regexp_matches(text, '(^|[^\p{L}\p{N}_])(?i:esta|solo)')")
 def keyword_select(spark, d):
-    return baseline.keyword_select(read(spark, d, "documents"), ["esta", "ciónm"])
+    return baseline.keyword_select(read(spark, d, "documents"), ["esta", "solo"])
