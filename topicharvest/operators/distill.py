@@ -81,7 +81,8 @@ def run(links: DataFrame, relevance: DataFrame, rho: float = 0.5, max_iter: int
     hub_side, auth_side = prepare(links, relevance, rho, inflation, nepotism, split)
     if max_iter > 1:
         hub_side, auth_side = snapshot(hub_side.repartition("oid_dst")), snapshot(auth_side.repartition("oid_src"))
-    auth = uniform(hub_side) if start is None else _normalised(start.select("oid", F.col("score").alias("s")))
+    # earlier scores bring their own lineage, which every half-step would read twice
+    auth = uniform(hub_side) if start is None else _normalised(snapshot(start.select("oid", F.col("score").alias("s"))))
     hubs = None
     if order == "auth_first":
         hubs = _normalised(hub_side.select(F.col("oid_src").alias("oid")).distinct().withColumn("s", F.lit(1.0)))

@@ -57,12 +57,15 @@ def distinct(rows: DataFrame, key: str, late: str) -> DataFrame:
 
 
 def in_two_parts(spark: SparkSession, sf_dir: str, cut: str) -> DataFrame:
-    """The fetch log as two micro-batches, what happened from `cut` on first: the rest comes late."""
+    """The fetch log as three micro-batches, what happened from `cut` on in the first two: the rest comes late.
+
+    Late rows are told by the watermark of the batch before, so they are two batches behind.
+    """
     at = f"{shared_dir(spark)}/late-{uuid.uuid4().hex}"
     rows = read(spark, sf_dir, "events").withColumn("ts", F.col("ts").cast("timestamp"))
     late = F.col("ts") < F.lit(cut).cast("timestamp")
     # files come in the order of their times: one append after the other, one file each
-    for part in (rows.filter(~late), rows.filter(late)):
+    for part in (rows.filter(~late & (F.col("event_id") % 2 == 0)), rows.filter(~late & (F.col("event_id") % 2 == 1)), rows.filter(late)):
         part.repartition(1).write.mode("append").parquet(at)
         time.sleep(1.1)
     return spark.readStream.schema(rows.schema).option("maxFilesPerTrigger", "1").parquet(at)
