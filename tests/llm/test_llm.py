@@ -144,6 +144,53 @@ def test_an_edit_elsewhere_moves_no_anchor():
     assert fingerprints.written(a) == fingerprints.written(b) and fingerprints.likeness(a, b) == 1.0
 
 
+def test_likeness_by_brute_force():
+    """Anchors and likeness by their definitions, on texts around the length where the scale of comparison changes."""
+
+    def mixed(x):
+        x = ((x ^ (x >> 31)) * 0x7FB5D329728EA185) % 2**64
+        x = ((x ^ (x >> 27)) * 0x81DADEF4BC2DD44D) % 2**64
+        return x ^ (x >> 33)
+
+    def brute(text, k, s):
+        inner = []
+        for i in range(len(text) - s + 1):
+            h = 0
+            for c in text[i : i + s]:
+                h = (h * 0x9E3779B97F4A7C15 + ord(c) + 1) % 2**64
+            inner.append(mixed(h))
+        found = {}
+        for i in range(len(text) - k + 1):
+            window = inner[i : i + k - s + 1]
+            if min(window) in (window[0], window[-1]):
+                found.setdefault(mixed((window[0] * 3 + window[-1]) % 2**64) >> 32, i)
+        return sorted(found.items())[: fingerprints.SIZE]
+
+    def like(a, b):
+        k, s = fingerprints.SCALES[min(len(a), len(b)) < fingerprints.SHORT]
+        x, y = brute(a, k, s), brute(b, k, s)
+        last = min([z[-1][0] for z in (x, y) if len(z) == fingerprints.SIZE], default=2**32)
+        x, y = {h: p for h, p in x if h <= last}, {h: p for h, p in y if h <= last}
+        moved = [y[h] - x[h] for h in x if h in y]
+        slack = max(fingerprints.SLACK, fingerprints.SLACK_SHARE * max(len(a), len(b)))
+        return sum(abs(m - np.median(moved)) <= slack for m in moved) / len({*x, *y}) if moved else 0.0
+
+    r = random.Random(4)
+    word = lambda: "".join(r.choice("abcdefghij") for _ in range(r.randint(2, 7)))
+    long = " ".join(word() for _ in range(400))
+    texts = [long[:63], long[:64], long[:70], long[10:66], long[:500], long, long[300:], " ".join(word() for _ in range(9)), " ".join(word() for _ in range(200)), long[:40] + long[60:900], "ab", "abc"]
+    marks = fingerprints.sketch(texts)
+    for i, a in enumerate(texts):
+        for scale in (0, 1):
+            if len(a) > 4:
+                assert list(zip(*[x.tolist() for x in marks[i][scale]], strict=True)) == brute(a, *fingerprints.SCALES[scale])
+        for j, b in enumerate(texts):
+            if i != j and min(len(a), len(b)) > 4:
+                assert fingerprints.likeness(marks[i], marks[j]) == pytest.approx(like(a, b))
+    assert fingerprints.likeness(marks[0], marks[1]) > 0.9 and fingerprints.likeness(marks[0], marks[2]) > 0.8
+    assert fingerprints.likeness(marks[10], marks[11]) == 0 and fingerprints.likeness(marks[10], marks[10]) == 1
+
+
 def brute_components(rows, k, percent):
     sets, parent = [], list(range(len(rows)))
     for _, t in rows:

@@ -2,7 +2,8 @@
 
 A k-mer of characters is an anchor where the least of its inner s-mers (by hash) is the first or the last one. The
 choice looks at nothing outside the k-mer, so an edit elsewhere moves no anchor. A fingerprint holds the anchors
-with the smallest hashes and their places; two fingerprints match where hashes agree at a common displacement.
+with the smallest hashes and their places at two scales, whatever the text's length; two fingerprints match where
+hashes agree at a common displacement, at the finer scale where either text is short.
 """
 
 from __future__ import annotations
@@ -19,14 +20,14 @@ from pyspark.sql import functions as F
 from . import bpe
 from .common import chunks, ready, texts
 
-#: (k, s) of texts of SHORT characters and more, and of shorter ones.
-LONG_MERS, SHORT_MERS, SHORT = (16, 9), (5, 3), 64
-#: Anchors in a fingerprint.
+#: (k, s) of the coarser and the finer scale; texts of under SHORT characters are compared at the finer one.
+SCALES, SHORT = ((16, 9), (5, 3)), 64
+#: Anchors of either scale in a fingerprint.
 SIZE = 64
 #: Places may differ from the common displacement by so many characters, or this share of the text.
 SLACK, SLACK_SHARE = 16, 0.02
-#: Bytes of text that are sorted together, on average.
-PART_BYTES = 16 << 20
+#: Bytes of text that are sorted together, on average, as long as this takes no more than PARTS ranges: the driver holds one id of each.
+PART_BYTES, PARTS = 16 << 20, 1 << 16
 SCHEMA = "doc_id long, n_chars long, edited_sha256 string, fingerprint string, edited_fingerprint string, near_edited double, near_next double"
 
 
@@ -60,57 +61,68 @@ def syncmers(cp: np.ndarray, k: int, s: int) -> tuple[np.ndarray, np.ndarray]:
     return at, _mixed(h[at] * np.uint64(3) + h[at + w - 1])
 
 
-def sketch(values: list[str]) -> list[tuple[np.ndarray, np.ndarray, int]]:
-    """Of each text: hashes (32 bits, distinct, rising) of its SIZE least anchors, their first places, its length."""
-    out: list = [None] * len(values)
-    for small in (False, True):
-        which = [i for i, x in enumerate(values) if (len(x) < SHORT) == small]
-        part = [values[i] for i in which]
-        for lo, hi in chunks(part):
-            cp = bpe.points(part[lo:hi])
-            sizes = np.array([len(x) + 1 for x in part[lo:hi]])
-            starts = np.concatenate([[0], np.cumsum(sizes)[:-1]])
-            at, h = syncmers(cp, *(SHORT_MERS if small else LONG_MERS))
-            text = np.searchsorted(starts, at, "right") - 1
-            h = (h >> np.uint64(32)).astype(np.int64)
-            by = np.argsort((text << 32) | h, kind="stable")
-            key = ((text << 32) | h)[by]
-            first = np.ones(len(key), bool)
-            first[1:] = key[1:] != key[:-1]
-            by, text_of = by[first], text[by[first]]
-            bounds = np.searchsorted(text_of, np.arange(hi - lo + 1))
-            for i in range(hi - lo):
-                pick = by[bounds[i] : min(bounds[i + 1], bounds[i] + SIZE)]
-                value = part[lo + i]
-                if not len(pick) and value:  # too short for any k-mer: the text is its own anchor
-                    out[which[lo + i]] = np.array([int.from_bytes(hashlib.sha256(value.encode()).digest()[:4], "big")]), np.array([0]), len(value)
-                else:
-                    out[which[lo + i]] = h[pick], at[pick] - starts[i], len(value)
+Anchors = tuple[np.ndarray, np.ndarray]
+
+
+def anchors(values: list[str], k: int, s: int) -> list[Anchors]:
+    """Of each text: hashes (32 bits, distinct, rising) of its SIZE least anchors at a scale, and their first places."""
+    out: list[Anchors] = []
+    for lo, hi in chunks(values):
+        part = values[lo:hi]
+        cp = bpe.points(part)
+        sizes = np.array([len(x) + 1 for x in part])
+        starts = np.concatenate([[0], np.cumsum(sizes)[:-1]])
+        at, h = syncmers(cp, k, s)
+        text = np.searchsorted(starts, at, "right") - 1
+        h = (h >> np.uint64(32)).astype(np.int64)
+        key = (text << 32) | h
+        by = np.argsort(key, kind="stable")
+        key = key[by]
+        first = np.ones(len(key), bool)
+        first[1:] = key[1:] != key[:-1]
+        by, text_of = by[first], text[by[first]]
+        bounds = np.searchsorted(text_of, np.arange(hi - lo + 1))
+        for i in range(hi - lo):
+            pick = by[bounds[i] : min(bounds[i + 1], bounds[i] + SIZE)]
+            out.append((h[pick], at[pick] - starts[i]))
     return out
 
 
-def written(mark: tuple[np.ndarray, np.ndarray, int]) -> str:
-    """A fingerprint as text: length, then hash and place of each anchor, in hexadecimal."""
-    return ".".join([f"{mark[2]:x}", *[f"{h:08x}{p:x}" for h, p in zip(mark[0].tolist(), mark[1].tolist(), strict=True)]])
+def sketch(values: list[str]) -> list[tuple[Anchors, Anchors, int]]:
+    """Of each text: its anchors at either scale and its length. A text too short for the finer scale is its own anchor there."""
+    coarse, fine = (anchors(values, *scale) for scale in SCALES)
+    out = []
+    for value, a, b in zip(values, coarse, fine, strict=True):
+        if value and not len(b[0]):
+            b = np.array([int.from_bytes(hashlib.sha256(value.encode()).digest()[:4], "big")]), np.array([0])
+        out.append((a, b, len(value)))
+    return out
+
+
+def written(mark: tuple[Anchors, Anchors, int]) -> str:
+    """A fingerprint as text: length, then hash and place of each anchor of either scale, in hexadecimal."""
+    return "-".join([f"{mark[2]:x}", *[".".join(f"{h:08x}{p:x}" for h, p in zip(x[0].tolist(), x[1].tolist(), strict=True)) for x in mark[:2]]])
 
 
-def likeness(a: tuple[np.ndarray, np.ndarray, int], b: tuple[np.ndarray, np.ndarray, int]) -> float:
+def likeness(a: tuple[Anchors, Anchors, int], b: tuple[Anchors, Anchors, int]) -> float:
     """Share of the least anchors of both texts that both have at a common displacement; 1 for equal fingerprints."""
-    if len(a[0]) == len(b[0]) and a[2] == b[2] and (a[0] == b[0]).all() and (a[1] == b[1]).all():
+    if a[2] == b[2] and all(len(x[0]) == len(y[0]) and (x[0] == y[0]).all() and (x[1] == y[1]).all() for x, y in zip(a[:2], b[:2], strict=True)):
         return 1.0
-    every = np.concatenate([a[0], b[0]])
+    scale = 1 if min(a[2], b[2]) < SHORT else 0
+    (ha, pa), (hb, pb) = a[scale], b[scale]
+    every = np.concatenate([ha, hb])
     every.sort()
     twice = every[1:][every[1:] == every[:-1]]
     if not len(twice):
         return 0.0
     union = len(every) - len(twice)
-    if len(a[0]) == SIZE or len(b[0]) == SIZE:  # a full sketch says nothing beyond its last hash
-        last = min(x[0][-1] for x in (a, b) if len(x[0]) == SIZE)
+    if len(ha) == SIZE or len(hb) == SIZE:  # a full sketch says nothing beyond its last hash
+        last = min(x[-1] for x in (ha, hb) if len(x) == SIZE)
         twice = twice[twice <= last]
         union = int((every <= last).sum()) - len(twice)
     if not len(twice):
         return 0.0
-    moved = b[1][np.searchsorted(b[0], twice)] - a[1][np.searchsorted(a[0], twice)]
+    moved = pb[np.searchsorted(hb, twice)] - pa[np.searchsorted(ha, twice)]
     slack = max(SLACK, SLACK_SHARE * max(a[2], b[2]))
     return float((abs(moved - np.median(moved)) <= slack).sum() / union)
 
@@ -128,14 +140,14 @@ def fingerprints(docs: DataFrame) -> DataFrame:
     next text; null ids come first, the last row's next is the first. A null text counts as empty. Other columns
     are ignored; an empty table gives no rows. One shuffle deals the rows by ranges of ids; the first row of
     each range is sent to the range before as well. A text shorter than the shortest k-mer is its own anchor; an
-    empty text has no anchors.
+    empty text has no anchors. Rows of one id stay in one range, which is sorted with spill.
     """
     ready(docs.sparkSession)
     rows = texts(docs)
     total = rows.agg(F.sum(F.octet_length("text").cast("long"))).first()[0]
     if total is None:
         return docs.sparkSession.createDataFrame([], SCHEMA)
-    ranges = rows.select("doc_id").repartitionByRange(max(1, -(-total // PART_BYTES)), "doc_id")
+    ranges = rows.select("doc_id").repartitionByRange(min(PARTS, max(1, -(-total // PART_BYTES))), "doc_id")
     firsts = ranges.groupBy(F.spark_partition_id().alias("p")).agg(F.min("doc_id").alias("lo"), F.max(F.col("doc_id").isNull()).alias("nulls")).collect()
     lows = sorted((x.lo for x in firsts if not x.nulls and x.lo is not None))
     some_null = any(x.nulls for x in firsts)
