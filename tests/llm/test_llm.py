@@ -11,6 +11,7 @@ import zlib
 
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
 from topicharvest.llm import bpe, components, encoding, fingerprints, jaccard, lm, packing, pii, quality_model, quality_rules, sharding, token_counts
 
@@ -390,3 +391,39 @@ def test_contexts_are_normalised():
 @pytest.mark.parametrize("f", [encoding.encode, token_counts.count_tokens, packing.pack, fingerprints.fingerprints, jaccard.join, quality_rules.judge, lambda d: sharding.assign(d, 10), lambda d: pii.mask(d, "k")])
 def test_empty_tables(docs, f):
     assert f(docs.limit(0)).count() == 0
+
+
+def test_pipeline_stages(spark, docs):
+    """Each stage on documents and odd rows together: columns stay, decisions take effect, the last covers every token."""
+    import corpus_pipeline
+    from tokenizers import Tokenizer
+
+    assert [name for name, _ in corpus_pipeline.STAGES] == ["quality rules", "quality classifier", "n-gram Jaccard join", "PII", "packing"]
+    words = [r.text for r in docs.filter("n_chars > 900").orderBy("doc_id").limit(2).collect()]
+    extra = [(9_000_000 + i, t, "en", "src1", 3) for i, (_, t) in enumerate(ODD)] + [(None, None, None, None, None), (9_100_000, words[0], "en", "src1", 5), (9_100_001, words[0] + " end", "en", "src1", 5)]
+    rows = docs.unionByName(spark.createDataFrame(extra, "doc_id long, text string, lang string, source string, n_chars int").select(*[F.col(c).cast(t).alias(c) for c, t in docs.dtypes])).withColumn("_found", F.lit("x")).withColumn("c0", F.lit(1))
+    for name, stage in corpus_pipeline.STAGES[:4]:
+        out = stage(spark, rows, SF)
+        assert out.columns == rows.columns, name
+        assert stage(spark, rows.limit(0), SF).count() == 0, name
+        got, had = out.collect(), rows.collect()
+        if name == "PII":
+            assert len(got) == len(had) and {(r.doc_id, r._found, r.c0) for r in got} == {(r.doc_id, r._found, r.c0) for r in had}
+            key = corpus_pipeline.pseudonym_key(spark)
+            assert sorted(r.text for r in pii.unmask(out, key).collect()) == sorted(r.text for r in had)
+        else:
+            assert not collections.Counter(map(tuple, got)) - collections.Counter(map(tuple, had)), name  # rows are kept as they are
+        if name == "quality rules":
+            keep = collections.Counter(r.doc_id for r in quality_rules.judge(rows).collect() if r.kept)
+            assert collections.Counter(r.doc_id for r in got) == keep
+        if name == "n-gram Jaccard join":
+            comp = brute_components([(r.doc_id, r.text) for r in had], 5, 80)
+            assert sorted(r.doc_id for r in got) == sorted({c for _, _, c in comp})
+        rows = spark.createDataFrame(got, rows.schema)
+    pieces = corpus_pipeline.STAGES[4][1](spark, rows, SF).collect()
+    tok = Tokenizer.from_file(bpe.tokenizer_path("byte_bpe_50k.json"))
+    size = {r.doc_id: len(tok.encode(r.text, add_special_tokens=False).ids) + 1 for r in rows.collect()}
+    seen = collections.Counter()
+    for r in pieces:
+        seen[r.doc_id] += r.length
+    assert dict(seen) == size
