@@ -382,10 +382,49 @@ def test_language_model(docs, odd):
 
 
 def test_contexts_are_normalised():
-    share = np.full(lm.OUTCOMES, 1 / lm.OUTCOMES)
-    one, two, norm = lm.LogBilinear(share).tables()
-    p = np.exp(one[3] + two[5] - norm[3, 5])
-    assert p.sum() == pytest.approx(1, abs=1e-4)
+    for size in (lm.LEAST_OUTCOMES, 2 * lm.LEAST_OUTCOMES):
+        one, two, norm = lm.LogBilinear(np.full(size, 1 / size)).tables()
+        for a, b in ((3, 5), (size - 1, 0), (700, size - 2)):
+            assert np.exp((one[a] + two[b] - norm[a, b]).astype(float)).sum() == pytest.approx(1, abs=1e-4)
+
+
+def test_outcomes_grow_with_the_vocabulary():
+    sizes = [lm.outcomes(10**i) for i in range(10)]
+    assert sizes == sorted(sizes) and sizes[0] == lm.LEAST_OUTCOMES and lm.outcomes(3_000_000) == 2048 and sizes[-1] == lm.MOST_OUTCOMES
+
+
+def test_the_model_beats_its_base_on_held_out_texts(spark):
+    rows = lm.score(spark.read.parquet("/root/testdata/sf0.01/documents.parquet")).filter("held_out").collect()
+    assert len(rows) > 50 and np.mean([r.score > r.base_score for r in rows]) > 0.9
+    model, base = (sum(r[c] for r in rows) / sum(r.n_tokens for r in rows) for c in ("score", "base_score"))
+    assert model > base + 0.03
+
+
+def test_model_scores_by_brute_force(docs):
+    """The whole score from the parameters, word by word, with a normaliser summed over every outcome."""
+    import math
+
+    some = docs.limit(40).coalesce(1)
+    rows = some.select("doc_id", "text").collect()
+    tokens = {r.doc_id: [*WORD.findall(low(r.text)), " "] for r in rows}
+    c = collections.Counter(w for i, x in tokens.items() if zlib.crc32(str(i).encode()) % 10 for w in x)
+    table = lm.Table(lm.kept(lm.count_words(some)))
+    m = lm.LogBilinear(table.share).load(lm.train(some, table))
+    per = collections.defaultdict(collections.Counter)
+    for w, n in c.items():
+        if w not in table.outcome:
+            per[lm.word_class(w, table.classes)][w] = n
+    for r in lm.score(some).collect()[:8]:
+        want, a, b = 0.0, 0, 0
+        for w in tokens[r.doc_id]:
+            k = lm.word_class(w, table.classes)
+            out = table.outcome.get(w, 1 + k)
+            s = (m.r[a] @ m.c1 + m.r[b] @ m.c2) @ m.q.T + m.bias
+            want += (s[out] - np.log(np.exp(s.astype(float)).sum())) / math.log(10)
+            if w not in table.outcome:
+                want += math.log10((per[k][w] + 0.1) / (per[k].total() + 0.1 * (len(per[k]) + 1)))
+            a, b = out, a
+        assert r.score == pytest.approx(want, rel=1e-4)
 
 
 @pytest.mark.parametrize("f", [encoding.encode, token_counts.count_tokens, packing.pack, fingerprints.fingerprints, jaccard.join, quality_rules.judge, lambda d: sharding.assign(d, 10), lambda d: pii.mask(d, "k")])

@@ -2,8 +2,8 @@
 
 Outcomes of the model are the most frequent words, the end, and classes of all other words by their last two
 characters; within a class a word has its smoothed share, so every word's probability is normalised. With two
-words of context the normaliser of every context is one matrix product, and a token's log-probability three
-look-ups.
+words of context the normalisers of all contexts are matrix products, and a token's log-probability three
+look-ups. The number of outcomes grows with the square root of the vocabulary, a quarter of them classes.
 """
 
 from __future__ import annotations
@@ -24,8 +24,11 @@ SHARE_HELD_OUT, HELD_OUT = 10, 0
 END = " "
 #: Words whose counts every task holds (under 10 MB); rarer words' counts are joined.
 HEAD = 65_536
-CLASSES, OUTCOMES = 64, 1024
-WIDTH, NOISE, BATCH, RATE, SEED, ROUNDS = 16, 24, 8192, 0.1, 11, 1
+#: Bounds of the number of outcomes: a task's tables hold their square three times.
+LEAST_OUTCOMES, MOST_OUTCOMES = 1024, 4096
+WIDTH, NOISE, BATCH, RATE, SEED = 16, 24, 1024, 0.2, 11
+#: A small corpus is gone through again until this many tokens were learnt from, in at most so many rounds.
+LEARNT, MOST_ROUNDS = 4_000_000, 16
 ALPHA = 0.1
 #: Rows of a parameter table that travel together from a task's model.
 BLOCK = 64
@@ -33,8 +36,17 @@ MODEL_SQL = "block int, seen long, values array<double>"
 MODEL = pa.schema([("block", pa.int32()), ("seen", pa.int64()), ("values", pa.list_(pa.float64()))])
 
 
-def word_class(word: str) -> int:
-    return zlib.crc32(word[-2:].encode()) % CLASSES
+def outcomes(distinct: int) -> int:
+    """Outcomes for so many distinct tokens: a power of two about the square root, within the bounds."""
+    return min(MOST_OUTCOMES, max(LEAST_OUTCOMES, 1 << (max(distinct, 1).bit_length() + 1) // 2))
+
+
+def word_class(word: str, classes: int) -> int:
+    return zlib.crc32(word[-2:].encode()) % classes
+
+
+def class_of(word: str, classes: int) -> "F.Column":
+    return (F.crc32(F.expr(f"substring({word}, -2, 2)").cast("binary")) % classes).cast("int")
 
 
 def count_words(docs: DataFrame) -> DataFrame:
@@ -61,26 +73,28 @@ class Table:
         # written first: each task's own top rows then meet in a task, not in the driver
         head = [(r.word, r.n) for r in kept(counts.orderBy(F.desc("n"), "word").limit(HEAD)).orderBy(F.desc("n"), "word").collect()]
         self.head = dict(head)
-        known = [w for w, _ in head if w != END][: OUTCOMES - CLASSES - 1]
+        size = outcomes(distinct)
+        self.classes = classes = size // 4
+        known = [w for w, _ in head if w != END][: size - classes - 1]
         #: word -> outcome: 0 the end (and what stands before a text), then classes, then words
-        self.outcome = {w: 1 + CLASSES + i for i, w in enumerate(known)} | {END: 0}
-        by = {r.c: (r.n, r.v) for r in counts.groupBy((F.crc32(F.expr("substring(word, -2, 2)").cast("binary")) % CLASSES).alias("c")).agg(F.sum("n").alias("n"), F.count("*").alias("v")).collect()}
-        self.class_n = np.array([by.get(c, (0, 0))[0] for c in range(CLASSES)], np.int64)
-        self.class_v = np.array([by.get(c, (0, 0))[1] for c in range(CLASSES)], np.int64)
+        self.outcome = {w: 1 + classes + i for i, w in enumerate(known)} | {END: 0}
+        by = {r.c: (r.n, r.v) for r in counts.groupBy(class_of("word", classes).alias("c")).agg(F.sum("n").alias("n"), F.count("*").alias("v")).collect()}
+        self.class_n = np.array([by.get(c, (0, 0))[0] for c in range(classes)], np.int64)
+        self.class_v = np.array([by.get(c, (0, 0))[1] for c in range(classes)], np.int64)
         for w in self.outcome:
             if w in self.head:
-                c = word_class(w)
+                c = word_class(w, classes)
                 self.class_n[c] -= self.head[w]
                 self.class_v[c] -= 1
-        mass = np.full(OUTCOMES, 0.5)
-        mass[1 : 1 + CLASSES] += self.class_n
+        mass = np.full(size, 0.5)
+        mass[1 : 1 + classes] += self.class_n
         for w, i in self.outcome.items():
             mass[i] += self.head.get(w, 0)
         self.share = mass / mass.sum()
 
     def places(self, words: list[str]) -> np.ndarray:
         get = self.outcome.get
-        return np.fromiter((i if (i := get(x)) is not None else 1 + word_class(x) for x in words), np.int64, len(words))
+        return np.fromiter((i if (i := get(x)) is not None else 1 + word_class(x, self.classes) for x in words), np.int64, len(words))
 
 
 def contexts(words: bpe.Words, place: np.ndarray, n_texts: int) -> tuple[np.ndarray, ...]:
@@ -151,11 +165,11 @@ class LogBilinear:
         return out
 
     def flat(self) -> np.ndarray:
-        return np.concatenate([x.ravel() for x in self.parts()])
+        return np.concatenate([x.ravel() for x in [*self.parts(), *self.squares]])
 
     def load(self, flat: np.ndarray) -> LogBilinear:
         at = 0
-        for x in self.parts():
+        for x in [*self.parts(), *self.squares]:
             x[...] = flat[at : at + x.size].reshape(x.shape)
             at += x.size
         return self
@@ -165,21 +179,31 @@ class LogBilinear:
         one = (self.r @ self.c1) @ self.q.T + self.bias
         two = (self.r @ self.c2) @ self.q.T
         top1, top2 = one.max(1, keepdims=True), two.max(1, keepdims=True)
-        z = np.exp(one - top1, dtype=np.float64) @ np.exp(two - top2, dtype=np.float64).T
-        return one, two, (np.log(z) + top1 + top2.T).astype(np.float64)
+        right = np.exp(two - top2, dtype=np.float64).T
+        norm = np.empty_like(one)
+        for i in range(0, len(one), 256):
+            block = slice(i, i + 256)
+            norm[block] = np.log(np.exp(one[block] - top1[block], dtype=np.float64) @ right) + top1[block] + top2.T
+        return one, two, norm
+
 
+def train(docs: DataFrame, table: Table) -> np.ndarray:
+    """Parameters after passes over all training texts: each task climbs by itself, then all are averaged by tokens seen.
 
-def train(docs: DataFrame, table: Table, rounds: int = ROUNDS) -> np.ndarray:
-    """Parameters after `rounds` passes over all training texts: each task climbs by itself, then all are averaged by tokens seen."""
+    The sums of squares that set the steps' sizes are averaged and carried on alike.
+    """
+    rounds = min(MOST_ROUNDS, -(-LEARNT // max(table.total, 1)))
     start = LogBilinear(table.share).flat()
     training = texts(docs).filter(crc_mod(SHARE_HELD_OUT) != HELD_OUT).select("text")
     blocks = -(-len(start) // (BLOCK * WIDTH))
-    for _ in range(rounds):
+    for i in range(rounds):
 
-        def run(batches: Iterator[pa.RecordBatch], start=start) -> Iterator[pa.RecordBatch]:
+        def run(batches: Iterator[pa.RecordBatch], start=start, turn=i) -> Iterator[pa.RecordBatch]:
             model = LogBilinear(table.share).load(start)
             for batch in batches:
                 values = batch.column(0).to_pylist()
+                if not model.seen and values:  # noise that comes again in each round or task would be learnt as a fact
+                    model.rng = np.random.default_rng([SEED, turn, zlib.crc32(values[0].encode())])
                 for lo, hi in chunks(values):
                     w = bpe.Words(values[lo:hi], "white_lower")
                     out, a, b, _ = contexts(w, table.places([x.decode() for x in w.distinct]), hi - lo)
@@ -243,8 +267,8 @@ def score(docs: DataFrame) -> DataFrame:
                 seen = np.fromiter((table.head.get(x, -1) for x in names), np.int64, len(names))
                 common = seen >= 0
                 base_of = np.where(common, np.log10((np.maximum(seen, 0) + ALPHA) / base_floor), 0)
-                cls = np.clip(place - 1, 0, CLASSES - 1)
-                in_class = np.where(common & (place <= CLASSES), np.log10((np.maximum(seen, 0) + ALPHA) / class_floor[cls]), 0)
+                cls = np.clip(place - 1, 0, table.classes - 1)
+                in_class = np.where(common & (place <= table.classes), np.log10((np.maximum(seen, 0) + ALPHA) / class_floor[cls]), 0)
                 by = lambda x: np.bincount(w.text, weights=x[w.index], minlength=n)  # noqa: E731, B023
                 end_n = table.head.get(END, 0)
                 cols[0].append(np.diff(w.bounds()) + 1)
@@ -263,8 +287,7 @@ def score(docs: DataFrame) -> DataFrame:
     rows = texts(docs).select(F.monotonically_increasing_id().alias("uid"), "doc_id", (crc_mod(SHARE_HELD_OUT) == HELD_OUT).alias("held_out"), "text")
     rows = kept(rows.mapInArrow(run, ROW))
     rare = rows.select("uid", F.explode("rare").alias("x")).select("uid", "x.word", "x.n")
-    cls = (F.crc32(F.expr("substring(word, -2, 2)").cast("binary")) % CLASSES).cast("int")
-    floor = F.element_at(F.array(*[F.lit(float(x)) for x in class_floor]), cls + 1)
+    floor = F.element_at(F.lit([float(x) for x in class_floor]), class_of("word", table.classes) + 1)
     joined = rare.join(counts.withColumnRenamed("n", "c"), "word", "left")
     c = F.coalesce(F.col("c"), F.lit(0))
     sums = joined.groupBy("uid").agg(
