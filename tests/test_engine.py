@@ -124,3 +124,21 @@ def test_second_start_set_follows_the_table(spark, sf, lo):
     d = f"/root/testdata/{sf}"
     want = sorted(r.oid for r in graphs.seeds(spark, d, lo, lo + 5).collect())
     assert len(want) == 5 and sorted(r.oid for r in graphs.second_seeds(spark, d).collect()) == want
+
+
+@pytest.mark.parametrize("block", [1, 3, 7, 1 << 16])
+def test_coverage_across_blocks(spark, block):
+    ref = spark.createDataFrame([(i, i, 0.9 if i % 3 else 0.1) for i in range(30)], "seq long, oid long, relevance double")
+    test = spark.createDataFrame([(s, s * 7 % 40, 0.5) for s in range(50)], "seq long, oid long, relevance double")
+    want, seen, out = {i for i in range(30) if i % 3}, set(), []
+    for s in range(50):
+        oid = s * 7 % 40
+        if oid in want and oid not in seen:
+            seen.add(oid)
+            out.append((s, pytest.approx(len(seen) / len(want))))
+    assert sorted(tuple(r) for r in evaluate.coverage(ref, test, block=block).collect()) == out
+
+
+def test_coverage_of_nothing(spark):
+    none = spark.createDataFrame([], "seq long, oid long, relevance double")
+    assert evaluate.coverage(none, none).count() == 0

@@ -31,13 +31,20 @@ def harvest_ratio(log: DataFrame, base: DataFrame) -> DataFrame:
     return a.join(F.broadcast(b)).select((F.col("a") / F.col("b")).alias("ratio"), F.log10(F.col("a") / F.col("b")).alias("magnitudes"))
 
 
-def coverage(reference: DataFrame, test: DataFrame, log_cut: float = -1.0, key: str = "oid") -> DataFrame:
-    """seq, covered: share of the reference crawl's relevant pages (or servers) that the test crawl has reached by each of its new ones."""
+def coverage(reference: DataFrame, test: DataFrame, log_cut: float = -1.0, key: str = "oid", block: int = 1 << 16) -> DataFrame:
+    """seq, covered: share of the reference crawl's relevant pages (or servers) that the test crawl has reached by each of its new ones.
+
+    First fetches are numbered within blocks of `block` fetch numbers, and only the blocks' counts are summed in order.
+    """
     want = reference.filter(F.ln("relevance") > log_cut).select(key).distinct()
     total = want.agg(F.count("*").alias("total"))
     hits = test.groupBy(key).agg(F.min("seq").alias("seq")).join(want, key, "left_semi")
-    found = hits.withColumn("n", F.row_number().over(Window.orderBy("seq")))
-    return found.join(F.broadcast(total)).select("seq", (F.col("n") / F.col("total")).alias("covered"))
+    dealt = hits.select("seq", F.floor(F.col("seq") / block).alias("b"))
+    inner = dealt.withColumn("n", F.row_number().over(Window.partitionBy("b").orderBy("seq")))
+    before = Window.orderBy("b").rowsBetween(Window.unboundedPreceding, -1)
+    offsets = dealt.groupBy("b").agg(F.count("*").alias("c")).select("b", F.coalesce(F.sum("c").over(before), F.lit(0)).alias("earlier"))
+    found = inner.join(offsets, "b")
+    return found.join(F.broadcast(total)).select("seq", ((F.col("n") + F.col("earlier")) / F.col("total")).alias("covered"))
 
 
 def distance_histogram(links: DataFrame, seeds: DataFrame, authorities: DataFrame, k: int = 100, max_depth: int = 20) -> DataFrame:
