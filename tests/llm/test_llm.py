@@ -427,7 +427,7 @@ def test_model_scores_by_brute_force(docs):
         assert r.score == pytest.approx(want, rel=1e-4)
 
 
-@pytest.mark.parametrize("f", [encoding.encode, token_counts.count_tokens, packing.pack, fingerprints.fingerprints, jaccard.join, quality_rules.judge, lambda d: sharding.assign(d, 10), lambda d: pii.mask(d, "k")])
+@pytest.mark.parametrize("f", [encoding.encode, token_counts.count_tokens, packing.pack, fingerprints.fingerprints, jaccard.join, quality_rules.judge, lambda d: sharding.assign(d, 10), lambda d: pii.mask(d, "k"), lm.score])
 def test_empty_tables(docs, f):
     assert f(docs.limit(0)).count() == 0
 
