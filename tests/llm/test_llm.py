@@ -126,6 +126,29 @@ def test_near_copies_meet_in_a_shard(spark, monkeypatch):
     assert np.mean([shard[i] == shard[1000 + i] for i in range(200)]) > 0.8
 
 
+def test_leads_follow_the_counts_of_all_documents(spark, odd, docs, monkeypatch):
+    """Each text's lead by its definition, from the documents of every word; few words' weights are told to all tasks."""
+    monkeypatch.setattr(packing, "TELLING", 100)
+    monkeypatch.setattr(packing, "TALLY", 500)
+    monkeypatch.setattr(packing, "SHARD_TOKENS", 20_000)
+    rows = docs.select("doc_id", "text").union(odd.filter("doc_id > 5").selectExpr("doc_id + 9000000", "text"))
+    path = bpe.tokenizer_path("byte_bpe_50k.json")
+    words, total = {}, 0
+    for r in rows.collect():
+        ids = np.frombuffer(packing.Tokens(path, 1)([r.text])[0], "<u2")
+        words[r.doc_id] = packing.doc_words(path, ids, np.array([0, len(ids)]))[1]
+        assert len(words[r.doc_id]) == len(set(packing.run_words(path, ids, np.array([0, len(ids)]))[1].tolist()))
+        total += len(ids)
+    df = collections.Counter(w for x in words.values() for w in x.tolist())
+    assert sum(x > 1 for x in df.values()) > 1000
+    shards = -(-total // 20_000)
+    for r in packing.encoded(rows, "byte_bpe_50k.json", 1).select("doc_id", "lead").collect():
+        w = words[r.doc_id]
+        drawn = -np.log((packing._mixed(w.view(np.uint64)) >> np.uint64(11)).astype(float) / 2.0**53 + 1e-18)
+        weight = [math.log1p(len(words) / df[x]) ** 3 * (1 if df[x] * shards <= len(words) else 1e-6) if df[x] > 1 else 1e-12 for x in w.tolist()]
+        assert r.lead == (w[np.argmin(drawn / weight)] if len(w) else 0)
+
+
 def test_fingerprints(spark, odd, docs):
     for df in (odd, docs):
         rows = sorted(df.select("doc_id", "text").collect(), key=lambda r: (r.doc_id is not None, r.doc_id or 0, r.text or ""))

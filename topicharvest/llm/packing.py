@@ -25,11 +25,13 @@ SHARD_TOKENS = 2_500_000
 NEIGHBOURS = 16
 #: Words in more than this share of a shard's documents are kept as rows of weights, the others as postings.
 COMMON = 0.05
-#: Documents that tell how rare words are, and words whose rareness every task knows (12 bytes each).
-SAMPLE, TELLING = 20_000, 1 << 18
+#: Frequent words whose weight every task knows (16 bytes each); the others' numbers of documents are joined.
+TELLING = 1 << 18
+#: Bits of a word's hash that give way to a document's place in a batch, and distinct words that a task counts at a time.
+DOC_BITS, TALLY = 10, 1 << 20
 #: Code points encoded in one step, and distinct words whose ids a worker remembers.
 STEP_CHARS, CACHE_WORDS = 4 << 20, 500_000
-#: Words with shards of their own up to which these are broadcast (24 bytes each).
+#: Words with shards of their own, and documents led by a joined word, up to which these are broadcast (24 bytes each).
 BROADCAST_LEADS = 200_000
 #: Numbers for shards of frequent words; two words may share one.
 OWN_SHARDS = 1 << 30
@@ -263,49 +265,90 @@ def cut(sizes: np.ndarray, window: int) -> tuple[np.ndarray, ...]:
     return doc, starts - (ends - sizes)[doc], lengths, seq, starts - borders[seq]
 
 
-def telling(sample: DataFrame, path: str, n: int, shards: int) -> tuple[np.ndarray, np.ndarray]:
-    """Hashes (rising) and weights of words that two or more documents of a sample of n (a column of ids) have.
+def small(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """The same rows in batches whose places fit DOC_BITS."""
+    for batch in batches:
+        for lo in range(0, batch.num_rows, 1 << DOC_BITS):
+            yield batch.slice(lo, 1 << DOC_BITS)
+
+
+def doc_words(path: str, ids: np.ndarray, bounds: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Document and word of every distinct word of a batch's documents, rising; a word is its hash without DOC_BITS."""
+    of, h = run_words(path, ids, bounds)
+    key = np.sort(of.astype(np.uint64) << np.uint64(64 - DOC_BITS) | h >> np.uint64(DOC_BITS))
+    key = key[np.flatnonzero(np.diff(key, prepend=~key[:1]))]
+    return (key >> np.uint64(64 - DOC_BITS)).astype(np.int64), (key & np.uint64((1 << 64 - DOC_BITS) - 1)).view(np.int64)
+
+
+class Tally:
+    """Counts words exactly; `taken` gives the counts so far and starts over."""
+
+    def __init__(self) -> None:
+        self.words, self.n, self.new, self.waiting = np.zeros(0, np.int64), np.zeros(0, np.int64), [], 0
+
+    def add(self, words: np.ndarray) -> None:
+        self.new.append(words)
+        self.waiting += len(words)
+        if self.waiting > TALLY:
+            self._merge()
+
+    def _merge(self) -> None:
+        new = np.sort(np.concatenate([np.zeros(0, np.int64), *self.new]))
+        first = np.flatnonzero(np.diff(new, prepend=-1))
+        words = np.concatenate([self.words, new[first]])
+        n = np.concatenate([self.n, np.diff(np.append(first, len(new)))])
+        by = np.argsort(words, kind="stable")  # two rising runs
+        words, n = words[by], n[by]
+        first = np.flatnonzero(np.diff(words, prepend=-1))
+        self.words, self.n = words[first], np.add.reduceat(n, first) if len(first) else n
+        self.new, self.waiting = [], 0
+
+    def taken(self) -> tuple[np.ndarray, np.ndarray]:
+        self._merge()
+        out = self.words, self.n
+        self.__init__()
+        return out
+
+
+def weights(df: np.ndarray, n: int, shards: int) -> np.ndarray:
+    """How much words in df of n documents tell: rare words more; those in more documents than a shard holds next to nothing."""
+    return np.log1p(n / df) ** 3 * np.where(df * shards <= n, 1, 1e-6)
+
 
-    Rare words weigh more; words in more documents than a shard holds count only where a text has no others.
+def telling(counts: DataFrame, n: int, shards: int) -> tuple[np.ndarray, np.ndarray, int]:
+    """Words (rising) and weights of the most frequent words of `counts` (word, n: documents of n that have it, two or more).
+
+    They are all words in at least as many documents as the third value says, the least power of two that leaves
+    no more than TELLING.
     """
+    powers = range(1, 62)
+    left = counts.agg(*[F.count(F.when(F.col("n") >= 1 << k, 1)) for k in powers]).first()
+    least = 1 << next((k for k, x in zip(powers, left, strict=True) if x <= TELLING), 62)
+    got = counts.filter(F.col("n") >= least).toPandas().sort_values("word")
+    return got["word"].to_numpy(np.int64), weights(got["n"].to_numpy(float), n, shards), least
+
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        name = bpe.tokenizer_path(path)
-        kind = Tokens(name, 0).type
-        for batch in batches:
-            ids, bounds = laid(batch.column(0), kind)
-            of, h = run_words(name, ids, bounds)
-            by = np.lexsort((h, of))
-            new = np.ones(len(by), bool)
-            new[1:] = (h[by[1:]] != h[by[:-1]]) | (of[by[1:]] != of[by[:-1]])
-            yield pa.RecordBatch.from_arrays([pa.array(h[by[new]].view(np.int64))], names=["word"])
-
-    found = sample.mapInArrow(run, "word long").groupBy("word").agg(F.count("*").alias("n")).filter("n > 1")
-    fits = F.col("n") * shards <= n
-    got = found.orderBy(F.desc(fits), F.desc("n"), "word").limit(TELLING).toPandas()
-    h, df = got["word"].to_numpy(np.int64).view(np.uint64), got["n"].to_numpy(float)
-    weight = np.log1p(n / df) ** 3 * np.where(df * shards <= n, 1, 1e-6)
-    by = np.argsort(h)
-    return h[by], weight[by].astype(np.float32)
-
-
-def leads(of: np.ndarray, words: np.ndarray, n: int, known: np.ndarray, weight: np.ndarray) -> np.ndarray:
-    """Of each of n texts the word by which it is dealt (its hash; 0 without words): the least of its words by hash over weight.
-
-    Two texts have the same one with the probability that their words, weighted, are the same.
+def leads(of: np.ndarray, words: np.ndarray, n: int, known: np.ndarray, weight: np.ndarray, most: float = 0) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Of each of n texts the word by which it is dealt (0 without words), the least of its words by hash over weight, and that least.
+
+    Two texts have the same one with the probability that their words, weighted, are the same. Words that are not known
+    come last. Those that a weight of up to `most` could put first are the rivals: their places, and the hashes as drawn.
     """
-    out = np.zeros(n, np.int64)
+    out, least = np.zeros(n, np.int64), np.zeros(n)
     if not len(words):
-        return out
+        return out, least, np.zeros(0, np.int64), np.zeros(0)
     at = np.minimum(np.searchsorted(known, words), max(len(known) - 1, 0))
-    each = np.where(known[at] == words, weight[at], 1e-12) if len(known) else np.ones(len(words))
-    turn = -np.log((_mixed(words) >> np.uint64(11)).astype(float) / float(1 << 53) + 1e-18) / each
+    hit = known[at] == words if len(known) else np.zeros(len(words), bool)
+    drawn = -np.log((_mixed(words.view(np.uint64)) >> np.uint64(11)).astype(float) / float(1 << 53) + 1e-18)
+    turn = drawn / (np.where(hit, weight[at], 1e-12) if len(known) else 1e-12)
     first = np.flatnonzero(np.diff(of, prepend=-1))
-    least = np.minimum.reduceat(turn, first)
-    hit = np.flatnonzero(turn == np.repeat(least, np.diff(np.append(first, len(of)))))
-    some, at = np.unique(of[hit], return_index=True)  # equal turns are the same word, but for a tie that the order of words settles
-    out[some] = words[hit[at]].view(np.int64)
-    return out
+    best = np.minimum.reduceat(turn, first)
+    size = np.diff(np.append(first, len(of)))
+    won = np.flatnonzero(turn == np.repeat(best, size))
+    some, at = np.unique(of[won], return_index=True)  # at a tie the lesser word
+    out[some], least[some] = words[won[at]], best
+    rivals = np.flatnonzero(~hit & (drawn < most * np.repeat(best, size)))
+    return out, least, rivals, drawn[rivals]
 
 
 def pack(docs: DataFrame, tokenizer: str = "byte_bpe_50k.json", window: int = 2048, end_id: int = 1) -> DataFrame:
@@ -316,13 +359,11 @@ def pack(docs: DataFrame, tokenizer: str = "byte_bpe_50k.json", window: int = 20
     is; a word with more text than that has several shards. In a shard a BM25 index gives each seed its unused
     neighbours (see `order`), and the line of documents is cut into sequences (see `cut`). Every id lies in
     exactly one piece. Repeated rows, null ids and ties each keep their own pieces; ties go by id and ids;
-    other columns are ignored; an empty table gives no rows. The index is fitted on SAMPLE documents, which tell
-    how rare words are; every document is indexed.
+    other columns are ignored; an empty table gives no rows. How rare words are is counted over all documents,
+    and every document is indexed.
     """
     ready(docs.sparkSession)
-    rows = texts(docs)
-    n = rows.count()
-    led = encoded(rows, n, tokenizer, end_id)
+    led = encoded(texts(docs), tokenizer, end_id)
 
     def run(table: pa.Table) -> pa.Table:
         shard = table.column("shard")[0].as_py()
@@ -338,44 +379,74 @@ def pack(docs: DataFrame, tokenizer: str = "byte_bpe_50k.json", window: int = 20
         crc = [zlib.crc32(wide[i:j]) for i, j in zip(at, (np.array(at, np.int64) + 4 * length).tolist(), strict=True)]
         return pa.table({"doc_id": table.column("doc_id").take(pa.array(doc)), "start": start, "length": length, "ids_crc32": pa.array(crc, pa.int64()), "doc_tokens": sizes[doc], "sequence_id": seq + (shard << 32), "offset": offset})
 
-    return dealt(led, tokenizer, end_id).groupBy("shard").applyInArrow(run, SCHEMA)
+    return dealt(led).groupBy("shard").applyInArrow(run, SCHEMA)
+
 
+def encoded(rows: DataFrame, tokenizer: str, end_id: int) -> DataFrame:
+    """uid (a number for each row), doc_id, ids, size (ids of a row), lead (see `leads`) of rows (doc_id, text).
 
-def encoded(rows: DataFrame, n: int, tokenizer: str, end_id: int) -> DataFrame:
-    """uid (a number for each row), doc_id, ids, lead (see `leads`) of n rows (doc_id, text), written once."""
-    share = F.shiftrightunsigned(F.xxhash64("text", "doc_id", F.lit(3)), 11) / float(1 << 53)
+    Texts are encoded once; the same pass counts the documents of each word. A second one finds each row's lead among
+    the frequent words, and its rivals, whose counts are joined.
+    """
 
     def encode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        tokens = Tokens(bpe.tokenizer_path(tokenizer), end_id)
-        for batch in batches:
-            yield pa.RecordBatch.from_arrays([pa.array(tokens(batch.column(0).to_pylist()), pa.binary())], names=["ids"])
+        name = bpe.tokenizer_path(tokenizer)
+        tokens, tally = Tokens(name, end_id), Tally()
 
-    sample = kept(rows.filter(share * n < SAMPLE).select("text").mapInArrow(encode, "ids binary"))
-    some, size = sample.agg(F.count("*"), F.sum(F.octet_length("ids").cast("long"))).first()
-    tokens = (size or 0) // Tokens(bpe.tokenizer_path(tokenizer), end_id).type.itemsize * max(n, 1) // max(some, 1)
-    known, weight = telling(sample, tokenizer, max(some, 1), max(1, -(-tokens // SHARD_TOKENS)))
-    forget(sample)
+        def counted() -> Iterator[pa.RecordBatch]:
+            words, n = tally.taken()
+            none = [pa.nulls(len(words), x) for x in (pa.int64(), pa.int64(), pa.binary(), pa.int64())]
+            yield pa.RecordBatch.from_arrays([*none, pa.array(words), pa.array(n)], names=["uid", "doc_id", "ids", "size", "word", "n"])
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        name = bpe.tokenizer_path(tokenizer)
-        tokens = Tokens(name, end_id)
-        for batch in batches:
+        for batch in small(batches):
             column = pa.array(tokens(batch.column(2).to_pylist()), pa.binary())
             ids, bounds = laid(column, tokens.type)
-            lead = leads(*run_words(name, ids, bounds), batch.num_rows, known, weight)
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), column, pa.array(lead)], names=["uid", "doc_id", "ids", "lead"])
+            tally.add(doc_words(name, ids, bounds)[1])
+            none = pa.nulls(batch.num_rows, pa.int64())
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), column, pa.array(np.diff(bounds)), none, none], names=["uid", "doc_id", "ids", "size", "word", "n"])
+            if len(tally.words) > TALLY:
+                yield from counted()
+        yield from counted()
 
     numbered = rows.select(F.monotonically_increasing_id().alias("uid"), "doc_id", "text")
-    return kept(numbered.mapInArrow(run, "uid long, doc_id long, ids binary, lead long"))
-
-
-def dealt(led: DataFrame, tokenizer: str, end_id: int) -> DataFrame:
+    both = kept(numbered.mapInArrow(encode, "uid long, doc_id long, ids binary, size long, word long, n long"))
+    coded = both.filter("uid is not null")
+    n, total = coded.agg(F.count("*"), F.sum("size")).first()
+    shards = max(1, -(-(total or 0) // SHARD_TOKENS))
+    counts = kept(both.filter("uid is null").groupBy("word").agg(F.sum("n").alias("n")).filter("n > 1"))
+    known, weight, least = telling(counts, n, shards)
+    most = float(weights(np.array([2.0]), n, shards)[0]) if least > 2 else 0.0
+
+    def lead(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        name = bpe.tokenizer_path(tokenizer)
+        kind = Tokens(name, end_id).type
+        for batch in small(batches):
+            ids, bounds = laid(batch.column(2), kind)
+            of, words = doc_words(name, ids, bounds)
+            first, turn, rivals, drawn = leads(of, words, batch.num_rows, known, weight, most)
+            at = pa.array(np.searchsorted(of[rivals], np.arange(batch.num_rows + 1)), pa.int32())
+            yield pa.RecordBatch.from_arrays([*batch.columns[:4], pa.array(first), pa.array(turn), pa.ListArray.from_arrays(at, pa.array(words[rivals])), pa.ListArray.from_arrays(at, pa.array(drawn))], names=["uid", "doc_id", "ids", "size", "lead", "turn", "word", "drawn"])
+
+    schema = "uid long, doc_id long, ids binary, size long, lead long, turn double, word array<long>, drawn array<double>"
+    led = kept(coded.select("uid", "doc_id", "ids", "size").mapInArrow(lead, schema))
+    forget(both)
+    if least > 2:
+        weight_of = F.pow(F.log1p(n / F.col("n")), F.lit(3)) * F.when(F.col("n") * shards <= n, 1.0).otherwise(1e-6)
+        rival = led.select("uid", "turn", F.inline(F.arrays_zip("word", "drawn"))).join(counts.filter(F.col("n") < least), "word")
+        rival = rival.withColumn("better", F.col("drawn") / weight_of).filter("better < turn")
+        won = kept(rival.groupBy("uid").agg(F.min(F.struct("better", "word")).alias("x")).select("uid", F.col("x.word").alias("word")))
+        won = F.broadcast(won) if won.count() <= BROADCAST_LEADS else won
+        led = led.drop("word").join(won, "uid", "left").withColumn("lead", F.coalesce("word", "lead"))
+    forget(counts)
+    return led.select("uid", "doc_id", "ids", "size", "lead")
+
+
+def dealt(led: DataFrame) -> DataFrame:
     """doc_id, ids, shard. A word with more tokens than half a shard, fewer than two such for each shard, has shards of its own.
 
     Within these a row's place goes by its number, so repeated rows don't pile up in one.
     """
-    wide = Tokens(bpe.tokenizer_path(tokenizer), end_id).type.itemsize
-    size = led.groupBy("lead").agg((F.sum(F.octet_length("ids").cast("long")) / wide).cast("long").alias("size"))
+    size = led.groupBy("lead").agg(F.sum("size").alias("size"))
     total = size.agg(F.sum("size")).first()[0] or 0
     shards = max(1, -(-total // SHARD_TOKENS))
     parts = F.ceil(F.col("size") / SHARD_TOKENS).cast("long").alias("parts")
