@@ -126,10 +126,34 @@ def test_near_copies_meet_in_a_shard(spark, monkeypatch):
     assert np.mean([shard[i] == shard[1000 + i] for i in range(200)]) > 0.8
 
 
-def test_leads_follow_the_counts_of_all_documents(spark, odd, docs, monkeypatch):
+def test_words_of_bytes_are_those_of_code_points(docs):
+    rng = np.random.default_rng(7)
+    chars = list("ab'stmdrevl  \n\t\r09.-\u00a0\u3000\u2003\u00e9\u0301\u4e2d\u00bd\u0391\x00\x85\u200b\u07ff\u0800\uffff") + ["\U0001f642", "\U0010ffff"]
+    made = ["".join(rng.choice(chars, n)) for n in rng.integers(0, 30, 3000)]
+    for texts in (made, [r.text or "" for r in docs.collect()], [""] * 3, ["", "'", "", "s"], [" ", "\u3000"], []):
+        a, b = bpe.Words(texts, "spaced"), bpe.SpacedBytes([x.encode() for x in texts])
+        assert [a.distinct[i] for i in a.index] == [b.distinct[i] for i in b.index]
+        assert a.bounds().tolist() == b.bounds().tolist()
+
+
+def test_words_met_again_are_remembered(monkeypatch):
+    monkeypatch.setattr(packing, "CACHE_WORDS", 50)
+    path = bpe.tokenizer_path("byte_bpe_50k.json")
+    tokens = packing.Tokens(path, 1)
+    for i in range(40):
+        texts = [f" often again {i}x{j} w{'abcdefghij'[j]}{i}" for j in range(10)]
+        assert tokens(texts) == packing.Tokens(path, 1)(texts)
+        assert i < 2 or b" often" in tokens.place
+        assert len(tokens.place) < 150
+
+
+@pytest.mark.parametrize("told", [200_000, 0])
+def test_leads_follow_the_counts_of_all_documents(spark, odd, docs, monkeypatch, told):
     """Each text's lead by its definition, from the documents of every word; few words' weights are told to all tasks."""
     monkeypatch.setattr(packing, "TELLING", 100)
+    monkeypatch.setattr(packing, "BROADCAST_LEADS", told)
     monkeypatch.setattr(packing, "TALLY", 500)
+    monkeypatch.setattr(packing, "SUMMED", 5_000)
     monkeypatch.setattr(packing, "SHARD_TOKENS", 20_000)
     rows = docs.select("doc_id", "text").union(odd.filter("doc_id > 5").selectExpr("doc_id + 9000000", "text"))
     path = bpe.tokenizer_path("byte_bpe_50k.json")

@@ -137,6 +137,56 @@ class Words:
         return np.searchsorted(self.text, np.arange(self.n_texts + 1))
 
 
+@lru_cache(1)
+def byte_kinds() -> np.ndarray:
+    """The class of every byte below 0x80, with blanks as white space; 0xFF stands between texts."""
+    out = np.zeros(256, np.uint8)
+    out[:0x80] = classes()[:0x80]
+    out[0x20], out[0xFF] = WHITE, STOP
+    return out
+
+
+class SpacedBytes:
+    """Words of a batch of UTF-8 texts under the byte-level rule, as `Words` finds them, from bytes."""
+
+    def __init__(self, values: list[bytes]) -> None:
+        data = b"\xff".join([*values, b""])  # no UTF-8 has that byte
+        raw = np.frombuffer(data, np.uint8)
+        kind = byte_kinds()[raw]
+        lead = np.flatnonzero(raw >= 0xC0)
+        lead = lead[raw[lead] < 0xFF]
+        if len(lead):
+            size = 2 + (raw[lead] >= 0xE0) + (raw[lead] >= 0xF0)
+            cp = raw[lead].astype(np.int32) & (0x7F >> size)
+            more = [(np.flatnonzero(size > k), k) for k in (1, 2, 3)]
+            for i, k in more:
+                cp[i] = cp[i] << 6 | raw[lead[i] + k] & 0x3F
+            c = classes()[cp]
+            kind[lead] = c
+            for i, k in more:
+                kind[lead[i] + k] = c[i]
+        start = np.ones(len(raw), bool)
+        start[1:] = kind[1:] != kind[:-1]
+        b = 1 + np.flatnonzero((kind[1:] <= NUMBER) & (kind[:-1] == WHITE))
+        last = b - 1
+        while (inside := raw[last] & 0xC0 == 0x80).any():
+            last = last - inside
+        start[last] = True
+        start[b] = raw[b - 1] != 0x20
+        _close_contractions(raw, kind, start)
+        at = np.flatnonzero(start)
+        keep = kind[at] != STOP
+        array = pa.Array.from_buffers(pa.large_binary(), len(at), [None, pa.py_buffer(np.append(at, len(raw))), pa.py_buffer(data)])
+        coded = array.filter(pa.array(keep)).dictionary_encode()
+        self.distinct: list[bytes] = coded.dictionary.to_numpy(zero_copy_only=False).tolist()
+        self.index = np.asarray(coded.indices, dtype=np.int64)
+        self._bounds = np.searchsorted(at[keep], np.cumsum([0, *(len(x) + 1 for x in values)]))
+
+    def bounds(self) -> np.ndarray:
+        """First word of each text, and the number of words."""
+        return self._bounds
+
+
 def byte_letters() -> list[str]:
     """The printable stand-in of each byte: printable Latin-1 stays, the others follow from U+0100 on."""
     keep = {*range(0x21, 0x7F), *range(0xA1, 0xAD), *range(0xAE, 0x100)}
@@ -168,6 +218,8 @@ class Vocabulary:
         self.merges = {(int(a), int(b)): (r, int(m)) for r, (a, b, m) in enumerate(zip(left, right, made, strict=True))}
         self.made = made
         self._hash_pairs(left, right)
+        #: ranks of pairs of bytes inside a word
+        self.first_ranks = self.ranks(np.repeat(self.inner, 256), np.tile(self.inner, 256)).reshape(256, 256)
         #: token -> how it came about
         self.split = np.full((self.n, 2), -1, np.int32)
         self.rank_of = np.full(self.n, -1, np.int64)
@@ -240,8 +292,8 @@ class Vocabulary:
         cuts = np.flatnonzero(np.diff(size[by], prepend=-1))
         for lo, hi in zip(cuts.tolist(), [*cuts[1:].tolist(), len(by)], strict=True):
             n = int(size[by[lo]])
-            for i in range(lo, hi, 65536):
-                which = by[i : min(hi, i + 65536)]
+            for i in range(lo, hi, 16384):
+                which = by[i : min(hi, i + 16384)]
                 if n > 64:
                     for w in which.tolist():
                         one = np.array([merge_by_heap(self, words[w])], np.int32)
@@ -249,10 +301,13 @@ class Vocabulary:
                         pieces.append((np.array([w]), one, count[w : w + 1].copy()))
                     continue
                 raw = np.frombuffer(b"".join([words[w] for w in which.tolist()]), np.uint8).reshape(len(which), n)
+                raw = raw.T
                 sym = self.inner[raw]
+                rank = self.first_ranks[raw[:-1], raw[1:]]
                 if self.suffix and n:
-                    sym[:, -1] = self.final[raw[:, -1]]
-                merged, left = self._in_step(sym)
+                    sym[-1] = self.final[raw[-1]]
+                    rank[n - 2 :] = self.ranks(sym[n - 2 : -1], sym[n - 1 :])
+                merged, left = self._in_step(sym, rank)
                 count[which] = left
                 pieces.append((which, merged, left))
         first = np.cumsum(count) - count
@@ -269,37 +324,38 @@ class Vocabulary:
         ids, ends = flat.tolist(), np.cumsum(count).tolist()
         return [tuple(ids[i:j]) for i, j in zip([0, *ends[:-1]], ends)]
 
-    def _in_step(self, sym: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """Rows of symbols merged, one merge a row and round: the ids, left-aligned, and how many each row has."""
-        rows, n = sym.shape
-        done, left = np.zeros((rows, n), np.int32), np.zeros(rows, np.int64)
-        which = np.arange(rows)
-        rank = self.ranks(sym[:, :-1], sym[:, 1:]) if n else np.zeros((rows, 0), np.int32)
+    def _in_step(self, sym: np.ndarray, rank: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Columns of symbols, and the ranks of their pairs, merged, one merge a word and round.
+
+        The ids of each word, left-aligned in rows, and how many each has.
+        """
+        n, words = sym.shape
+        done, left = np.zeros((words, n), np.int32), np.zeros(words, np.int64)
+        which = np.arange(words)
         while len(which):
-            width = sym.shape[1]
-            if width > 1:
-                best = rank.argmin(1)
-                low = rank[np.arange(len(which)), best]
-            else:
-                low = np.full(len(which), NONE, np.int32)
+            width = len(sym)
+            low = rank.min(0) if width > 1 else np.full(len(which), NONE, np.int32)
             live = low < NONE
             if not live.all():
-                done[which[~live], :width] = sym[~live]
-                left[which[~live]] = width
-                which, sym, rank = which[live], sym[live], rank[live]
+                gone, stay = np.flatnonzero(~live), np.flatnonzero(live)
+                done[which[gone], :width] = sym[:, gone].T
+                left[which[gone]] = width
+                which, low, sym, rank = which[stay], low[stay], sym[:, stay], rank[:, stay]
                 if not len(which):
                     break
-                best, low = best[live], low[live]
-            every, cols = np.arange(len(which)), np.arange(width - 1)
-            sym[every, best] = self.made[low]
-            sym = np.take_along_axis(sym, cols + (cols > best[:, None]), 1)
-            if width > 2:
-                gaps = cols[:-1]
-                rank = np.take_along_axis(rank, gaps + (gaps >= best[:, None]), 1)
-                l = np.flatnonzero(best > 0)
-                rank[l, best[l] - 1] = self.ranks(sym[l, best[l] - 1], sym[l, best[l]])
-                r = np.flatnonzero(best < width - 2)
-                rank[r, best[r]] = self.ranks(sym[r, best[r]], sym[r, best[r] + 1])
+            spot = np.zeros(len(which), np.int8)
+            for j in range(width - 2, 0, -1):
+                np.copyto(spot, j, where=rank[j] == low)
+            spot[rank[0] == low] = 0
+            best, every = spot.astype(np.intp), np.arange(len(which))
+            sym[best, every] = self.made[low]
+            behind = spot < np.arange(width, dtype=np.int8)[:, None]
+            sym = np.where(behind[:-1], sym[1:], sym[:-1])
+            rank = np.where(behind[1:-1], rank[1:], rank[:-1])
+            l = np.flatnonzero(best > 0)
+            rank[best[l] - 1, l] = self.ranks(sym[best[l] - 1, l], sym[best[l], l])
+            r = np.flatnonzero(best < width - 2)
+            rank[best[r], r] = self.ranks(sym[best[r], r], sym[best[r] + 1, r])
         return done, left
 
     # -- speculate and verify ---------------------------------------------------------------

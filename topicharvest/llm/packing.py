@@ -10,6 +10,7 @@ import re
 import zlib
 from collections.abc import Iterator
 from functools import lru_cache
+from itertools import compress, repeat
 
 import numpy as np
 import pyarrow as pa
@@ -29,6 +30,8 @@ COMMON = 0.05
 TELLING = 1 << 18
 #: Bits of a word's hash that give way to a document's place in a batch, and distinct words that a task counts at a time.
 DOC_BITS, TALLY = 10, 1 << 20
+#: Ranges of words that tasks write their counts by (a power of two), and counts that are summed at a time, on average.
+RANGES, SUMMED = 1 << 12, 1 << 20
 #: Code points encoded in one step, and distinct words whose ids a worker remembers.
 STEP_CHARS, CACHE_WORDS = 4 << 20, 500_000
 #: Words with shards of their own, and documents led by a joined word, up to which these are broadcast (24 bytes each).
@@ -50,34 +53,53 @@ class Tokens:
 
     def _forget(self) -> None:
         self.place: dict[bytes, int] = {}
-        self.ids, self.first, self.size = np.zeros(1 << 16, self.type), np.zeros(1 << 12, np.int64), np.zeros(1 << 12, np.int64)
+        self.ids, self.first, self.size, self.met = np.zeros(1 << 16, self.type), *np.zeros((3, 1 << 12), np.int64)
         self.used = 0
 
-    def _words(self, values: list[str]) -> bpe.Words:
-        return bpe.Words([bpe.lowered(x) for x in values] if self.rule == "plain" else values, self.rule)
+    def _thin(self) -> None:
+        """Of too many words those met in more than one step stay, if they are not most."""
+        at = np.flatnonzero(self.met[: len(self.place)] > 1)
+        if 2 * len(at) > CACHE_WORDS:
+            return self._forget()
+        names, size = list(compress(self.place, (self.met[: len(self.place)] > 1).tolist())), self.size[at]
+        flat = self._flat(at)
+        self._forget()
+        self._store(names, flat, size)
+
+    def _flat(self, at: np.ndarray) -> np.ndarray:
+        """The ids of remembered words end to end."""
+        size = self.size[at]
+        ends = np.cumsum(size)
+        return self.ids[np.repeat(self.first[at] - (ends - size), size) + np.arange(int(ends[-1]) if len(ends) else 0)]
+
+    def _store(self, names: list[bytes], flat: np.ndarray, count: np.ndarray) -> None:
+        n, new, upto = len(self.place), len(names), self.used + len(flat)
+        if upto > len(self.ids):
+            self.ids = np.concatenate([self.ids, np.zeros(max(upto, 2 * len(self.ids)) - len(self.ids), self.type)])
+        if n + new > len(self.first):
+            more = np.zeros(n + 2 * new, np.int64)
+            self.first, self.size, self.met = (np.concatenate([x[:n], more]) for x in (self.first, self.size, self.met))
+        self.ids[self.used : upto] = flat
+        self.first[n : n + new] = self.used + np.cumsum(count) - count
+        self.size[n : n + new] = count
+        self.met[n : n + new] = 0
+        self.place.update(zip(names, range(n, n + new)))
+        self.used = upto
+
+    def _words(self, values: list[str]) -> bpe.Words | bpe.SpacedBytes:
+        return bpe.Words([bpe.lowered(x) for x in values], self.rule) if self.rule == "plain" else bpe.SpacedBytes([x.encode() for x in values])
 
     def _known(self, words: list[bytes]) -> np.ndarray:
         """Where each word's ids are remembered."""
         if len(self.place) > CACHE_WORDS:
-            self._forget()
-        get = self.place.get
-        at = np.fromiter((get(x, -1) for x in words), np.int64, len(words))
+            self._thin()
+        at = np.fromiter(map(self.place.get, words, repeat(-1)), np.int64, len(words))
         new = np.flatnonzero(at < 0)
         if len(new):
             names = [words[i] for i in new.tolist()]
-            flat, count = self.v.merge_flat(names)
-            n, upto = len(self.place), self.used + len(flat)
-            if upto > len(self.ids):
-                self.ids = np.concatenate([self.ids, np.zeros(max(upto, 2 * len(self.ids)) - len(self.ids), self.type)])
-            if n + len(new) > len(self.first):
-                more = np.zeros(n + 2 * len(new), np.int64)
-                self.first, self.size = np.concatenate([self.first[:n], more]), np.concatenate([self.size[:n], more])
-            self.ids[self.used : upto] = flat
-            at[new] = np.arange(n, n + len(new))
-            self.first[n : n + len(new)] = self.used + np.cumsum(count) - count
-            self.size[n : n + len(new)] = count
-            self.place.update(zip(names, range(n, n + len(new))))
-            self.used = upto
+            at[new] = np.arange(len(self.place), len(self.place) + len(new))
+            self._store(names, *self.v.merge_flat(names))
+        self.met[at] += 1
         return at
 
     def __call__(self, values: list[str]) -> list[bytes]:
@@ -89,10 +111,8 @@ class Tokens:
             part = values[lo:hi]
             words = self._words(part)
             at = self._known(words.distinct)[words.index]
-            size = self.size[at]
-            ends = np.cumsum(size)
-            flat = self.ids[np.repeat(self.first[at] - (ends - size), size) + np.arange(int(ends[-1]) if len(ends) else 0)]
-            bounds = np.concatenate([[0], ends])[words.bounds()].tolist()
+            flat = self._flat(at)
+            bounds = np.concatenate([[0], np.cumsum(self.size[at])])[words.bounds()].tolist()
             for i, x in enumerate(part):
                 if marked and marked.search(x):
                     out.append(self._with_special(x) + end)
@@ -112,6 +132,12 @@ class Tokens:
         return np.array(out, self.type).tobytes()
 
 
+@lru_cache(1)
+def worker_tokens(path: str, end_id: int) -> Tokens:
+    """One for all tasks of a worker, so that they share what it remembers."""
+    return Tokens(path, end_id)
+
+
 def _mixed(x: np.ndarray) -> np.ndarray:
     x = (x ^ (x >> np.uint64(32))) * np.uint64(0xD6E8FEB86659FD93)
     x = (x ^ (x >> np.uint64(29))) * np.uint64(0x9E3779B97F4A7C15)
@@ -287,6 +313,7 @@ class Tally:
         self.words, self.n, self.new, self.waiting = np.zeros(0, np.int64), np.zeros(0, np.int64), [], 0
 
     def add(self, words: np.ndarray) -> None:
+        """Words of documents, distinct in each of them."""
         self.new.append(words)
         self.waiting += len(words)
         if self.waiting > TALLY:
@@ -310,6 +337,22 @@ class Tally:
         return out
 
 
+def summed(tallies: DataFrame) -> DataFrame:
+    """word, n of words counted more than once in all; `tallies`: part (range of words), words, n (int64 each) and size of each range of a task."""
+    total = tallies.agg(F.sum("size")).first()[0] or 0
+    each = max(1, RANGES * SUMMED // max(total, 1))
+
+    def run(table: pa.Table) -> pa.Table:
+        words, n = (np.frombuffer(b"".join(table.column(x).to_pylist()), np.int64) for x in ("words", "n"))
+        by = np.argsort(words)
+        words, n = words[by], n[by]
+        first = np.flatnonzero(np.diff(words, prepend=-1))
+        words, n = words[first], np.add.reduceat(n, first)
+        return pa.table({"word": words[n > 1], "n": n[n > 1]})
+
+    return tallies.groupBy(F.floor(F.col("part") / each).alias("share")).applyInArrow(run, "word long, n long")
+
+
 def weights(df: np.ndarray, n: int, shards: int) -> np.ndarray:
     """How much words in df of n documents tell: rare words more; those in more documents than a shard holds next to nothing."""
     return np.log1p(n / df) ** 3 * np.where(df * shards <= n, 1, 1e-6)
@@ -391,29 +434,33 @@ def encoded(rows: DataFrame, tokenizer: str, end_id: int) -> DataFrame:
 
     def encode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         name = bpe.tokenizer_path(tokenizer)
-        tokens, tally = Tokens(name, end_id), Tally()
+        tokens, tally = worker_tokens(name, end_id), Tally()
+        names = ["uid", "doc_id", "ids", "size", "part", "n"]
 
         def counted() -> Iterator[pa.RecordBatch]:
             words, n = tally.taken()
-            none = [pa.nulls(len(words), x) for x in (pa.int64(), pa.int64(), pa.binary(), pa.int64())]
-            yield pa.RecordBatch.from_arrays([*none, pa.array(words), pa.array(n)], names=["uid", "doc_id", "ids", "size", "word", "n"])
+            part = words >> (64 - DOC_BITS - RANGES.bit_length() + 1)
+            at = np.flatnonzero(np.diff(part, prepend=-1))
+            ends, none = [*at[1:].tolist(), len(words)], pa.nulls(len(at), pa.int64())
+            spans = list(zip(at.tolist(), ends, strict=True)) if len(at) else []
+            rows = [pa.array([x[i:j].tobytes() for i, j in spans], pa.binary()) for x in (words, n)]
+            yield pa.RecordBatch.from_arrays([none, none, rows[0], pa.array(np.diff([*at, len(words)]) if len(at) else at), pa.array(part[at]), rows[1]], names=names)
 
         for batch in small(batches):
             column = pa.array(tokens(batch.column(2).to_pylist()), pa.binary())
             ids, bounds = laid(column, tokens.type)
             tally.add(doc_words(name, ids, bounds)[1])
-            none = pa.nulls(batch.num_rows, pa.int64())
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), column, pa.array(np.diff(bounds)), none, none], names=["uid", "doc_id", "ids", "size", "word", "n"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), column, pa.array(np.diff(bounds)), pa.nulls(batch.num_rows, pa.int64()), pa.nulls(batch.num_rows, pa.binary())], names=names)
             if len(tally.words) > TALLY:
                 yield from counted()
         yield from counted()
 
     numbered = rows.select(F.monotonically_increasing_id().alias("uid"), "doc_id", "text")
-    both = kept(numbered.mapInArrow(encode, "uid long, doc_id long, ids binary, size long, word long, n long"))
+    both = kept(numbered.mapInArrow(encode, "uid long, doc_id long, ids binary, size long, part long, n binary"))
     coded = both.filter("uid is not null")
     n, total = coded.agg(F.count("*"), F.sum("size")).first()
     shards = max(1, -(-(total or 0) // SHARD_TOKENS))
-    counts = kept(both.filter("uid is null").groupBy("word").agg(F.sum("n").alias("n")).filter("n > 1"))
+    counts = kept(summed(both.filter("uid is null").select("part", F.col("ids").alias("words"), "n", "size")))
     known, weight, least = telling(counts, n, shards)
     most = float(weights(np.array([2.0]), n, shards)[0]) if least > 2 else 0.0
 
