@@ -173,6 +173,22 @@ def test_leads_follow_the_counts_of_all_documents(spark, odd, docs, monkeypatch,
         assert r.lead == (w[np.argmin(drawn / weight)] if len(w) else 0)
 
 
+def test_the_packing_stage_counts_all_documents(spark, docs, monkeypatch):
+    """Words of two documents in the whole table, which a sample would miss, lead those documents' texts."""
+    import corpus_pipeline
+
+    monkeypatch.setattr(packing, "SAMPLE", 20, raising=False)
+    monkeypatch.setattr(packing, "TELLING", 10)
+    dealt, seen = packing.dealt, []
+    monkeypatch.setattr(packing, "dealt", lambda led, *a: seen.append(led) or dealt(led, *a))
+    rows = [(i, f"pair{i % 300} common") for i in range(600)]
+    corpus_pipeline.packing_stage(spark, spark.createDataFrame(rows, "doc_id long, text string"), SF)
+    lead = {r.doc_id: r.lead for r in seen[0].collect()}
+    assert all(lead[i] == lead[i + 300] for i in range(300))
+    # "common" weighs ln(2) ** 3, a word of two documents over 500 times that, so it leads next to none
+    assert len(set(lead.values())) > 290
+
+
 def test_fingerprints(spark, odd, docs):
     for df in (odd, docs):
         rows = sorted(df.select("doc_id", "text").collect(), key=lambda r: (r.doc_id is not None, r.doc_id or 0, r.text or ""))
