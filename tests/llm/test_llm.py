@@ -6,6 +6,8 @@ import hashlib
 import math
 import random
 import re
+import subprocess
+import sys
 import time
 import zlib
 
@@ -147,6 +149,41 @@ def test_words_met_again_are_remembered(monkeypatch):
         assert len(tokens.place) < 150
 
 
+def test_workers_let_go_of_what_only_encoding_needs():
+    """In a process of its own, as a worker is: words and vocabulary go, and their memory is the system's again."""
+    code = """
+import re
+import numpy as np
+from topicharvest.llm import bpe, common, packing
+
+def held():
+    return sum(map(int, re.findall(r"Pss_(?:Anon|Shmem):\\s+(\\d+)", open("/proc/self/smaps_rollup").read()))) / 1024
+
+path = bpe.tokenizer_path("byte_bpe_50k.json")
+before = held()
+letters = np.random.default_rng(1).integers(97, 123, (2000, 100, 8)).astype(np.uint8)
+texts = [" ".join(w.tobytes().decode() for w in x) for x in letters]
+coded = packing.worker_tokens(path, 1)(texts)
+ids, bounds = np.frombuffer(b"".join(coded), "<u2"), np.cumsum([0, *(len(x) // 2 for x in coded)])
+words = packing.run_words(path, ids, bounds)[1]
+del texts, coded, letters
+full = held()
+assert packing.shed(path, 1) == np.dtype("<u2")
+assert (packing.run_words(path, ids, bounds)[1] == words).all()
+assert not bpe.vocabulary.cache_info().currsize and not packing.worker_tokens.cache_info().currsize
+assert held() < full - 50, (before, full, held())
+big = [b"x" * 1000 for _ in range(100_000)]
+last = big[-1]
+del big
+assert list(common.tidy(iter)([1, 2])) == [1, 2]
+assert held() < full - 50, (before, full, held())
+print(before, full, held(), "done")
+"""
+    root = packing.__file__.rsplit("/topicharvest/", 1)[0]
+    out = subprocess.run([sys.executable, "-c", code], cwd=root, capture_output=True, text=True, timeout=100)
+    assert out.stdout.endswith("done\n"), out.stderr
+
+
 @pytest.mark.parametrize("told", [200_000, 0])
 def test_leads_follow_the_counts_of_all_documents(spark, odd, docs, monkeypatch, told):
     """Each text's lead by its definition, from the documents of every word; few words' weights are told to all tasks."""

@@ -20,7 +20,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import bpe
-from .common import chunks, forget, kept, ready, texts
+from .common import chunks, forget, kept, ready, texts, tidy
 from .components import components
 
 #: Buckets of gram counts; every task holds their levels (a byte each).
@@ -75,7 +75,7 @@ def gram_counts(docs: DataFrame, k: int) -> np.ndarray:
         at = np.flatnonzero(total)
         yield pa.RecordBatch.from_arrays([pa.array(at), pa.array(total[at])], names=["bucket", "n"])
 
-    got = docs.select("text").mapInArrow(run, "bucket long, n long").groupBy("bucket").agg(F.sum("n").alias("n")).toPandas()
+    got = docs.select("text").mapInArrow(tidy(run), "bucket long, n long").groupBy("bucket").agg(F.sum("n").alias("n")).toPandas()
     out = np.zeros(1 << BUCKET_BITS, np.int64)
     out[got["bucket"].to_numpy(np.int64)] = got["n"].to_numpy(np.int64)
     return out
@@ -155,7 +155,7 @@ def classed(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame:
             histograms = pa.ListArray.from_arrays(pa.array(np.arange(0, len(flat) + 1, CELLS), pa.int32()), pa.array(flat))
             yield pa.RecordBatch.from_arrays([batch.column(0), *[batch.column(2 + i) for i in range(len(more))], pa.array(np.concatenate(n), pa.int64()), pa.array(key, pa.binary()), lists, histograms], names=["doc_id", *more, "n", "key", "prefix", "cells"])
 
-    rows = kept(source.mapInArrow(described, ", ".join(["doc_id long", *[f"`{c}` {t}" for c, t in types.items()], "n long", "key binary", "prefix array<long>", "cells array<int>"])))
+    rows = kept(source.mapInArrow(tidy(described), ", ".join(["doc_id long", *[f"`{c}` {t}" for c, t in types.items()], "n long", "key binary", "prefix array<long>", "cells array<int>"])))
     sets = rows.filter("n > 0").groupBy("key").agg(F.first("n").alias("n"), F.first("prefix").alias("prefix"), F.first("cells").alias("cells"), F.min("doc_id").alias("least"))
     sets = kept(sets.withColumn("rid", F.monotonically_increasing_id()))
     slim = kept(rows.drop("prefix", "cells"))
@@ -251,7 +251,7 @@ def _verified(source: DataFrame, sets: DataFrame, pairs: DataFrame, order: Order
                 yield pa.RecordBatch.from_arrays([pa.array([x for x in key for _ in range(FRAGMENTS)], pa.binary()), pa.array(np.tile(np.arange(FRAGMENTS), hi - lo), pa.int32()), lists], names=["key", "fragment", "tokens"])
 
     spotted = source.select(F.pmod(F.xxhash64("doc_id"), F.lit(FILTER_BITS)).alias("spot"), "text")
-    parts = spotted.mapInArrow(cut, "key binary, fragment int, tokens array<long>").join(involved.select("key"), "key", "left_semi")
+    parts = spotted.mapInArrow(tidy(cut), "key binary, fragment int, tokens array<long>").join(involved.select("key"), "key", "left_semi")
     parts = parts.groupBy("key", "fragment").agg(F.first("tokens").alias("tokens"))
     places = pairs.groupBy("hub").agg(F.ceil(F.count("*") / SPOKES).cast("int").alias("places"))
     place = F.pmod(F.xxhash64("spoke"), F.col("places")).cast("int").alias("place")

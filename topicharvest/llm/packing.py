@@ -18,7 +18,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import bpe
-from .common import chunks, forget, kept, ready, texts
+from .common import chunks, forget, give_back, kept, ready, texts, tidy
 
 #: Tokens in a shard, on average: the index of one shard and its ids are what a task holds.
 SHARD_TOKENS = 2_500_000
@@ -42,13 +42,19 @@ K1, B = 1.2, 0.75
 SCHEMA = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long"
 
 
+@lru_cache(4)
+def id_type(path: str, end_id: int) -> np.dtype:
+    """How an id is stored."""
+    return np.dtype("<u2" if max(bpe.vocabulary(path).n, end_id + 1) <= 1 << 16 else "<u4")
+
+
 class Tokens:
     """Encodes texts; remembers the ids of words it has met in one array."""
 
     def __init__(self, path: str, end_id: int) -> None:
         self.v, self.end_id = bpe.vocabulary(path), end_id
         self.rule = "plain" if self.v.suffix else "spaced"
-        self.type = np.dtype("<u2" if max(self.v.n, end_id + 1) <= 1 << 16 else "<u4")
+        self.type = id_type(path, end_id)
         self._forget()
 
     def _forget(self) -> None:
@@ -171,6 +177,17 @@ def _finals(path: str) -> np.ndarray:
     return out
 
 
+def shed(path: str, end_id: int) -> np.dtype:
+    """How an id is stored; lets go of what only encoding needs, a worker's words and vocabulary, which would lie idle."""
+    _kinds(path), _finals(path)  # these need the vocabulary once
+    kind = id_type(path, end_id)
+    if worker_tokens.cache_info().currsize or bpe.vocabulary.cache_info().currsize:
+        worker_tokens.cache_clear()
+        bpe.vocabulary.cache_clear()
+        give_back()
+    return kind
+
+
 def run_words(path: str, ids: np.ndarray, bounds: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Document and hash of every word of documents that lie end to end; the last id of each, the end, is no word."""
     blank, opens, name = _kinds(path)
@@ -408,11 +425,11 @@ def pack(docs: DataFrame, tokenizer: str = "byte_bpe_50k.json", window: int = 20
     ready(docs.sparkSession)
     led = encoded(texts(docs), tokenizer, end_id)
 
-    def run(table: pa.Table) -> pa.Table:
+    def packed(table: pa.Table) -> pa.Table:
         shard = table.column("shard")[0].as_py()
         table = table.select(["doc_id", "ids"]).sort_by([("doc_id", "ascending"), ("ids", "ascending")])
         name = bpe.tokenizer_path(tokenizer)
-        ids, bounds = laid(table.column("ids"), Tokens(name, end_id).type)
+        ids, bounds = laid(table.column("ids"), shed(name, end_id))
         sizes = np.diff(bounds)
         line = np.array(order(Index(*run_words(name, ids, bounds), len(sizes)), sizes, window), np.int64)
         doc, start, length, seq, offset = cut(sizes[line], window)
@@ -422,6 +439,11 @@ def pack(docs: DataFrame, tokenizer: str = "byte_bpe_50k.json", window: int = 20
         crc = [zlib.crc32(wide[i:j]) for i, j in zip(at, (np.array(at, np.int64) + 4 * length).tolist(), strict=True)]
         return pa.table({"doc_id": table.column("doc_id").take(pa.array(doc)), "start": start, "length": length, "ids_crc32": pa.array(crc, pa.int64()), "doc_tokens": sizes[doc], "sequence_id": seq + (shard << 32), "offset": offset})
 
+    def run(table: pa.Table) -> pa.Table:
+        out = packed(table)
+        give_back()
+        return out
+
     return dealt(led).groupBy("shard").applyInArrow(run, SCHEMA)
 
 
@@ -456,7 +478,7 @@ def encoded(rows: DataFrame, tokenizer: str, end_id: int) -> DataFrame:
         yield from counted()
 
     numbered = rows.select(F.monotonically_increasing_id().alias("uid"), "doc_id", "text")
-    both = kept(numbered.mapInArrow(encode, "uid long, doc_id long, ids binary, size long, part long, n binary"))
+    both = kept(numbered.mapInArrow(tidy(encode), "uid long, doc_id long, ids binary, size long, part long, n binary"))
     coded = both.filter("uid is not null")
     n, total = coded.agg(F.count("*"), F.sum("size")).first()
     shards = max(1, -(-(total or 0) // SHARD_TOKENS))
@@ -466,7 +488,7 @@ def encoded(rows: DataFrame, tokenizer: str, end_id: int) -> DataFrame:
 
     def lead(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         name = bpe.tokenizer_path(tokenizer)
-        kind = Tokens(name, end_id).type
+        kind = shed(name, end_id)
         for batch in small(batches):
             ids, bounds = laid(batch.column(2), kind)
             of, words = doc_words(name, ids, bounds)
@@ -475,7 +497,7 @@ def encoded(rows: DataFrame, tokenizer: str, end_id: int) -> DataFrame:
             yield pa.RecordBatch.from_arrays([*batch.columns[:4], pa.array(first), pa.array(turn), pa.ListArray.from_arrays(at, pa.array(words[rivals])), pa.ListArray.from_arrays(at, pa.array(drawn))], names=["uid", "doc_id", "ids", "size", "lead", "turn", "word", "drawn"])
 
     schema = "uid long, doc_id long, ids binary, size long, lead long, turn double, word array<long>, drawn array<double>"
-    led = kept(coded.select("uid", "doc_id", "ids", "size").mapInArrow(lead, schema))
+    led = kept(coded.select("uid", "doc_id", "ids", "size").mapInArrow(tidy(lead), schema))
     forget(both)
     if least > 2:
         weight_of = F.pow(F.log1p(n / F.col("n")), F.lit(3)) * F.when(F.col("n") * shards <= n, 1.0).otherwise(1e-6)
