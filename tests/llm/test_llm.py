@@ -9,6 +9,7 @@ import re
 import subprocess
 import sys
 import time
+import tracemalloc
 import zlib
 
 import numpy as np
@@ -115,6 +116,70 @@ def test_words_of_ids_are_words_of_texts(name):
     assert h.tolist()[:6] == [the, cat, the, cat, the, dog] and h[6] == dog and h[8] == cat and h[9] == dog
 
 
+def test_words_of_many_ids_are_found_some_at_a_time(docs, monkeypatch):
+    """By definition, and without arrays as long as all ids: before, they took 32 bytes an id more than allowed for the results."""
+    path = bpe.tokenizer_path("byte_bpe_50k.json")
+    texts = [r.text or "" for r in docs.collect()] + ["", " ", "\n\n a  b"]
+    coded = packing.Tokens(path, 1)(texts)
+    ids, bounds = np.frombuffer(b"".join(coded), "<u2"), np.cumsum([0, *(len(x) // 2 for x in coded)])
+    blank, opens, name = packing._kinds(path)
+    want = []
+    for i, (lo, hi) in enumerate(zip(bounds[:-1].tolist(), bounds[1:].tolist())):
+        words = []
+        for j in range(lo, hi - 1):
+            if blank[ids[j]]:
+                continue
+            if j == lo or opens[ids[j]] or blank[ids[j - 1]]:
+                words.append([])
+            words[-1].append(int(name[ids[j]]))
+        sums = [sum(x * (2 * k + 0x9E3779B97F4A7C15) for k, x in enumerate(w)) % 2**64 for w in words]
+        want += zip([i] * len(sums), packing._mixed(np.array(sums, np.uint64)).tolist())
+    tracemalloc.start()
+    many, h = packing.run_words(path, np.tile(ids, 40), np.concatenate([[0], *(bounds[1:] + k * len(ids) for k in range(40))]))
+    peak = tracemalloc.get_traced_memory()[1] - 2 * 40 * len(ids) - 32 * len(h)
+    tracemalloc.stop()
+    assert peak < 8 * 40 * len(ids), (peak, len(ids))
+    assert list(zip(many[: len(want)].tolist(), h[: len(want)].tolist())) == want and (h.reshape(40, -1) == h[: len(want)]).all()
+    for step in (1, 1000):
+        monkeypatch.setattr(packing, "STEP_IDS", step)
+        of, h = packing.run_words(path, ids, bounds)
+        assert list(zip(of.tolist(), h.tolist())) == want
+
+
+def test_known_words_are_found_at_less_than_a_search():
+    rng = np.random.default_rng(4)
+    words = rng.integers(0, 1 << 54, 600_000)
+    words[:4] = 0, 1, (1 << 54) - 1, (1 << 54) - 2
+    for known in (np.zeros(0, np.int64), words[:1], np.array([(1 << 54) - 1]), np.unique(words[:200_000])):
+        at, hit = packing.Known(known).find(words)
+        assert (hit == np.isin(words, known)).all() and (known[at[hit]] == words[hit]).all()
+    table, took = packing.Known(known), []
+    for f in (lambda: table.find(words), lambda: np.searchsorted(known, words)):
+        spent = []
+        for _ in range(5):
+            began = time.thread_time()
+            f()
+            spent.append(time.thread_time() - began)
+        took.append(min(spent))
+    assert took[0] < took[1]
+
+
+def test_neighbours_are_the_same_by_one_product_or_many(monkeypatch):
+    rng = np.random.default_rng(6)
+    near = np.arange(3000, dtype=np.uint64) // np.uint64(2) << np.uint64(40) | np.arange(3000, dtype=np.uint64) % np.uint64(2)
+    for words in (rng.permutation(np.tile(near, 3)), rng.integers(0, 1 << 63, 3000).astype(np.uint64), near[:1], near[:0]):
+        by, number = packing.ranked(words)  # many differ in their last bit only
+        assert (number == np.unique(words, return_inverse=True)[1][by]).all() and (by == np.argsort(words, kind="stable")).all()
+    of, words = np.repeat(np.arange(120), 60), (400 * rng.random(7200) ** 2).astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)
+    once = packing.Index(of, words, 120)
+    monkeypatch.setattr(packing, "PAIRS", 0)
+    each = packing.Index(of, words, 120)
+    assert once.pairs is not None and each.pairs is None and len(each.rows) > 10
+    for i in range(120):
+        used = rng.random(120) < 0.3
+        assert once.neighbours(i, used, 16).tolist() == each.neighbours(i, used, 16).tolist()
+
+
 def test_near_copies_meet_in_a_shard(spark, monkeypatch):
     monkeypatch.setattr(packing, "SHARD_TOKENS", 8_000)
     rng = np.random.default_rng(5)

@@ -152,7 +152,7 @@ class SpacedBytes:
     def __init__(self, values: list[bytes]) -> None:
         data = b"\xff".join([*values, b""])  # no UTF-8 has that byte
         raw = np.frombuffer(data, np.uint8)
-        kind = byte_kinds()[raw]
+        kind = byte_kinds().take(raw)
         lead = np.flatnonzero(raw >= 0xC0)
         lead = lead[raw[lead] < 0xFF]
         if len(lead):

@@ -26,12 +26,20 @@ SHARD_TOKENS = 2_500_000
 NEIGHBOURS = 16
 #: Words in more than this share of a shard's documents are kept as rows of weights, the others as postings.
 COMMON = 0.05
+#: Documents of a shard up to which the common words' share of all pairs' scores is worked out at once (4 bytes a pair).
+PAIRS = 3_000
 #: Frequent words whose weight every task knows (16 bytes each); the others' numbers of documents are joined.
 TELLING = 1 << 18
 #: Bits of a word's hash that give way to a document's place in a batch, and distinct words that a task counts at a time.
 DOC_BITS, TALLY = 10, 1 << 20
+#: Bits of a word's hash by which a table tells where to look for it.
+TABLE_BITS = 19
 #: Ranges of words that tasks write their counts by (a power of two), and counts that are summed at a time, on average.
 RANGES, SUMMED = 1 << 12, 1 << 20
+#: Marks of ids: blank, or a word begins with it.
+BLANK, OPENS = 1, 2
+#: Ids looked through for words at a time, on average.
+STEP_IDS = 1 << 16
 #: Code points encoded in one step, and distinct words whose ids a worker remembers.
 STEP_CHARS, CACHE_WORDS = 4 << 20, 500_000
 #: Words with shards of their own, and documents led by a joined word, up to which these are broadcast (24 bytes each).
@@ -188,23 +196,63 @@ def shed(path: str, end_id: int) -> np.dtype:
     return kind
 
 
-def run_words(path: str, ids: np.ndarray, bounds: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Document and hash of every word of documents that lie end to end; the last id of each, the end, is no word."""
+@lru_cache(4)
+def _marks(path: str) -> tuple[np.ndarray, np.ndarray]:
+    """Of every id, by all values of its type: BLANK and OPENS as `_kinds` says; its hash, 0 where it is blank."""
     blank, opens, name = _kinds(path)
-    of = np.repeat(np.arange(len(bounds) - 1), np.diff(bounds))
-    drop = blank[ids]
-    drop[bounds[1:] - 1] = True
-    start = opens[ids] | _finals(path)[np.roll(ids, 1)]
+    room = max(1 << 16, len(blank))
+    mark, hashes = np.zeros(room, np.uint8), np.zeros(room, np.uint64)
+    mark[: len(blank)] = BLANK * blank + OPENS * (opens & ~blank)
+    hashes[: len(blank)] = np.where(blank, np.uint64(0), name)
+    return mark, hashes
+
+
+def run_words(path: str, ids: np.ndarray, bounds: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Document and hash of every word of documents that lie end to end; the last id of each, the end, is no word.
+
+    A word's hash is the sum of its ids' hashes, each times an odd number of its place in the word. Some documents are
+    taken at a time, so that what is worked on stays in the processor's cache.
+    """
+    out: list[tuple[np.ndarray, np.ndarray]] = [(np.zeros(0, np.int64), np.zeros(0, np.uint64))]
+    lo, n = 0, len(bounds) - 1
+    while lo < n:
+        hi = max(lo + 1, int(np.searchsorted(bounds, bounds[lo] + STEP_IDS, "right")) - 1)
+        of, h = _run_words(path, ids[bounds[lo] : bounds[hi]], bounds[lo : hi + 1] - bounds[lo])
+        out.append((of + lo, h))
+        lo = hi
+    of, h = zip(*out, strict=True)
+    return np.concatenate(of), np.concatenate(h)
+
+
+def _sums(values: np.ndarray, first: np.ndarray) -> np.ndarray:
+    """Sums of runs that begin at `first`, as unsigned numbers that wrap."""
+    upto = np.cumsum(values)
+    ends = np.append(upto[first[1:] - 1], upto[-1:])
+    ends[1:] -= ends[:-1].copy()
+    if first[0]:
+        ends[0] -= upto[first[0] - 1]
+    return ends
+
+
+def _run_words(path: str, ids: np.ndarray, bounds: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    mark, hashes = _marks(path)
+    finals = _finals(path)
+    at = ids.astype(np.intp)
+    kind, name = mark.take(at, mode="clip"), hashes.take(at, mode="clip")
+    kind[bounds[1:] - 1], name[bounds[1:] - 1] = BLANK, 0
+    drop = kind == BLANK
+    start = kind == OPENS
     start[1:] |= drop[:-1]
+    if finals.any():  # the end id is BLANK, so what lies before a document does not matter
+        start[1:] |= finals.take(at[:-1], mode="clip")
     start[bounds[:-1]] = True
     start &= ~drop
-    keep = np.flatnonzero(~drop)
-    if not len(keep):
+    first = np.flatnonzero(start)
+    if not len(first):
         return np.zeros(0, np.int64), np.zeros(0, np.uint64)
-    first = np.flatnonzero(start[keep])
-    place = np.arange(len(keep)) - np.repeat(first, np.diff(np.append(first, len(keep))))
-    h = np.add.reduceat(name[ids[keep]] * (place.astype(np.uint64) * np.uint64(2) + np.uint64(0x9E3779B97F4A7C15)), first)
-    return of[keep[first]], _mixed(h)
+    total, placed = _sums(name, first), _sums(name * np.arange(len(name), dtype=np.uint64), first)  # blanks behind a word add nothing
+    h = (placed - first.astype(np.uint64) * total) * np.uint64(2) + np.uint64(0x9E3779B97F4A7C15) * total
+    return np.repeat(np.arange(len(bounds) - 1), np.diff(np.searchsorted(first, bounds))), _mixed(h)
 
 
 def laid(column: pa.Array, kind: np.dtype) -> tuple[np.ndarray, np.ndarray]:
@@ -214,6 +262,19 @@ def laid(column: pa.Array, kind: np.dtype) -> tuple[np.ndarray, np.ndarray]:
     return np.frombuffer(b"".join(values), kind), np.concatenate([[0], np.cumsum(size)])
 
 
+def ranked(words: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The places of words (hashes) by word, then place; and the number of each one's word among the distinct ones."""
+    low = np.uint64((1 << max(len(words), 1).bit_length()) - 1)
+    by = (np.sort(words & ~low | np.arange(len(words), dtype=np.uint64)) & low).astype(np.int64)
+    high = words[by]
+    new = high[1:] != high[:-1]
+    if (new & ((high[1:] & ~low) == (high[:-1] & ~low))).any():  # the bits that gave way tell two words apart
+        by = np.argsort(words, kind="stable")
+        high = words[by]
+        new = high[1:] != high[:-1]
+    return by, np.concatenate([np.zeros(min(len(words), 1), np.int64), np.cumsum(new)])
+
+
 class Index:
     """An inverted index of one shard with BM25 weights."""
 
@@ -221,18 +282,19 @@ class Index:
         """`of` and `words`: document and hash of every word; `n` documents."""
         self.n = n
         length = np.bincount(of, minlength=n).astype(float)
-        distinct, number = np.unique(words, return_inverse=True)
-        n_words = len(distinct)
-        key, tf = np.unique(number * max(n, 1) + of, return_counts=True)
-        word, doc = key // max(n, 1), key % max(n, 1)
+        by, number = ranked(words)
+        n_words = int(number[-1]) + 1 if len(number) else 0
+        doc = of[by]  # rising within a word
+        first = np.flatnonzero((np.diff(number, prepend=-1) != 0) | (np.diff(doc, prepend=-1) != 0))
+        word, doc, tf = number[first], doc[first], np.diff(np.append(first, len(doc)))
         df = np.bincount(word, minlength=n_words)
         keep = df[word] > 1  # no other document has the rest
         word, doc, tf = word[keep], doc[keep], tf[keep]
         idf = np.log1p((n - df + 0.5) / (df + 0.5))
         mean = max(length.mean(), 1.0) if n else 1.0
         weight = (idf[word] * tf * (K1 + 1) / (tf + K1 * (1 - B + B * length[doc] / mean))).astype(np.float32)
-        by = np.argsort(doc, kind="stable")
-        self.words, self.of = word[by], np.searchsorted(doc[by], np.arange(n + 1))
+        by = np.argsort(doc.astype(np.uint16) if n <= 1 << 16 else doc, kind="stable")  # sixteen bits are sorted by radix
+        self.words, self.of = word[by], np.concatenate([[0], np.cumsum(np.bincount(doc, minlength=n))])
         common = np.flatnonzero(df > max(2, COMMON * n))
         self.row = np.full(n_words, -1)
         self.row[common] = np.arange(len(common))
@@ -241,17 +303,29 @@ class Index:
         self.rows[self.row[word[often]], doc[often]] = weight[often]
         word, self.doc, self.weight = word[~often], doc[~often], weight[~often]
         self.at = np.searchsorted(word, np.arange(n_words + 1))
+        # one product of matrices where all pairs fit, instead of one of a matrix and a vector for each seed
+        self.pairs = self._asked(np.arange(n)) @ self.rows if 0 < len(common) and n <= PAIRS else None
+
+    def _asked(self, docs: np.ndarray) -> np.ndarray:
+        """Which of the common words each of some documents has."""
+        out = np.zeros((len(docs), len(self.rows)), np.float32)
+        size = self.of[docs + 1] - self.of[docs]
+        spots = np.repeat(self.of[docs] - (np.cumsum(size) - size), size) + np.arange(int(size.sum()))
+        row = self.row[self.words[spots]]
+        out[np.repeat(np.arange(len(docs)), size)[row >= 0], row[row >= 0]] = 1
+        return out
 
     def neighbours(self, i: int, used: np.ndarray, k: int) -> np.ndarray:
         """Up to k unused documents that share words with i, the best by all words first; ties by place."""
         query = self.words[self.of[i] : self.of[i + 1]]
         if not len(query):
             return np.zeros(0, np.int64)
-        row = self.row[query]
-        rare = query[row < 0]
+        rare = query[self.row[query] < 0]
         first, size = self.at[rare], self.at[rare + 1] - self.at[rare]
         spots = np.repeat(first - (np.cumsum(size) - size), size) + np.arange(int(size.sum()))
-        score = np.bincount(self.doc[spots], weights=self.weight[spots], minlength=self.n) + (np.bincount(row[row >= 0], minlength=len(self.rows)).astype(np.float32) @ self.rows if len(self.rows) else 0)
+        score = np.bincount(self.doc[spots], weights=self.weight[spots], minlength=self.n)
+        if len(self.rows):
+            score = score + (self.pairs[i] if self.pairs is not None else (self._asked(np.array([i])) @ self.rows)[0])
         score[used] = 0
         found = np.flatnonzero(score)
         if len(found) > k:
@@ -388,7 +462,24 @@ def telling(counts: DataFrame, n: int, shards: int) -> tuple[np.ndarray, np.ndar
     return got["word"].to_numpy(np.int64), weights(got["n"].to_numpy(float), n, shards), least
 
 
-def leads(of: np.ndarray, words: np.ndarray, n: int, known: np.ndarray, weight: np.ndarray, most: float = 0) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+class Known:
+    """Words (rising) with a table of where those of each range begin, as a search through all of them costs more."""
+
+    def __init__(self, words: np.ndarray) -> None:
+        self.n, self.words = len(words), np.append(words, np.iinfo(np.int64).max)
+        self.begin = np.searchsorted(words, np.arange(1 << TABLE_BITS) << (64 - DOC_BITS - TABLE_BITS)).astype(np.int32)
+
+    def find(self, words: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """The place of each word among those known, and whether it is one."""
+        at = self.begin.take(words >> (64 - DOC_BITS - TABLE_BITS))
+        todo = np.flatnonzero(self.words.take(at) < words)
+        while len(todo):
+            at[todo] += 1
+            todo = todo[self.words.take(at[todo]) < words[todo]]
+        return at, self.words.take(at) == words
+
+
+def leads(of: np.ndarray, words: np.ndarray, n: int, known: Known, weight: np.ndarray, most: float = 0) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     """Of each of n texts the word by which it is dealt (0 without words), the least of its words by hash over weight, and that least.
 
     Two texts have the same one with the probability that their words, weighted, are the same. Words that are not known
@@ -397,10 +488,9 @@ def leads(of: np.ndarray, words: np.ndarray, n: int, known: np.ndarray, weight:
     out, least = np.zeros(n, np.int64), np.zeros(n)
     if not len(words):
         return out, least, np.zeros(0, np.int64), np.zeros(0)
-    at = np.minimum(np.searchsorted(known, words), max(len(known) - 1, 0))
-    hit = known[at] == words if len(known) else np.zeros(len(words), bool)
+    at, hit = known.find(words)
     drawn = -np.log((_mixed(words.view(np.uint64)) >> np.uint64(11)).astype(float) / float(1 << 53) + 1e-18)
-    turn = drawn / (np.where(hit, weight[at], 1e-12) if len(known) else 1e-12)
+    turn = drawn / (np.where(hit, weight.take(at, mode="clip"), 1e-12) if known.n else 1e-12)
     first = np.flatnonzero(np.diff(of, prepend=-1))
     best = np.minimum.reduceat(turn, first)
     size = np.diff(np.append(first, len(of)))
@@ -488,11 +578,11 @@ def encoded(rows: DataFrame, tokenizer: str, end_id: int) -> DataFrame:
 
     def lead(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         name = bpe.tokenizer_path(tokenizer)
-        kind = shed(name, end_id)
+        kind, table = shed(name, end_id), Known(known)
         for batch in small(batches):
             ids, bounds = laid(batch.column(2), kind)
             of, words = doc_words(name, ids, bounds)
-            first, turn, rivals, drawn = leads(of, words, batch.num_rows, known, weight, most)
+            first, turn, rivals, drawn = leads(of, words, batch.num_rows, table, weight, most)
             at = pa.array(np.searchsorted(of[rivals], np.arange(batch.num_rows + 1)), pa.int32())
             yield pa.RecordBatch.from_arrays([*batch.columns[:4], pa.array(first), pa.array(turn), pa.ListArray.from_arrays(at, pa.array(words[rivals])), pa.ListArray.from_arrays(at, pa.array(drawn))], names=["uid", "doc_id", "ids", "size", "lead", "turn", "word", "drawn"])
 
