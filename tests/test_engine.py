@@ -142,3 +142,16 @@ def test_coverage_across_blocks(spark, block):
 def test_coverage_of_nothing(spark):
     none = spark.createDataFrame([], "seq long, oid long, relevance double")
     assert evaluate.coverage(none, none).count() == 0
+
+
+def test_pruned_tree_keeps_a_nodes_plan_short(spark):
+    """A later node reads the earlier ones' results, not their plans again."""
+    from topicharvest.plans.checks import physical
+
+    terms = spark.createDataFrame([(i, i % 7, 1 + i % 3) for i in range(1, 41)], "did long, tid long, freq long")
+    examples = spark.createDataFrame([(i, (11, 12, 21, 22)[i % 4]) for i in range(1, 41)], "did long, topic int")
+    model = train.fit(terms, examples, T_LANG)
+    got = classify.pruned_tree(terms, model, -1e9)
+    assert "Join" not in physical(got)
+    want = {(r.did, r.kcid): r.log_prob for r in classify.bulk_tree(terms, model).collect()}
+    assert len(want) == 240 and {(r.did, r.kcid): r.log_prob for r in got.collect()} == pytest.approx(want)

@@ -9,7 +9,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..sources.tables import small
+from ..sources.tables import small, snapshot
 from .taxonomy import ROOT, Tree
 from .train import Model, pack
 
@@ -148,12 +148,15 @@ def _in_row(sums: DataFrame, edges: list[tuple], tree: Tree, prior_mode: str) ->
 
 
 def pruned_tree(doc_terms: DataFrame, model: Model, min_log_prob: float = -20.0) -> DataFrame:
-    """Level by level; documents leave subtrees whose log-probability is below the beam."""
+    """Level by level; documents leave subtrees whose log-probability is below the beam.
+
+    Each node's result is a snapshot: the plan of a node would else hold those of all nodes before it more than once.
+    """
     done, alive = None, doc_terms.select("did").distinct().withColumn("lp0", F.lit(0.0)).withColumn("node", F.lit(ROOT))
     for c in model.tree.inner():
         here = alive.filter(F.col("node") == c).select("did", "lp0")
         lik = bulk_node(doc_terms.join(here.select("did"), "did", "left_semi"), model, c).withColumn("pcid", F.lit(c))
-        probs = conditional(lik, model).join(here, "did").select("did", "kcid", (F.col("lp") + F.col("lp0")).alias("log_prob"))
+        probs = snapshot(conditional(lik, model).join(here, "did").select("did", "kcid", (F.col("lp") + F.col("lp0")).alias("log_prob")))
         done = probs if done is None else done.unionByName(probs)
         alive = done.filter(F.col("log_prob") >= min_log_prob).select("did", F.col("log_prob").alias("lp0"), F.col("kcid").alias("node"))
     return done
