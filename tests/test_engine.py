@@ -3,6 +3,7 @@
 import math
 
 import pytest
+from pyspark.sql import functions as F
 
 from topicharvest.operators import classify, distill, evaluate, graph, train
 from topicharvest.operators.taxonomy import T_LANG, build
@@ -155,3 +156,15 @@ def test_pruned_tree_keeps_a_nodes_plan_short(spark):
     assert "Join" not in physical(got)
     want = {(r.did, r.kcid): r.log_prob for r in classify.bulk_tree(terms, model).collect()}
     assert len(want) == 240 and {(r.did, r.kcid): r.log_prob for r in got.collect()} == pytest.approx(want)
+
+
+def test_wide_tables_are_broadcast_by_bytes(spark):
+    """A million rows of 36 columns are 300 MB: the row count alone let them be broadcast."""
+    from topicharvest.plans.checks import physical
+    from topicharvest.sources.tables import small
+
+    wide = spark.range(1_000_000).select("id", *[F.lit(float(i)).alias(f"w_{i}") for i in range(36)])
+    few = spark.range(1000).select("id", F.lit(1.0).alias("w"))
+    docs = spark.range(5_000_000)
+    assert "BroadcastHashJoin" not in physical(docs.join(small(wide), "id"))
+    assert "BroadcastHashJoin" in physical(docs.join(small(few), "id"))

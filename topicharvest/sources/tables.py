@@ -8,6 +8,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import BooleanType, DateType, NumericType, TimestampNTZType, TimestampType
 
 SCHEMAS = {
     "topic_tree": "pcid int, kcid int, name string, mark string",
@@ -19,8 +20,9 @@ SCHEMAS = {
     "scores": "oid long, score double",
 }
 
-#: Rows up to which a side known to be small is broadcast: at 32 bytes a row, under 64 MB.
-BROADCAST_ROWS = 2_000_000
+#: Bytes, by the width of the columns, up to which a side known to be small is broadcast. The driver builds the hash
+#: table: about twice as much, and the rows collected for it.
+BROADCAST_BYTES = 24_000_000
 
 
 def read(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -64,8 +66,14 @@ def stored(spark: SparkSession, sf_dir: str, name: str, build: Callable[[], Data
     return _STORED[key]
 
 
-def small(df: DataFrame, rows: int = BROADCAST_ROWS) -> DataFrame:
-    """A broadcast hint where a count shows that `df` is small enough; else `df` as it is, for a shuffled join."""
+def row_bytes(df: DataFrame) -> int:
+    """Bytes of a row in a hash table: eight a column and 40 beside them; strings, arrays and maps count as 64 more."""
+    return 40 + sum(8 if isinstance(f.dataType, (NumericType, BooleanType, DateType, TimestampType, TimestampNTZType)) else 72 for f in df.schema)
+
+
+def small(df: DataFrame, size: int = BROADCAST_BYTES) -> DataFrame:
+    """A broadcast hint where a count of its rows, times their width, shows that `df` is small enough; else `df` as it is, for a shuffled join."""
+    rows = size // row_bytes(df)
     return F.broadcast(df) if df.limit(rows + 1).count() <= rows else df
 
 
