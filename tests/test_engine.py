@@ -168,3 +168,24 @@ def test_wide_tables_are_broadcast_by_bytes(spark):
     docs = spark.range(5_000_000)
     assert "BroadcastHashJoin" not in physical(docs.join(small(wide), "id"))
     assert "BroadcastHashJoin" in physical(docs.join(small(few), "id"))
+
+
+@pytest.mark.parametrize("packed", [True, False], ids=["packed", "narrow"])
+def test_probes_by_slices_agree_and_collect_nothing(spark, monkeypatch, packed):
+    """The index is cut into slices of terms; statistics of more rows than a process should hold once raised or filled the driver."""
+    from pyspark.sql import DataFrame
+
+    monkeypatch.setattr(classify, "INDEX_ROWS", 5)
+    terms = spark.createDataFrame([(i, i * j % 101, 1 + j % 3) for i in range(1, 61) for j in range(1, 9)] + [(None, 7, 2), (99, 100_000, 1)], "did long, tid long, freq long")
+    examples = spark.createDataFrame([(i, (11, 12, 21, 22)[i % 4]) for i in range(1, 41)], "did long, topic int")
+    model = train.fit(terms, examples, T_LANG)
+    model.edges([0])
+    assert classify.index_slices(model, 0) > 10
+    collect = DataFrame.collect
+    with monkeypatch.context() as m:
+        m.setattr(DataFrame, "collect", lambda self: pytest.fail("collected"))
+        got = (classify.probe_packed if packed else classify.probe_narrow)(terms, model, 0)
+    rows = collect(got)
+    want = {(r.did, r.kcid): r.loglik for r in classify.bulk_node(terms, model, 0).collect()}
+    assert len(rows) == len(want) == 124 and {(r.did, r.kcid): r.loglik for r in rows} == pytest.approx(want)
+    assert {r.did: r.probes for r in rows} == {r.did: r.n * (1 if packed else 2) for r in terms.groupBy("did").agg(F.count("*").alias("n")).collect()}

@@ -2,10 +2,11 @@
 
 from __future__ import annotations
 
+import time
 from collections.abc import Iterator
 
 import numpy as np
-import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -210,47 +211,98 @@ def rescore(state: DataFrame, doc_terms: DataFrame, model: Model) -> DataFrame:
 # -- record-at-a-time probes, the baselines --------------------------------------------------
 
 
-def _probe(doc_terms: DataFrame, model: Model, node: int, packed: bool) -> DataFrame:
-    """did, kcid, loglik, probes. Each task looks up one key at a time in the node's statistics.
+#: Rows of statistics that a task holds at a time as its index: under 100 MB as Python objects.
+INDEX_ROWS = 250_000
+_PARTIAL = "did long, sums array<double>, probes long, probe_s double, compute_s double"
+
+
+def _dealt(doc_terms: DataFrame, slices: int) -> DataFrame:
+    return doc_terms.select(F.pmod(F.xxhash64("tid"), F.lit(slices)).cast("int").alias("slice"), F.lit(1).alias("kind"), "did", "tid", F.col("freq").cast("long").alias("freq"), F.lit(None).cast("array<struct<kcid:int,logtheta:double>>").alias("recs"))
+
+
+def dealt_terms(doc_terms: DataFrame, slices: int) -> DataFrame:
+    """The documents' terms dealt to the slices of an index by term, documents side by side in each."""
+    return _dealt(doc_terms, slices).repartitionById(slices, F.col("slice")).sortWithinPartitions("slice", "kind", "did")
+
+
+def index_slices(model: Model, node: int) -> int:
+    """Slices of a node's statistics, of INDEX_ROWS at most on average, and at least one for each core."""
+    return max(-(-model.stats.filter(F.col("pcid") == node).count() // INDEX_ROWS), model.stats.sparkSession.sparkContext.defaultParallelism)
 
-    The statistics of one node go to every task, so they are collected behind a count.
+
+def probe_sums(doc_terms: DataFrame, model: Model, node: int, packed: bool, slices: int) -> DataFrame:
+    """did, sums (one a child), probes, probe_s, compute_s: parts of a document's sums, with the seconds of look-ups and of arithmetic.
+
+    The statistics are an index in slices by term. A task gets a slice's statistics first and keeps them as a look-up
+    table; then it takes the documents' terms of that slice and looks up one key at a time. So no process holds more
+    than a slice, and nothing is collected. The seconds of a batch stand in its first row.
     """
-    limit = 5_000_000
-    stats = model.stats.filter(F.col("pcid") == node)
-    if stats.limit(limit + 1).count() > limit:
-        raise ValueError("the node's statistics are too large to probe in memory; use bulk_node")
-    denoms = {r.kcid: r.logdenom for r in model.denoms.filter(F.col("pcid") == node).collect()}
+    denoms = {k: d for _, k, d, _ in model.edges([node])}
     children = sorted(denoms)
-    if packed:
-        index = {r.tid: {x.kcid: x.logtheta for x in r.recs} for r in pack(stats).collect()}
-    else:
-        index = {(r.kcid, r.tid): r.logtheta for r in stats.collect()}
-        known = {t for _, t in index}
-
-    def run(parts: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for part in parts:
-            out = []
-            for did, terms in zip(part["did"], part["terms"], strict=True):
-                sums, probes = dict.fromkeys(children, 0.0), 0
-                for x in terms:
+    stats = model.stats.filter(F.col("pcid") == node)
+    recs = pack(stats).select("tid", "recs") if packed else stats.select("tid", F.array(F.struct("kcid", "logtheta")).alias("recs"))
+    keyed = recs.select(F.pmod(F.xxhash64("tid"), F.lit(slices)).cast("int").alias("slice"), F.lit(0).alias("kind"), F.lit(None).cast("long").alias("did"), "tid", F.lit(None).cast("long").alias("freq"), "recs")
+    both = keyed.unionByName(_dealt(doc_terms, slices)).repartitionById(slices, F.col("slice")).sortWithinPartitions("slice", "kind", "did")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        at, index, looked, worked = None, {}, 0.0, 0.0
+        for batch in batches:
+            slice_, kind, did, tid, freq = (batch.column(i).to_pylist() for i in range(5))
+            records = batch.column(5).to_pylist() if 0 in kind else None
+            out, i, n = {}, 0, len(did)
+            while i < n:
+                begun = time.perf_counter()
+                if slice_[i] != at:
+                    at, index = slice_[i], {}
+                while i < n and slice_[i] == at and kind[i] == 0:
                     if packed:
-                        probes += 1
-                        row = index.get(x["tid"])
-                        if row is None:
-                            continue
-                        for c in children:
-                            sums[c] += x["freq"] * row.get(c, -denoms[c])
+                        index[tid[i]] = {r["kcid"]: r["logtheta"] for r in records[i]}
                     else:
-                        for c in children:
-                            probes += 1
-                            got = index.get((c, x["tid"]))
-                            if got is not None or x["tid"] in known:
-                                sums[c] += x["freq"] * (-denoms[c] if got is None else got)
-                out += [(did, c, sums[c], probes) for c in children]
-            yield pd.DataFrame(out, columns=["did", "kcid", "loglik", "probes"])
-
-    docs = doc_terms.groupBy("did").agg(F.sort_array(F.collect_list(F.struct("tid", "freq"))).alias("terms"))
-    return docs.mapInPandas(run, "did long, kcid int, loglik double, probes long")
+                        for r in records[i]:
+                            index[r["kcid"], tid[i]] = r["logtheta"]
+                    i += 1
+                to = i
+                while to < n and slice_[to] == at and kind[to] == 1:
+                    to += 1
+                if packed:
+                    found = [index.get(tid[j]) for j in range(i, to)]
+                else:
+                    found = [[index.get((c, tid[j])) for c in children] for j in range(i, to)]
+                probed = time.perf_counter()
+                for j, got in zip(range(i, to), found, strict=True):
+                    row = out.get(did[j])
+                    if row is None:
+                        row = out[did[j]] = [[0.0] * len(children), 0]
+                    row[1] += 1 if packed else len(children)
+                    if packed and got is not None:
+                        got = [got.get(c) for c in children]
+                    if got is None or all(x is None for x in got):
+                        continue
+                    sums, f = row[0], freq[j]
+                    for k, c in enumerate(children):
+                        sums[k] += f * (-denoms[c] if got[k] is None else got[k])
+                i, looked, worked = to, looked + probed - begun, worked + time.perf_counter() - probed
+            if out:
+                first = [0.0] * (len(out) - 1)
+                yield pa.RecordBatch.from_arrays([pa.array(list(out), pa.int64()), pa.array([r[0] for r in out.values()], pa.list_(pa.float64())), pa.array([r[1] for r in out.values()], pa.int64()), pa.array([looked, *first]), pa.array([worked, *first])], names=["did", "sums", "probes", "probe_s", "compute_s"])
+                looked = worked = 0.0
+
+    return both.mapInArrow(run, _PARTIAL)
+
+
+def probe_totals(parts: DataFrame, model: Model, node: int) -> DataFrame:
+    """did, kcid, loglik, probes, and probe_s, compute_s in the row of the first child: a document's parts summed."""
+    children = sorted(k for _, k, _, _ in model.edges([node]))
+    whole = parts.groupBy("did").agg(*[F.sum(F.col("sums")[i]).alias(f"s_{k}") for i, k in enumerate(children)], *[F.sum(c).alias(c) for c in ("probes", "probe_s", "compute_s")])
+    clock = lambda c, i: (F.col(c) if i == 0 else F.lit(0.0)).alias(c)
+    every = F.array(*[F.struct(F.lit(k).cast("int").alias("kcid"), F.col(f"s_{k}").alias("loglik"), F.col("probes"), clock("probe_s", i), clock("compute_s", i)) for i, k in enumerate(children)])
+    return whole.select("did", F.inline(every))
+
+
+def _probe(doc_terms: DataFrame, model: Model, node: int, packed: bool) -> DataFrame:
+    """did, kcid, loglik, probes. One key at a time is looked up in the node's statistics."""
+    parts = probe_sums(doc_terms, model, node, packed, index_slices(model, node))
+    return probe_totals(parts, model, node).select("did", "kcid", "loglik", "probes")
 
 
 def probe_narrow(doc_terms: DataFrame, model: Model, node: int) -> DataFrame:
