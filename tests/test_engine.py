@@ -165,9 +165,14 @@ def test_wide_tables_are_broadcast_by_bytes(spark):
 
     wide = spark.range(1_000_000).select("id", *[F.lit(float(i)).alias(f"w_{i}") for i in range(36)])
     few = spark.range(1000).select("id", F.lit(1.0).alias("w"))
-    docs = spark.range(5_000_000)
-    assert "BroadcastHashJoin" not in physical(docs.join(small(wide), "id"))
-    assert "BroadcastHashJoin" in physical(docs.join(small(few), "id"))
+    docs, key = spark.range(5_000_000), "spark.sql.autoBroadcastJoinThreshold"
+    before = spark.conf.get(key)
+    spark.conf.set(key, "-1")
+    try:
+        assert "BroadcastHashJoin" not in physical(docs.join(small(wide), "id"))
+        assert "BroadcastHashJoin" in physical(docs.join(small(few), "id"))
+    finally:
+        spark.conf.set(key, before)
 
 
 @pytest.mark.parametrize("packed", [True, False], ids=["packed", "narrow"])
@@ -189,3 +194,13 @@ def test_probes_by_slices_agree_and_collect_nothing(spark, monkeypatch, packed):
     want = {(r.did, r.kcid): r.loglik for r in classify.bulk_node(terms, model, 0).collect()}
     assert len(rows) == len(want) == 124 and {(r.did, r.kcid): r.loglik for r in rows} == pytest.approx(want)
     assert {r.did: r.probes for r in rows} == {r.did: r.n * (1 if packed else 2) for r in terms.groupBy("did").agg(F.count("*").alias("n")).collect()}
+
+
+def test_classifier_breakdown_has_all_parts(tiny):
+    """Reading, probing and computing of each form; once only a total."""
+    from topicharvest.operators import costs
+
+    rows = costs.classifier_breakdown(tiny[1], tiny[0], 0).collect()
+    assert [(r.variant, r.part) for r in rows] == [(v, p) for v in ("narrow", "packed", "bulk") for p in ("read", "probe", "compute")]
+    assert all(r.seconds >= 0 and r.per_doc == pytest.approx(r.seconds / 2) for r in rows)
+    assert all(r.seconds > 0 for r in rows if r.variant != "bulk" and r.part != "compute")

@@ -22,6 +22,11 @@ FLOOR = -745.0
 DENSE_EDGES = 160
 
 
+def bulk_join(doc_terms: DataFrame, model: Model, nodes: list[int]) -> DataFrame:
+    """The documents' terms beside a term's weights for all children of the nodes."""
+    return doc_terms.join(small(model.packed(nodes)), "tid", "left")
+
+
 def _dense(doc_terms: DataFrame, model: Model, nodes: list[int]) -> tuple[DataFrame, list[tuple]] | None:
     """did, m_<child>, len_<node> from one scan, one join and one aggregate; and the edges (pcid, kcid, logdenom, logprior).
 
@@ -31,7 +36,7 @@ def _dense(doc_terms: DataFrame, model: Model, nodes: list[int]) -> tuple[DataFr
     edges = model.edges(nodes)
     if len(edges) > DENSE_EDGES:
         return None
-    joined = doc_terms.join(small(model.packed(nodes)), "tid", "left")
+    joined = bulk_join(doc_terms, model, nodes)
     sums = [F.sum(F.col("freq") * F.col(f"w_{k}")).alias(f"m_{k}") for _, k, _, _ in edges]
     lengths = [F.sum(F.col("freq") * F.col(f"f_{p}")).alias(f"len_{p}") for p in sorted({e[0] for e in edges})]
     return joined.groupBy("did").agg(*sums, *lengths), edges
@@ -74,8 +79,7 @@ def _sparse(doc_terms: DataFrame, model: Model, nodes: list[int], keep_featurele
     stats, denoms = model.stats.filter(F.col("pcid").isin(nodes)), model.denoms.filter(F.col("pcid").isin(nodes))
     weights = stats.join(F.broadcast(denoms), ["pcid", "kcid"]).select("pcid", "kcid", "tid", (F.col("logtheta") + F.col("logdenom")).alias("w"))
     lengths = stats.select("pcid", "tid").distinct().select("pcid", F.lit(-1).alias("kcid"), "tid", F.lit(1.0).alias("w"))
-    both = small(weights.unionByName(lengths))
-    sums = doc_terms.join(both, "tid").groupBy("did", "pcid", "kcid").agg(F.sum(F.col("freq") * F.col("w")).alias("s"))
+    sums = doc_terms.join(small(weights.unionByName(lengths)), "tid").groupBy("did", "pcid", "kcid").agg(F.sum(F.col("freq") * F.col("w")).alias("s"))
     # per document and node: the sums by child in one map, so completing needs no further shuffle of terms
     per = sums.groupBy("did").agg(F.map_from_entries(F.collect_list(F.struct(F.struct("pcid", "kcid").alias("k"), F.col("s").alias("v")))).alias("got"))
     if keep_featureless:
@@ -94,8 +98,8 @@ def levelwise(doc_terms: DataFrame, model: Model, nodes: list[int]) -> DataFrame
     return out
 
 
-def conditional(loglik: DataFrame, model: Model, prior_mode: str = "bayes") -> DataFrame:
-    """did, pcid, kcid, lp: log-probability of each child given its parent (and the document).
+def conditional(loglik: DataFrame, model: Model, prior_mode: str = "bayes", keep: tuple[str, ...] = ()) -> DataFrame:
+    """did, pcid, kcid, lp (and the columns of keep): log-probability of each child given its parent (and the document).
 
     bayes: the prior stands inside the normaliser, children sum to one. after_norm: likelihoods are normalised
     first and the prior added afterwards.
@@ -105,7 +109,7 @@ def conditional(loglik: DataFrame, model: Model, prior_mode: str = "bayes") -> D
     w = Window.partitionBy("did", "pcid")
     x = x.withColumn("x", score).withColumn("top", F.max("x").over(w)).withColumn("lse", F.col("top") + F.ln(F.sum(F.exp(F.col("x") - F.col("top"))).over(w)))
     lp = F.col("x") - F.col("lse") if prior_mode == "bayes" else F.col("x") - F.col("lse") + F.col("logprior")
-    return x.select("did", "pcid", "kcid", lp.alias("lp"))
+    return x.select("did", "pcid", "kcid", lp.alias("lp"), *keep)
 
 
 def chain(cond: DataFrame, tree: Tree) -> DataFrame:
@@ -217,12 +221,14 @@ _PARTIAL = "did long, sums array<double>, probes long, probe_s double, compute_s
 
 
 def _dealt(doc_terms: DataFrame, slices: int) -> DataFrame:
-    return doc_terms.select(F.pmod(F.xxhash64("tid"), F.lit(slices)).cast("int").alias("slice"), F.lit(1).alias("kind"), "did", "tid", F.col("freq").cast("long").alias("freq"), F.lit(None).cast("array<struct<kcid:int,logtheta:double>>").alias("recs"))
+    """Terms with the numbers of their slice and the key that sorts them: one long, which Spark sorts without comparing rows."""
+    key = F.coalesce("did", F.lit(-(2**63)))
+    return doc_terms.select(F.pmod(F.xxhash64("tid"), F.lit(slices)).cast("int").alias("slice"), key.alias("key"), "did", "tid", F.col("freq").cast("long").alias("freq"), F.lit(None).cast("array<struct<kcid:int,logtheta:double>>").alias("recs"))
 
 
 def dealt_terms(doc_terms: DataFrame, slices: int) -> DataFrame:
     """The documents' terms dealt to the slices of an index by term, documents side by side in each."""
-    return _dealt(doc_terms, slices).repartitionById(slices, F.col("slice")).sortWithinPartitions("slice", "kind", "did")
+    return _dealt(doc_terms, slices).repartitionById(slices, F.col("slice")).drop("slice").sortWithinPartitions("key")
 
 
 def index_slices(model: Model, node: int) -> int:
@@ -241,47 +247,38 @@ def probe_sums(doc_terms: DataFrame, model: Model, node: int, packed: bool, slic
     children = sorted(denoms)
     stats = model.stats.filter(F.col("pcid") == node)
     recs = pack(stats).select("tid", "recs") if packed else stats.select("tid", F.array(F.struct("kcid", "logtheta")).alias("recs"))
-    keyed = recs.select(F.pmod(F.xxhash64("tid"), F.lit(slices)).cast("int").alias("slice"), F.lit(0).alias("kind"), F.lit(None).cast("long").alias("did"), "tid", F.lit(None).cast("long").alias("freq"), "recs")
-    both = keyed.unionByName(_dealt(doc_terms, slices)).repartitionById(slices, F.col("slice")).sortWithinPartitions("slice", "kind", "did")
+    keyed = recs.select(F.pmod(F.xxhash64("tid"), F.lit(slices)).cast("int").alias("slice"), F.lit(None).cast("long").alias("key"), F.lit(None).cast("long").alias("did"), "tid", F.lit(None).cast("long").alias("freq"), "recs")
+    both = keyed.unionByName(_dealt(doc_terms, slices)).repartitionById(slices, F.col("slice")).drop("slice").sortWithinPartitions(F.col("key").asc_nulls_first())
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        at, index, looked, worked = None, {}, 0.0, 0.0
+        index, looked, worked = {}, 0.0, 0.0
         for batch in batches:
-            slice_, kind, did, tid, freq = (batch.column(i).to_pylist() for i in range(5))
-            records = batch.column(5).to_pylist() if 0 in kind else None
-            out, i, n = {}, 0, len(did)
-            while i < n:
-                begun = time.perf_counter()
-                if slice_[i] != at:
-                    at, index = slice_[i], {}
-                while i < n and slice_[i] == at and kind[i] == 0:
-                    if packed:
-                        index[tid[i]] = {r["kcid"]: r["logtheta"] for r in records[i]}
-                    else:
-                        for r in records[i]:
-                            index[r["kcid"], tid[i]] = r["logtheta"]
-                    i += 1
-                to = i
-                while to < n and slice_[to] == at and kind[to] == 1:
-                    to += 1
+            n_index, out = batch.column(0).null_count, {}
+            did, tid, freq = (batch.column(i).slice(n_index).to_pylist() for i in (1, 2, 3))
+            begun = time.perf_counter()
+            for t, recs in zip(batch.column(2)[:n_index].to_pylist(), batch.column(4)[:n_index].to_pylist(), strict=True):
                 if packed:
-                    found = [index.get(tid[j]) for j in range(i, to)]
+                    index[t] = {r["kcid"]: r["logtheta"] for r in recs}
                 else:
-                    found = [[index.get((c, tid[j])) for c in children] for j in range(i, to)]
-                probed = time.perf_counter()
-                for j, got in zip(range(i, to), found, strict=True):
-                    row = out.get(did[j])
-                    if row is None:
-                        row = out[did[j]] = [[0.0] * len(children), 0]
-                    row[1] += 1 if packed else len(children)
-                    if packed and got is not None:
-                        got = [got.get(c) for c in children]
-                    if got is None or all(x is None for x in got):
-                        continue
-                    sums, f = row[0], freq[j]
-                    for k, c in enumerate(children):
-                        sums[k] += f * (-denoms[c] if got[k] is None else got[k])
-                i, looked, worked = to, looked + probed - begun, worked + time.perf_counter() - probed
+                    index[recs[0]["kcid"], t] = recs[0]["logtheta"]
+            if packed:
+                found = [index.get(t) for t in tid]
+            else:
+                found = [[index.get((c, t)) for c in children] for t in tid]
+            probed = time.perf_counter()
+            for d, f, got in zip(did, freq, found, strict=True):
+                row = out.get(d)
+                if row is None:
+                    row = out[d] = [[0.0] * len(children), 0]
+                row[1] += 1 if packed else len(children)
+                if packed and got is not None:
+                    got = [got.get(c) for c in children]
+                if got is None or all(x is None for x in got):
+                    continue
+                sums = row[0]
+                for k, c in enumerate(children):
+                    sums[k] += f * (-denoms[c] if got[k] is None else got[k])
+            looked, worked = looked + probed - begun, worked + time.perf_counter() - probed
             if out:
                 first = [0.0] * (len(out) - 1)
                 yield pa.RecordBatch.from_arrays([pa.array(list(out), pa.int64()), pa.array([r[0] for r in out.values()], pa.list_(pa.float64())), pa.array([r[1] for r in out.values()], pa.int64()), pa.array([looked, *first]), pa.array([worked, *first])], names=["did", "sums", "probes", "probe_s", "compute_s"])

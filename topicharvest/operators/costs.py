@@ -80,13 +80,32 @@ def output_scaling(runs: DataFrame) -> DataFrame:
 
 
 def classifier_breakdown(doc_terms: DataFrame, model: Model, node: int) -> DataFrame:
-    """variant, seconds, per_doc for the two probe forms and the bulk form."""
+    """variant, part, seconds, per_doc for the two probe forms and the bulk form, each up to the normalised posterior.
+
+    read: the documents' terms are read and, for the probes, dealt to the index, timed alone. probe: look-ups, or the
+    bulk form's join. compute: sums, normalising, priors. What a probe form takes beside reading is split as the
+    clocks of its tasks are.
+    """
     from . import classify
 
-    n = doc_terms.select("did").distinct().count()
-    ways = {"narrow": classify.probe_narrow, "packed": classify.probe_packed, "bulk": classify.bulk_node}
-    rows = [(k, s := timed(f(doc_terms, model, node)), s / max(n, 1)) for k, f in ways.items()]
-    return doc_terms.sparkSession.createDataFrame(rows, "variant string, seconds double, per_doc double")
+    n, slices = max(doc_terms.select("did").distinct().count(), 1), classify.index_slices(model, node)
+    dealt, at, rows = timed(classify.dealt_terms(doc_terms, slices)), F.lit(node).cast("int"), []
+    for name, packed in (("narrow", False), ("packed", True)):
+        begun = time.perf_counter()
+        sums = classify.probe_totals(classify.probe_sums(doc_terms, model, node, packed, slices), model, node).withColumn("pcid", at)
+        done = classify.conditional(sums, model, keep=("probe_s", "compute_s"))
+        _, p, c = done.agg(F.sum("lp"), F.sum("probe_s"), F.sum("compute_s")).first()
+        whole = time.perf_counter() - begun
+        read = min(dealt, whole)
+        probe = (whole - read) * (p or 0.0) / max((p or 0.0) + (c or 0.0), 1e-9)
+        rows += [(name, "read", read), (name, "probe", probe), (name, "compute", whole - read - probe)]
+    model.packed([node])  # as the index of the probes: statistics are written before the clock starts
+    read, joined = timed(doc_terms), timed(classify.bulk_join(doc_terms, model, [node]))
+    whole = timed(classify.conditional(classify.bulk_node(doc_terms, model, node).withColumn("pcid", at), model))
+    read = min(read, whole)
+    joined = min(max(joined, read), whole)
+    rows += [("bulk", "read", read), ("bulk", "probe", joined - read), ("bulk", "compute", whole - joined)]
+    return doc_terms.sparkSession.createDataFrame([(*r, r[2] / n) for r in rows], "variant string, part string, seconds double, per_doc double")
 
 
 def distiller_breakdown(links: DataFrame, iters: int = 3) -> DataFrame:

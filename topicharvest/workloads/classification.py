@@ -318,7 +318,7 @@ def cache_misses(spark, d):
 
 @query()
 def classifier_breakdown(spark, d):
-    """Seconds of the two probe forms and of the bulk form."""
+    """Seconds of the two probe forms and of the bulk form, split into reading, probing and computing."""
     return costs.classifier_breakdown(fx.lang_terms(spark, d, "test"), lang_model(spark, d), 0)
 
 
