@@ -204,3 +204,21 @@ def test_classifier_breakdown_has_all_parts(tiny):
     assert [(r.variant, r.part) for r in rows] == [(v, p) for v in ("narrow", "packed", "bulk") for p in ("read", "probe", "compute")]
     assert all(r.seconds >= 0 and r.per_doc == pytest.approx(r.seconds / 2) for r in rows)
     assert all(r.seconds > 0 for r in rows if r.variant != "bulk" and r.part != "compute")
+
+
+def test_moving_average_wider_than_a_block(spark):
+    log = spark.range(50).selectExpr("id AS seq", "CAST(id % 7 AS DOUBLE) AS relevance")
+    got = {r.seq: r.harvest for r in evaluate.harvest_curve(log, 20, block=4).collect()}
+    assert got == pytest.approx({i: sum(j % 7 for j in range(max(0, i - 19), i + 1)) / min(i + 1, 20) for i in range(50)})
+
+
+def test_harvest_curves_hold_every_fetch(spark):
+    """Each crawl's curve has a point for each fetch, once one in a fifth of the budget."""
+    from topicharvest.workloads import system
+
+    rows = system.harvest_curves(spark, "/root/testdata/sf0.001").collect()
+    by = {}
+    for r in rows:
+        by.setdefault(r.crawl, []).append(r.seq)
+    assert set(by) == {"soft", "hard", "fifo", "random"}
+    assert all(sorted(seqs) == list(range(1, len(seqs) + 1)) and len(seqs) > 5 for seqs in by.values())

@@ -44,21 +44,19 @@ def run(universe: DataFrame, links: DataFrame, seeds: DataFrame, budget: int, ba
     while fetched < budget and rounds != max_rounds:
         rounds += 1
         open_pages = state.filter(~F.col("visited") & (F.col("numtries") <= max_tries)).withColumn("lot", portable_id(F.col("oid").cast("string")))
-        picked = snapshot(checkout(open_pages, order, min(batch, budget - fetched)).select("oid"))
-        got = snapshot(picked.join(universe, "oid").withColumn("tries", F.lit(1)))
-        n = got.count()
+        picked = checkout(open_pages, order, min(batch, budget - fetched)).select("oid", "numtries")
+        failed = F.col("dead") | F.col("fails") & (F.col("numtries") == 0)
+        got = snapshot(picked.join(universe, "oid").withColumn("failed", failed).drop("numtries"))
+        n, n_ok = got.agg(F.count("*"), F.count_if(~F.col("failed"))).first()
         if not n:
             stagnated = True
             break
-        tried = state.filter("numtries > 0").select("oid", F.col("numtries").alias("before"))
-        got = got.join(tried, "oid", "left").withColumn("failed", F.col("dead") | F.col("fails") & F.col("before").isNull())
-        ok = snapshot(got.filter(~F.col("failed")))
-        n_ok = ok.count()
+        ok = got.filter(~F.col("failed"))
         w = Window.orderBy(F.desc("relevance"), "oid")  # one batch, at most `batch` rows
         log = log.unionByName(ok.select((seq(w) + fetched).cast("long").alias("seq"), F.lit(rounds).alias("round"), "oid", "relevance"))
         fetched += n_ok
         citing = ok if rule == "soft" else ok.filter("passes")
-        out = links.join(small(citing.select(F.col("oid").alias("oid_src"), F.col("relevance").alias("r"))), "oid_src")
+        out = links.join(small(citing.select(F.col("oid").alias("oid_src"), F.col("relevance").alias("r")), known=n_ok), "oid_src")
         agg = {"max": F.max("r"), "mean": F.avg("r"), "latest": F.max_by("r", "oid_src")}[inherit]
         found = out.groupBy(F.col("oid_dst").alias("oid")).agg(F.first("sid_dst").alias("sid"), agg.alias("cited"), F.min("oid_src").alias("by"))
         marks = got.select("oid", "failed", F.col("relevance").alias("own"))
@@ -72,12 +70,13 @@ def run(universe: DataFrame, links: DataFrame, seeds: DataFrame, budget: int, ba
                 (F.coalesce("numtries", F.lit(0)) + F.col("failed").isNotNull().cast("int")).alias("numtries"), visited.alias("visited"), F.coalesce("seq", F.lit(rounds) * F.lit(1 << 40) + F.col("oid")).alias("seq"),
             )
         )
-        log = snapshot(log)
+        if rounds % 20 == 0:
+            log = snapshot(log)
         if boost_every and rounds % boost_every == 0:
             seen = links.join(state.filter("visited").select(F.col("oid").alias("oid_src")), "oid_src", "left_semi")
             hubs = distil(seen, state.select("oid", "relevance"), rho=rho, max_iter=2).hubs
             state = snapshot(boost_from_hubs(state, hubs, links))
-    return Crawl(log, state, rounds, stagnated)
+    return Crawl(snapshot(log), state, rounds, stagnated)
 
 
 def keyword_start(doc_terms: DataFrame, tids: list[int], k: int) -> DataFrame:

@@ -15,9 +15,10 @@ def harvest(log: DataFrame) -> DataFrame:
 def harvest_curve(log: DataFrame, w: int, block: int = 1 << 16) -> DataFrame:
     """seq, harvest: mean relevance of the last w fetches.
 
-    Fetch numbers are cut into blocks of `block`; each block gets copies of the w - 1 fetches before it, so no task
-    sorts the whole log.
+    Fetch numbers are cut into blocks of `block`, or of w where that is more; each block gets copies of the w - 1
+    fetches before it, so no task sorts the whole log.
     """
+    block = max(block, w)
     home = log.select("seq", "relevance", F.floor(F.col("seq") / block).alias("b"))
     copies = F.when((F.col("seq") % block) + w > block, F.array("b", F.col("b") + 1)).otherwise(F.array("b"))
     dealt = home.withColumn("at", F.explode(copies))

@@ -71,10 +71,13 @@ def row_bytes(df: DataFrame) -> int:
     return 40 + sum(8 if isinstance(f.dataType, (NumericType, BooleanType, DateType, TimestampType, TimestampNTZType)) else 72 for f in df.schema)
 
 
-def small(df: DataFrame, size: int = BROADCAST_BYTES) -> DataFrame:
-    """A broadcast hint where a count of its rows, times their width, shows that `df` is small enough; else `df` as it is, for a shuffled join."""
+def small(df: DataFrame, size: int = BROADCAST_BYTES, known: int | None = None) -> DataFrame:
+    """A broadcast hint where a count of its rows, times their width, shows that `df` is small enough; else `df` as it is, for a shuffled join.
+
+    `known`: a count of its rows, or a bound of it, where the caller has one.
+    """
     rows = size // row_bytes(df)
-    return F.broadcast(df) if df.limit(rows + 1).count() <= rows else df
+    return F.broadcast(df) if (df.limit(rows + 1).count() if known is None else known) <= rows else df
 
 
 class SnapshotStore:

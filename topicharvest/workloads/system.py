@@ -72,15 +72,16 @@ def classified_crawl_random(spark, d):
 
 @query()
 def harvest_curves(spark, d):
-    """Moving harvest of the four crawls, classifier-steered, with boosts from hubs for the soft one; budget a fifth of the pages."""
-    u, g, s = universe(spark, d), fx.gdoc(spark, d), seeds(spark, d)
+    """Moving harvest of the four crawls after each fetch, classifier-steered, with boosts from hubs for the soft one; budget a fifth of the pages."""
+    u, s = stored(spark, d, "universe", lambda: universe(spark, d)), seeds(spark, d)
+    g = stored(spark, d, "gdoc by source", lambda: fx.gdoc(spark, d).repartition("oid_src"))
     budget = max(20, u.count() // 5)
     out = None
     for name, kw in {"soft": {"boost_every": 2}, "hard": {"rule": "hard"}, "fifo": {"policy": "fifo"}, "random": {"policy": "random"}}.items():
         log = crawl.run(u, g, s, budget, -(-budget // 5), **kw).log
         curve = evaluate.harvest_curve(log, max(5, budget // 5)).withColumn("crawl", F.lit(name))
         out = curve if out is None else out.unionByName(curve)
-    return rounded(out.filter(F.col("seq") % max(5, budget // 5) == 0).select("crawl", "seq", "harvest"), harvest=6)
+    return rounded(out.select("crawl", "seq", "harvest"), harvest=6)
 
 
 @query()
