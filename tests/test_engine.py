@@ -196,6 +196,22 @@ def test_probes_by_slices_agree_and_collect_nothing(spark, monkeypatch, packed):
     assert {r.did: r.probes for r in rows} == {r.did: r.n * (1 if packed else 2) for r in terms.groupBy("did").agg(F.count("*").alias("n")).collect()}
 
 
+@pytest.mark.parametrize("packed", [True, False], ids=["packed", "narrow"])
+def test_probes_send_no_lists_to_python(spark, monkeypatch, packed):
+    """Spark asks for a batch's size before each row; a list column made that grow with the square of the batch."""
+    from pyspark.sql.classic.dataframe import DataFrame as Frame
+    from pyspark.sql.types import AtomicType
+
+    terms = spark.createDataFrame([(i, j, 1) for i in (1, 2, 3, 4) for j in (1, i)], "did long, tid long, freq long")
+    model = train.fit(terms, spark.createDataFrame([(1, 11), (2, 21)], "did long, topic int"), T_LANG)
+    sent, real = [], Frame.mapInArrow
+    monkeypatch.setattr(Frame, "mapInArrow", lambda self, *a, **b: (sent.append(self.schema), real(self, *a, **b))[1])
+    slices = classify.index_slices(model, 0)
+    assert slices % spark.sparkContext.defaultParallelism == 0
+    classify.probe_sums(terms, model, 0, packed, slices)
+    assert sent and all(isinstance(f.dataType, AtomicType) for f in sent[0])
+
+
 def test_classifier_breakdown_has_all_parts(tiny):
     """Reading, probing and computing of each form; once only a total."""
     from topicharvest.operators import costs

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import itertools
+import json
 import time
 from collections.abc import Iterator
 
@@ -223,7 +225,7 @@ _PARTIAL = "did long, sums array<double>, probes long, probe_s double, compute_s
 def _dealt(doc_terms: DataFrame, slices: int) -> DataFrame:
     """Terms with the numbers of their slice and the key that sorts them: one long, which Spark sorts without comparing rows."""
     key = F.coalesce("did", F.lit(-(2**63)))
-    return doc_terms.select(F.pmod(F.xxhash64("tid"), F.lit(slices)).cast("int").alias("slice"), key.alias("key"), "did", "tid", F.col("freq").cast("long").alias("freq"), F.lit(None).cast("array<struct<kcid:int,logtheta:double>>").alias("recs"))
+    return doc_terms.select(F.pmod(F.xxhash64("tid"), F.lit(slices)).cast("int").alias("slice"), key.alias("key"), "did", "tid", F.col("freq").cast("long").alias("freq"), F.lit(None).cast("string").alias("recs"))
 
 
 def dealt_terms(doc_terms: DataFrame, slices: int) -> DataFrame:
@@ -232,8 +234,9 @@ def dealt_terms(doc_terms: DataFrame, slices: int) -> DataFrame:
 
 
 def index_slices(model: Model, node: int) -> int:
-    """Slices of a node's statistics, of INDEX_ROWS at most on average, and at least one for each core."""
-    return max(-(-model.stats.filter(F.col("pcid") == node).count() // INDEX_ROWS), model.stats.sparkSession.sparkContext.defaultParallelism)
+    """Slices of a node's statistics, of INDEX_ROWS at most on average, as many for each core."""
+    cores = model.stats.sparkSession.sparkContext.defaultParallelism
+    return max(-(-model.stats.filter(F.col("pcid") == node).count() // (INDEX_ROWS * cores)), 1) * cores
 
 
 def probe_sums(doc_terms: DataFrame, model: Model, node: int, packed: bool, slices: int) -> DataFrame:
@@ -242,47 +245,53 @@ def probe_sums(doc_terms: DataFrame, model: Model, node: int, packed: bool, slic
     The statistics are an index in slices by term. A task gets a slice's statistics first and keeps them as a look-up
     table; then it takes the documents' terms of that slice and looks up one key at a time. So no process holds more
     than a slice, and nothing is collected. The seconds of a batch stand in its first row.
+
+    A term's record comes to Python as JSON: Spark asks for an Arrow batch's size before each row, and with a list column
+    that goes through all rows of the batch so far.
     """
     denoms = {k: d for _, k, d, _ in model.edges([node])}
     children = sorted(denoms)
     stats = model.stats.filter(F.col("pcid") == node)
-    recs = pack(stats).select("tid", "recs") if packed else stats.select("tid", F.array(F.struct("kcid", "logtheta")).alias("recs"))
-    keyed = recs.select(F.pmod(F.xxhash64("tid"), F.lit(slices)).cast("int").alias("slice"), F.lit(None).cast("long").alias("key"), F.lit(None).cast("long").alias("did"), "tid", F.lit(None).cast("long").alias("freq"), "recs")
+    recs = pack(stats) if packed else stats.select("tid", F.array(F.struct("kcid", "logtheta")).alias("recs"))
+    keyed = recs.select(F.pmod(F.xxhash64("tid"), F.lit(slices)).cast("int").alias("slice"), F.lit(None).cast("long").alias("key"), F.lit(None).cast("long").alias("did"), "tid", F.lit(None).cast("long").alias("freq"), F.to_json("recs").alias("recs"))
     both = keyed.unionByName(_dealt(doc_terms, slices)).repartitionById(slices, F.col("slice")).drop("slice").sortWithinPartitions(F.col("key").asc_nulls_first())
 
+    width, default = len(children), np.array([-denoms[c] for c in children])
+    place, unseen = {c: i for i, c in enumerate(children)}, (np.nan,) * len(children)
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         index, looked, worked = {}, 0.0, 0.0
         for batch in batches:
-            n_index, out = batch.column(0).null_count, {}
-            did, tid, freq = (batch.column(i).slice(n_index).to_pylist() for i in (1, 2, 3))
+            n_index, n = batch.column(0).null_count, batch.num_rows - batch.column(0).null_count
             begun = time.perf_counter()
-            for t, recs in zip(batch.column(2)[:n_index].to_pylist(), batch.column(4)[:n_index].to_pylist(), strict=True):
+            for t, recs in zip(batch.column(2)[:n_index].to_pylist(), map(json.loads, batch.column(4)[:n_index].to_pylist()), strict=True):
                 if packed:
-                    index[t] = {r["kcid"]: r["logtheta"] for r in recs}
+                    one = list(unseen)
+                    for r in recs:
+                        one[place[r["kcid"]]] = r["logtheta"]
+                    index[t] = tuple(one)
                 else:
                     index[recs[0]["kcid"], t] = recs[0]["logtheta"]
-            if packed:
-                found = [index.get(t) for t in tid]
-            else:
-                found = [[index.get((c, t)) for c in children] for t in tid]
+            if not n:
+                looked += time.perf_counter() - begun
+                continue
+            key, did, tid, freq = (batch.column(i).slice(n_index) for i in range(4))
+            terms = tid.to_pylist() if tid.null_count else tid.to_numpy().tolist()
+            get = index.get
+            found = [get(t, unseen) for t in terms] if packed else [get((c, t), np.nan) for t in terms for c in children]
             probed = time.perf_counter()
-            for d, f, got in zip(did, freq, found, strict=True):
-                row = out.get(d)
-                if row is None:
-                    row = out[d] = [[0.0] * len(children), 0]
-                row[1] += 1 if packed else len(children)
-                if packed and got is not None:
-                    got = [got.get(c) for c in children]
-                if got is None or all(x is None for x in got):
-                    continue
-                sums = row[0]
-                for k, c in enumerate(children):
-                    sums[k] += f * (-denoms[c] if got[k] is None else got[k])
+            logtheta = np.fromiter(itertools.chain.from_iterable(found) if packed else found, float, n * width).reshape(n, width)
+            seen = ~np.isnan(logtheta)
+            part = np.where(seen, logtheta, default) * (freq.fill_null(0).to_numpy() * seen.any(axis=1))[:, None]
+            # documents lie side by side; one that comes again, in this batch or the next, only has one more part
+            new = np.flatnonzero(np.diff(key.to_numpy()) | np.diff(did.is_null().to_numpy(zero_copy_only=False))) + 1
+            starts = np.concatenate([[0], new])
+            sums = pa.ListArray.from_arrays(pa.array(np.arange(len(starts) + 1) * width, pa.int32()), np.add.reduceat(part, starts).ravel())
+            probes = np.diff(starts, append=n) * (1 if packed else width)
             looked, worked = looked + probed - begun, worked + time.perf_counter() - probed
-            if out:
-                first = [0.0] * (len(out) - 1)
-                yield pa.RecordBatch.from_arrays([pa.array(list(out), pa.int64()), pa.array([r[0] for r in out.values()], pa.list_(pa.float64())), pa.array([r[1] for r in out.values()], pa.int64()), pa.array([looked, *first]), pa.array([worked, *first])], names=["did", "sums", "probes", "probe_s", "compute_s"])
-                looked = worked = 0.0
+            rest = [0.0] * (len(starts) - 1)
+            yield pa.RecordBatch.from_arrays([did.take(pa.array(starts)), sums, pa.array(probes, pa.int64()), pa.array([looked, *rest]), pa.array([worked, *rest])], names=["did", "sums", "probes", "probe_s", "compute_s"])
+            looked = worked = 0.0
 
     return both.mapInArrow(run, _PARTIAL)
 
